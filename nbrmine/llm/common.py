@@ -44,3 +44,29 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
+
+
+def with_arrow(df: DataFrame, fields: list, work) -> DataFrame:
+    """``df`` with the columns ``fields`` (name, DDL type), which ``work(batch)`` returns as Arrow arrays.
+
+    Columns of ``df`` with one of the new names are replaced. ``work`` sees all columns.
+    """
+    import pyarrow as pa
+    from pyspark.sql.types import StructField, StructType, _parse_datatype_string
+
+    new = [name for name, _ in fields]
+    kept = [i for i, f in enumerate(df.schema.fields) if f.name not in new]
+    schema = StructType([df.schema.fields[i] for i in kept] + [StructField(n, _parse_datatype_string(t)) for n, t in fields])
+    names = schema.fieldNames()
+
+    def run(batches):
+        for batch in batches:
+            made = work(batch)
+            yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in kept), *made], names=names)
+
+    return df.mapInArrow(run, schema)
+
+
+def texts_of(batch, column: str) -> list:
+    """The column as Python strings or None."""
+    return batch.column(batch.schema.get_field_index(column)).to_pylist()

@@ -2,13 +2,44 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from nbrmine import _tokenizer_assets
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import quality, sharding
+from . import bpe, langid, quality, sharding
 from .common import documents
 
 
+#: The rank file and the split pattern of the byte-level operators.
+RANKS = ("byte_bpe_multi_50k.tiktoken", _tokenizer_assets.PATTERN)
+
+
+def _ranks() -> tuple[str, str]:
+    return _tokenizer_assets.path(RANKS[0]), RANKS[1]
+
+
+def _remainder(divisor: int, doc_id: str = "doc_id") -> Column:
+    return F.crc32(F.col(doc_id).cast("string").cast("binary")) % divisor
+
+
+def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir).select("doc_id", "text")
+    return bpe.encode(docs, *_ranks(), columns=("n_tokens", "ids_sha256", "decoded_sha256")).drop("text")
+
+
+def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Tokens of each line of each document; a token that crosses a line's end goes to its first character's line."""
+    return bpe.section_counts(documents(spark, sf_dir).select("doc_id", "text"), *_ranks(), rule="first")
+
+
+def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir).select("doc_id", "text", "lang")
+    held_out = F.coalesce(_remainder(4) == 2, F.lit(False))
+    samples = langid.learn(docs, ~held_out)
+    found = langid.identify(docs.select("doc_id", "text"), samples)
+    return found.select("doc_id", held_out.alias("held_out"), "lang_pred", "score")
+
+
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     book = quality.ledger(quality.measure(documents(spark, sf_dir).select("doc_id", "text")))
     return quality.verdict(book, quality.POLICIES["v1"]).select(
@@ -50,6 +81,9 @@ def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {
+    "op1_byte_bpe": op1_byte_bpe,
+    "op4_token_counts": op4_token_counts,
+    "op5_language_id": op5_language_id,
     "op7_quality_rules": op7_quality_rules,
     "op9_sharding": op9_sharding,
 }
