@@ -6,7 +6,7 @@ from nbrmine import _tokenizer_assets
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, langid, quality, sharding
+from . import bpe, decontam, jaccard, langid, pii, quality, sharding
 from .common import documents
 
 
@@ -27,6 +27,11 @@ def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode(docs, *_ranks(), columns=("n_tokens", "ids_sha256", "decoded_sha256")).drop("text")
 
 
+def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = decontam.decontaminate(documents(spark, sf_dir).select("doc_id", "text"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    return found.select("doc_id", "contaminated", F.array_sort(F.array_distinct(F.col("overlaps.item_id"))).alias("item_ids"), F.coalesce(F.array_max(F.col("overlaps.n_equal")), F.lit(0)).alias("n_equal"))
+
+
 def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Tokens of each line of each document; a token that crosses a line's end goes to its first character's line."""
     return bpe.section_counts(documents(spark, sf_dir).select("doc_id", "text"), *_ranks(), rule="first")
@@ -40,6 +45,24 @@ def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", held_out.alias("held_out"), "lang_pred", "score")
 
 
+def op6_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.near_duplicates(documents(spark, sf_dir), jaccard.Similarity(k=3, num=90, den=100))
+
+
+_OP6_SQL = r"""
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS (SELECT DISTINCT doc_id, CASE WHEN len(w) < 3 THEN array_to_string(w, ' ') ELSE w[i] || ' ' || w[i + 1] || ' ' || w[i + 2] END AS g
+      FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 1, 2))) AS i FROM d WHERE len(w) > 0)),
+n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+meet AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY 1, 2),
+link AS (SELECT a, b FROM meet JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * c >= 90 * (x.n + y.n - c)),
+e AS (SELECT a, b FROM link UNION SELECT b, a FROM link),
+reach AS (SELECT a, b FROM e UNION SELECT reach.a, e.b FROM reach JOIN e ON reach.b = e.a)
+SELECT d.doc_id, CAST(coalesce(n.n, 0) AS BIGINT) AS n_shingles, least(d.doc_id, coalesce((SELECT min(b) FROM reach WHERE reach.a = d.doc_id), d.doc_id)) AS component_id
+FROM d LEFT JOIN n USING (doc_id)
+"""
+
+
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     book = quality.ledger(quality.measure(documents(spark, sf_dir).select("doc_id", "text")))
     return quality.verdict(book, quality.POLICIES["v1"]).select(
@@ -80,14 +103,27 @@ def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+#: The key of the pseudonyms; a deployment passes a secret of its own.
+PII_KEY = b"example key, replace it"
+
+
+def op10_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    new = pii.pseudonymise(documents(spark, sf_dir).select("doc_id", "text"), PII_KEY)
+    return new.select("doc_id", "text", F.size("pii").cast("long").alias("n_values"), F.array_sort(F.array_distinct(F.col("pii.kind"))).alias("kinds"))
+
+
 QUERIES = {
     "op1_byte_bpe": op1_byte_bpe,
+    "op3_decontamination": op3_decontamination,
     "op4_token_counts": op4_token_counts,
     "op5_language_id": op5_language_id,
+    "op6_jaccard_join": op6_jaccard_join,
     "op7_quality_rules": op7_quality_rules,
     "op9_sharding": op9_sharding,
+    "op10_pseudonyms": op10_pseudonyms,
 }
 
 ORACLES = {
+    "op6_jaccard_join": _OP6_SQL,
     "op7_quality_rules": _OP7_SQL,
 }
