@@ -6,7 +6,7 @@ from nbrmine import _tokenizer_assets
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontam, jaccard, langid, pii, quality, sharding
+from . import bpe, decontam, jaccard, langid, lattice, pii, quality, sharding
 from .common import documents
 
 
@@ -96,6 +96,11 @@ SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, (fai
 """
 
 
+def op8_lattice_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    held_out = F.coalesce(_remainder(7) == 2, F.lit(False))
+    return lattice.score_texts(documents(spark, sf_dir), ~held_out, held_out, lattice.Vocabulary(_tokenizer_assets.path("piece_bpe_32k.model")))
+
+
 def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     placed = sharding.histogram_shards(documents(spark, sf_dir), 16)
     return placed.select(
@@ -119,6 +124,7 @@ QUERIES = {
     "op5_language_id": op5_language_id,
     "op6_jaccard_join": op6_jaccard_join,
     "op7_quality_rules": op7_quality_rules,
+    "op8_lattice_score": op8_lattice_score,
     "op9_sharding": op9_sharding,
     "op10_pseudonyms": op10_pseudonyms,
 }
