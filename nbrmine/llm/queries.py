@@ -6,7 +6,7 @@ from nbrmine import _tokenizer_assets
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, decontam, jaccard, langid, lattice, pii, quality, sharding
+from . import bpe, decontam, jaccard, langid, lattice, pii, quality, sharding, template
 from .common import documents
 
 
@@ -27,6 +27,11 @@ def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode(docs, *_ranks(), columns=("n_tokens", "ids_sha256", "decoded_sha256")).drop("text")
 
 
+def op2_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = template.extract(spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url", "html"))
+    return found.select("page_id", "url", "text", "n_chars")
+
+
 def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = decontam.decontaminate(documents(spark, sf_dir).select("doc_id", "text"), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
     return found.select("doc_id", "contaminated", F.array_sort(F.array_distinct(F.col("overlaps.item_id"))).alias("item_ids"), F.coalesce(F.array_max(F.col("overlaps.n_equal")), F.lit(0)).alias("n_equal"))
@@ -119,6 +124,7 @@ def op10_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_byte_bpe": op1_byte_bpe,
+    "op2_main_text": op2_main_text,
     "op3_decontamination": op3_decontamination,
     "op4_token_counts": op4_token_counts,
     "op5_language_id": op5_language_id,
