@@ -1,10 +1,77 @@
-"""The corpus pipeline over the text operators."""
+"""The corpus pipeline: language, near duplicates, benchmark passages, personal data, tokens.
+
+Every stage works on all that its predecessor kept and is written as Parquet before the next one reads it. All but
+the last return the columns of their input.
+"""
 
 from __future__ import annotations
 
-STAGES: list = []
+from nbrmine import _tokenizer_assets
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from nbrmine.llm import bpe, decontam, jaccard, langid, pii
+from nbrmine.llm.common import documents, materialise
+from nbrmine.llm.queries import PII_KEY, RANKS
+
+#: Ids that are sent to the executors at most; more are joined by a shuffle.
+SMALL_IDS = 1_000_000
+
+
+def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Drops texts whose language can't be told: null texts and those without a letter."""
+    samples = langid.learn(docs, F.lit(True))
+    return langid.identify(docs, samples).where(F.col("lang_pred") != langid.UNDETERMINED).select(*docs.columns)
+
+
+def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Keeps the document with the least id of each group of near duplicates (five words, similarity 0.8)."""
+    found = materialise(jaccard.near_duplicates(docs, jaccard.Similarity(k=5, num=80, den=100)), "groups")
+    gone = found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone")).distinct()
+    small = gone.limit(SMALL_IDS + 1).count() <= SMALL_IDS
+    kept = docs.join(F.broadcast(gone) if small else gone, F.col("doc_id") == F.col("_gone"), "left_anti")
+    again = found.where(F.col("doc_id") == F.col("component_id")).groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("_again"))
+    if again.limit(1).count() == 0:
+        return kept
+    once = kept.join(again, F.col("doc_id") == F.col("_again"), "left_anti")
+    return once.unionByName(kept.join(again, F.col("doc_id") == F.col("_again"), "left_semi").dropDuplicates(["doc_id"]))
+
+
+def without_benchmarks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Drops documents with a passage of the benchmark."""
+    found = decontam.decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    return found.where(~F.col("contaminated")).select(*docs.columns)
+
+
+def pseudonyms(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Replaces personal data in the texts; n_chars follows."""
+    new = pii.pseudonymise(docs, PII_KEY)
+    if "n_chars" in docs.columns:
+        new = new.withColumn("n_chars", F.when(F.size("pii") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars")))
+    return new.select(*docs.columns)
+
+
+def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The ids of each text, and digests of the ids and of what they decode to."""
+    path = _tokenizer_assets.path(RANKS[0])
+    kept = [c for c in docs.columns if c != "text"]
+    return bpe.encode(docs, path, RANKS[1], columns=("n_tokens", "ids", "ids_sha256", "decoded_sha256")).select(*kept, "n_tokens", "ids", "ids_sha256", "decoded_sha256")
+
+
+STAGES = [
+    ("language_id", known_language),
+    ("near_duplicates", one_of_each_group),
+    ("decontamination", without_benchmarks),
+    ("pseudonyms", pseudonyms),
+    ("byte_bpe", tokens),
+]
+
+#: SQL can't express the stages; tests compare them with brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    for name, stage in STAGES:
+        docs = materialise(stage(spark, docs, sf_dir), f"stage-{name}")
+    return docs
