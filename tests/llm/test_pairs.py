@@ -56,7 +56,6 @@ def test_components(spark, k, num, den):
 def test_bridges_and_blocks(spark, monkeypatch):
     """A chain whose ends differ is one component, also where a tile has many blocks."""
     monkeypatch.setattr(jaccard, "BLOCK", 4)
-    monkeypatch.setattr(jaccard, "ROUNDS", 0)
     base = [f"b{i}" for i in range(60)]
     texts = []
     for s in range(25):
