@@ -161,6 +161,19 @@ def _score_words(words: DataFrame, vocabulary: Vocabulary, counts: dict[int, int
     return words.select("word", "c").mapInArrow(run, "word binary, c bigint, lat double")
 
 
+def _frequent(words: DataFrame) -> DataFrame:
+    """The words whose count is in the topmost classes of counts that hold at most ``HEAD`` words together."""
+    of = F.floor(F.log2("c") * 16)
+    sizes = sorted(((r.k, r.n) for r in words.where("c > 1").groupBy(of.alias("k")).agg(F.count(F.lit(1)).alias("n")).collect()), reverse=True)
+    cut, held = None, 0  # a class for each sixteenth of a doubling: some hundred rows
+    for k, n in sizes:
+        held += n
+        if held > HEAD:
+            break
+        cut = k
+    return words.where((F.col("c") > 1) & (of >= cut)) if cut is not None else words.limit(0)
+
+
 _DOC = "rid bigint, id {id}, held_out boolean, n_tokens bigint, n_known bigint, base double, lat double, rare array<struct<word:binary,k:bigint>>"
 
 
@@ -171,7 +184,7 @@ def score_texts(docs: DataFrame, training: Column, held_out: Column, vocabulary:
     pieces = piece_counts(counted, vocabulary)
     words = materialise(_score_words(counted, vocabulary, pieces, ends), "scored")
     floor = math.log10(n + v + 1)
-    head = {bytes(r.word): (math.log10(r.c + 1) - floor, r.lat, r.c > 0) for r in words.where("c > 1").orderBy(F.desc("c"), "word").limit(HEAD).collect()}
+    head = {bytes(r.word): (math.log10(r.c + 1) - floor, r.lat, r.c > 0) for r in _frequent(words).collect()}
     head[END] = (math.log10(ends + 1) - floor, Lattice(vocabulary.load(), pieces, ends).end / LOG10, ends > 0)
     sent = docs.sparkSession.sparkContext.broadcast(head)  # at most HEAD words
     id_type = docs.schema[doc_id].dataType.simpleString()
