@@ -29,8 +29,9 @@ class CellsOf:
     def eval(self, x: float, y: float, eps: float, side: float):
         import math
 
-        if x is None or y is None:
+        if None in (x, y, eps, side):
             return
+        x, y, eps, side = float(x), float(y), float(eps), float(side)  # SQL literals may be decimals
         for cx in range(math.floor((x - eps) / side), math.floor((x + eps) / side) + 1):
             for cy in range(math.floor((y - eps) / side), math.floor((y + eps) / side) + 1):
                 dx = max(0.0, cx * side - x, x - (cx + 1) * side)
