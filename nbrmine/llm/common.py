@@ -46,6 +46,21 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+#: Rows that a worker holds as Python objects at once.
+ROWS_AT_ONCE = 512
+
+
+def parts(batches):
+    """The batches in slices of ROWS_AT_ONCE rows; what Arrow no longer needs goes back to the system."""
+    import pyarrow as pa
+
+    for batch in batches:
+        for first in range(0, batch.num_rows, ROWS_AT_ONCE):
+            yield batch.slice(first, ROWS_AT_ONCE)
+        del batch
+        pa.default_memory_pool().release_unused()
+
+
 def with_arrow(df: DataFrame, fields: list, work) -> DataFrame:
     """``df`` with the columns ``fields`` (name, DDL type), which ``work(batch)`` returns as Arrow arrays.
 
@@ -60,7 +75,7 @@ def with_arrow(df: DataFrame, fields: list, work) -> DataFrame:
     names = schema.fieldNames()
 
     def run(batches):
-        for batch in batches:
+        for batch in parts(batches):
             made = work(batch)
             yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in kept), *made], names=names)
 

@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, texts_of
+from .common import materialise, parts, texts_of
 
 #: Frequent words that are broadcast; words that a task counts before it hands them on.
 HEAD, FLUSH = 200_000, 250_000
@@ -114,7 +114,7 @@ def count_words(docs: DataFrame, training: Column, text: str) -> DataFrame:
             others.clear()
             return out
 
-        for batch in batches:
+        for batch in parts(batches):
             train = batch.column(1).to_pylist()
             for t, body in zip(train, texts_of(batch, text)):
                 found = words_of(body)
@@ -195,7 +195,7 @@ def score_texts(docs: DataFrame, training: Column, held_out: Column, vocabulary:
         rid, get = TaskContext.get().partitionId() << 40, sent.value.get
         end_base, end_lat, end_known = sent.value[END]
         kind = pa.list_(pa.struct([("word", pa.binary()), ("k", pa.int64())]))
-        for batch in batches:
+        for batch in parts(batches):
             out: list[list] = [[] for _ in range(6)]
             for body in texts_of(batch, text):
                 found = words_of(body)
