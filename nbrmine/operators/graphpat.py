@@ -150,15 +150,17 @@ def participation(enc: Encoded, graph: PatternGraph, eps: float, **how) -> DataF
     return out.select("variable", "feature", filled.alias("hits"), "total", (filled / F.col("total")).alias("pr"))
 
 
-def mine_near_cliques(enc: Encoded, eps: float, theta: float, measure: str = "prevalence", *, attach: str = "any", max_len: int = 3) -> DataFrame:
+def mine_near_cliques(enc: Encoded, eps: float, theta: float, measure: str = "prevalence", *, attach: str = "any", max_len: int | None = None) -> DataFrame:
     """(pattern, pendant, attach, k, prevalence, confidence) of cliques with one feature hanging on a member.
 
     A pendant feature is near one member of the clique. ``attach``: "any" gives a pattern for each member, "one" the
-    first label's only. Cliques have at most ``max_len`` features and are themselves patterns of the map.
+    first label's only. Cliques are patterns of the map, of any length or of at most ``max_len`` features.
     """
     check_threshold(theta)
     spark = enc.points.sparkSession
-    cat = clique.mine(enc, eps, 0.0, prefilter="off").where(F.col("k") <= max_len)
+    cat = clique.mine(enc, eps, 0.0, prefilter="off")
+    if max_len is not None:
+        cat = cat.where(F.col("k") <= max_len)
     masks = [r.mask for r in cat.select("mask").collect()]
     near = cut(neighbors.pairs(enc, eps, directed=True, same_feature=True), "edges")
     cache: dict = {Within(eps): near}

@@ -18,9 +18,6 @@ Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 
-#: Cliques longer than this are left to tests: the checking SQL joins one table for each feature.
-LONGEST = 4
-
 
 def _enc(spark: SparkSession, sf_dir: str, name: str) -> Encoded:
     return encode(maps.MAPS[name](spark, sf_dir))
@@ -57,7 +54,7 @@ SELECT {oracle.label('cat.mask')} AS pattern, k, prevalence, confidence FROM cat
 
 
 def _cat_out(cat: DataFrame) -> DataFrame:
-    return cat.where(F.col("k") <= LONGEST).select("pattern", "k", "prevalence", "confidence")
+    return cat.select("pattern", "k", "prevalence", "confidence")
 
 
 for _m in ("svc5", "ord5", "line6", "part6", "emb10", "acct6", "lay8", "doc12", "ord15"):
@@ -98,14 +95,14 @@ for _key, _engine, _mode, _where in (
 
 for _m in ("svc5", "part6", "emb10", "acct6", "lay8", "doc12"):
     _eps, _theta = maps.DEFAULTS[_m]
-    _add(f"q08_clique_participation_{_m}", _on(_m, lambda e, eps=_eps: measures.labelled(clique.participation(e, eps), e).where(F.col("k") <= LONGEST)), _part_sql(_m, _eps))
+    _add(f"q08_clique_participation_{_m}", _on(_m, lambda e, eps=_eps: measures.labelled(clique.participation(e, eps), e)), _part_sql(_m, _eps))
     _add(f"q09_prevalent_{_m}", _on(_m, lambda e, eps=_eps, t=_theta: _cat_out(clique.mine(e, eps, t, "prevalence", prefilter="off"))), _cat_sql(_m, _eps, f"prevalence >= {_theta}"))
     _add(f"q10_confident_{_m}", _on(_m, lambda e, eps=_eps, t=_theta: _cat_out(clique.mine(e, eps, t, "confidence", prefilter="off"))), _cat_sql(_m, _eps, f"confidence >= {_theta}"))
 
 for _m in ("svc5", "part6", "lay8"):
     _eps, _theta = maps.DEFAULTS[_m]
-    _add(f"q08_clique_cells_{_m}", _on(_m, lambda e, eps=_eps: measures.labelled(clique.participation(e, eps, engine="cells"), e).where(F.col("k") <= LONGEST)), _part_sql(_m, _eps))
-_add("q08_clique_join_svc5", _on("svc5", lambda e: measures.labelled(clique.participation(e, 200, engine="join"), e).where(F.col("k") <= LONGEST)), _part_sql("svc5", 200))
+    _add(f"q08_clique_cells_{_m}", _on(_m, lambda e, eps=_eps: measures.labelled(clique.participation(e, eps, engine="cells"), e)), _part_sql(_m, _eps))
+_add("q08_clique_join_svc5", _on("svc5", lambda e: measures.labelled(clique.participation(e, 200, engine="join"), e)), _part_sql("svc5", 200))
 
 for _m in ("svc5", "acct6", "lay8"):
     _eps, _theta = maps.DEFAULTS[_m]
@@ -139,7 +136,7 @@ _add("q15_prefiltered_doc12", _on("doc12", lambda e: _cat_out(clique.mine(e, 40,
 _THETAS = [0.05, 0.1, 0.2, 0.3, 0.5]
 _add(
     "q16_multi_theta_emb10",
-    _on("emb10", lambda e: measures.at_thresholds(clique.mine(e, 0.02, 0.0, prefilter="off").where(F.col("k") <= LONGEST), _THETAS)),
+    _on("emb10", lambda e: measures.at_thresholds(clique.mine(e, 0.02, 0.0, prefilter="off"), _THETAS)),
     f"""WITH {oracle.base('emb10', 0.02)}, {oracle.CLIQUES}, t AS (SELECT CAST(unnest({_THETAS}) AS DOUBLE) AS theta)
 SELECT theta, measure, k, count(*) AS n_patterns FROM t, (SELECT k, 'prevalence' AS measure, prevalence AS v FROM cat UNION ALL SELECT k, 'confidence', confidence FROM cat) WHERE v >= theta GROUP BY 1, 2, 3""",
 )
@@ -197,7 +194,7 @@ SELECT variable, feature, hits, total, hits / total AS pr FROM h JOIN f USING (f
 )
 _add(
     "q20_near_cliques_svc5",
-    _on("svc5", lambda e: graphpat.mine_near_cliques(e, 120, 0.02, "prevalence", max_len=2)),
+    _on("svc5", lambda e: graphpat.mine_near_cliques(e, 120, 0.02, "prevalence")),
     _named_nb("svc5", 120) + """, i AS (SELECT e.fa AS f1, e.a AS o1, e.fb AS f2, e.b AS o2, p.fb AS fp, p.b AS op FROM g e JOIN g p ON p.a = e.a AND p.fa = e.fa AND p.fb <> e.fb),
 h AS (SELECT f1, f2, fp, count(DISTINCT o1) AS h1, count(DISTINCT o2) AS h2, count(DISTINCT op) AS hp FROM i GROUP BY 1, 2, 3),
 r AS (SELECT h.*, h1 / t1.total AS r1, h2 / t2.total AS r2, hp / tp.total AS rp FROM h JOIN f t1 ON t1.feature = f1 JOIN f t2 ON t2.feature = f2 JOIN f tp ON tp.feature = fp)
@@ -264,7 +261,7 @@ _add(
 )
 _add(
     "q34_maximal_patterns",
-    _on("acct6", lambda e: measures.maximal_patterns(clique.mine(e, 100, 0.1, prefilter="off").where(F.col("k") <= LONGEST)).select("pattern", "k", "prevalence", "confidence")),
+    _on("acct6", lambda e: measures.maximal_patterns(clique.mine(e, 100, 0.1, prefilter="off")).select("pattern", "k", "prevalence", "confidence")),
     f"WITH {oracle.base('acct6', 100)}, {oracle.CLIQUES}, good AS (SELECT * FROM cat WHERE prevalence >= 0.1) SELECT {oracle.label('g.mask')} AS pattern, k, prevalence, confidence FROM good g WHERE NOT EXISTS (SELECT 1 FROM good h WHERE h.mask <> g.mask AND h.mask & g.mask = g.mask)",
 )
 _add(
@@ -313,11 +310,11 @@ _add(
 _add("q51_lag_lead", lambda s, d: maps.svc5(s, d).select("oid", F.lag("feature").over(Window.partitionBy("y").orderBy("x", "oid")).alias("before"), F.lead("feature").over(Window.partitionBy("y").orderBy("x", "oid")).alias("after")), f"SELECT oid, lag(feature) OVER (PARTITION BY y ORDER BY x, oid) AS before, lead(feature) OVER (PARTITION BY y ORDER BY x, oid) AS after FROM ({maps.SQL['svc5']})")
 _add("q52_x_close", _on("svc5", lambda e: relational.x_close(e, 200, 500.0).select(e.name_of(F.col("fid")).alias("feature"), "n")), f"SELECT feature, CAST(sum(c) AS BIGINT) AS n FROM (SELECT feature, count(*) OVER (PARTITION BY floor(y / 500.0), feature ORDER BY x RANGE BETWEEN 200 PRECEDING AND 200 FOLLOWING) AS c FROM ({maps.SQL['svc5']})) GROUP BY 1")
 _add("q53_share", lambda s, d: maps.ord5(s, d).groupBy("feature").agg(F.count(F.lit(1)).alias("n")).withColumn("share", F.col("n") / F.sum("n").over(Window.partitionBy())), f"SELECT feature, n, n / CAST(sum(n) OVER () AS BIGINT) AS share FROM (SELECT feature, count(*) AS n FROM ({maps.SQL['ord5']}) GROUP BY 1)")
-_add("q56_top_patterns", _on("acct6", lambda e: clique.mine(e, 100, 0.1, prefilter="off").where(F.col("k") <= LONGEST).orderBy(F.desc("confidence"), "pattern").limit(10).select("pattern", "k", "confidence")), f"WITH {oracle.base('acct6', 100)}, {oracle.CLIQUES} SELECT pattern, k, confidence FROM (SELECT {oracle.label('cat.mask')} AS pattern, k, confidence FROM cat WHERE prevalence >= 0.1) ORDER BY confidence DESC, pattern LIMIT 10")
+_add("q56_top_patterns", _on("acct6", lambda e: clique.mine(e, 100, 0.1, prefilter="off").orderBy(F.desc("confidence"), "pattern").limit(10).select("pattern", "k", "confidence")), f"WITH {oracle.base('acct6', 100)}, {oracle.CLIQUES} SELECT pattern, k, confidence FROM (SELECT {oracle.label('cat.mask')} AS pattern, k, confidence FROM cat WHERE prevalence >= 0.1) ORDER BY confidence DESC, pattern LIMIT 10")
 
 
 def _sets(e: Encoded, how: str) -> DataFrame:
-    cat = clique.mine(e, 100, 0.0, prefilter="off").where(F.col("k") <= LONGEST)
+    cat = clique.mine(e, 100, 0.0, prefilter="off")
     a, b = measures.select(cat, 0.3, "prevalence").select("pattern"), measures.select(cat, 0.3, "confidence").select("pattern")
     return a.intersect(b) if how == "both" else b.exceptAll(a)
 
