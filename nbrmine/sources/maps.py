@@ -65,16 +65,19 @@ def acct6(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-#: Ends of the eight layers by event_id (fixed values: running sums of the layer sizes).
+#: Running sums of the layer sizes (fixed values): each layer's share of the events.
 LAYER_ENDS = (517, 523, 1861, 1933, 2620, 2648, 2734, 2837)
+#: Deals the events of a block of ids to places 0..2836, far apart for near ids; both numbers have no common divisor.
+_LAYER_PLACE = f"pmod(pmod(event_id, {LAYER_ENDS[-1]}) * 1753, {LAYER_ENDS[-1]})"
 
 
-def _layer_case() -> str:
-    return "CASE " + " ".join(f"WHEN event_id < {e} THEN 'L{i}'" for i, e in enumerate(LAYER_ENDS, 1)) + " END"
+def _layer_case(place: str = "event_id") -> str:
+    return "CASE " + " ".join(f"WHEN {place} < {e} THEN 'L{i}'" for i, e in enumerate(LAYER_ENDS, 1)) + " END"
 
 
 def lay8(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return classify(table(spark, sf_dir, "events").where(f"event_id < {LAYER_ENDS[-1]}"), "event_id", _layer_case(), _MINUTES, "cast(round(value * 100) as bigint)")
+    """All events, dealt to eight layers in the proportions of the layer sizes."""
+    return classify(table(spark, sf_dir, "events"), "event_id", _layer_case(_LAYER_PLACE), _MINUTES, "cast(round(value * 100) as bigint)")
 
 
 def doc12(spark: SparkSession, sf_dir: str) -> DataFrame:
