@@ -5,9 +5,10 @@ with their paths. Over the pages of one host each token has an occurrence vector
 tokens with equal vectors form an equivalence class. A class is valid if it is large and frequent enough and its
 tokens keep one order in all pages; the class of the vector that is positive in most pages is the template's frame,
 and classes whose tokens lie between two tokens of a valid class nest in it. What no valid class holds are the
-slots. The text of a page is that of its article's slots: those inside an article or main element, or, where a page
-has none, the slots that the template leaves, without menus, headers, footers, sidebars, notices, adverts, forms,
-scripts, styles and reader comments in either case.
+slots. The text of a page is that of the slots that the template leaves, without menus, headers, footers, sidebars,
+notices, adverts, forms, scripts, styles and reader comments. If those inside article or main elements hold half of
+the letters left or more, they alone are taken. If the template leaves nothing, or of a page with such an element
+nothing but headings, the template's own text counts as slots.
 
 Vectors are never built: a token carries the exclusive or of a 128-bit hash of (page, count) over its pages, which
 is equal for equal vectors and needs one aggregate, with partial sums on the map side. So a host may have any number
@@ -240,17 +241,9 @@ def template(pages: DataFrame, **names) -> DataFrame:
 SMALL_HOSTS = 20_000
 
 
-def _spans(slots: list[tuple[Block, bool]]) -> str:
-    """The article's text: main blocks, or the slots that are neither aside nor fixed; all that is not aside if none is left."""
-    main = [b for b, _ in slots if b.main and not b.aside]
-    if not main:
-        main = [b for b, fixed in slots if not (b.aside or fixed)] or [b for b, _ in slots if not b.aside]
-    return "\n\n".join(b.text for b in main)
-
-
 def extract(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", html: str = "html") -> DataFrame:
     """All columns but ``html``, with text and n_chars."""
-    pages = pages.drop(*(c for c in ("text", "n_chars", "_fixed", "_host") if c in pages.columns))
+    pages = pages.drop(*(c for c in ("text", "n_chars", "_fixed", "_host", "_slots", "_left", "_main") if c in pages.columns))
     fixed = template(pages, page_id=page_id, url=url, html=html)
     fixed = materialise(fixed, "template")
     size = fixed.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.size("fixed")), F.lit(0))).first()
@@ -259,24 +252,20 @@ def extract(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", htm
     joined = pages.join(side, host_of(F.col(url)) == F.col("_host"), "left").drop("_host")
 
     def work(batch):
-        texts, sizes, hashes = [], [], []
-        known = batch.column(batch.schema.get_field_index("_fixed")).to_pylist()
-        for body, held in zip(texts_of(batch, html), known):
-            blocks = parse(body or "")[1]
-            main = [b for b in blocks if b.main and not b.aside]
-            if main:
-                text = "\n\n".join(b.text for b in main)
-                texts.append(text)
-                hashes.append([])
-            else:
-                rest = [b for b in blocks if not b.aside]
-                texts.append(None)
-                hashes.append([{"key": f"{b.path}\n{b.text}", "text": b.text} for b in rest])
-        return [pa.array(texts, pa.string()), pa.array(hashes, pa.list_(pa.struct([("key", pa.string()), ("text", pa.string())])))]
-
-    read = with_arrow(joined, [("text", "string"), ("_slots", "array<struct<key:string,text:string>>")], work)
-    left = F.filter("_slots", lambda s: ~F.array_contains(F.coalesce(F.col("_fixed"), F.array().cast("array<bigint>")), F.xxhash64(s["key"])))
-    chosen = F.when(F.size(left) > 0, left).otherwise(F.col("_slots"))
-    text = F.coalesce(F.col("text"), F.array_join(F.transform(chosen, lambda s: s["text"]), "\n\n"))
+        slots = []
+        for body in texts_of(batch, html):
+            blocks = [b for b in parse(body or "")[1] if not b.aside]
+            slots.append([{"path": b.path, "text": b.text, "main": b.main, "heading": b.path.rsplit("/", 1)[-1].split(".", 1)[0] in HEADINGS} for b in blocks])
+        return [pa.array(slots, pa.list_(pa.struct([("path", pa.string()), ("text", pa.string()), ("main", pa.bool_()), ("heading", pa.bool_())])))]
+
+    read = with_arrow(joined, [("_slots", "array<struct<path:string,text:string,main:boolean,heading:boolean>>")], work)
+    held = F.coalesce(F.col("_fixed"), F.array().cast("array<bigint>"))
+    left = F.filter("_slots", lambda s: ~F.array_contains(held, F.xxhash64(F.concat(s["path"], F.lit("\n"), s["text"]))))
+    # if the template leaves nothing, or of a page with a main element headings only, it has taken the article itself
+    enough = F.exists("_left", lambda s: ~s["heading"]) | (~F.exists("_slots", lambda s: s["main"]) & (F.size("_left") > 0))
+    length = lambda slots: F.aggregate(slots, F.lit(0).cast("long"), lambda n, s: n + F.char_length(s["text"]))
+    chosen = read.withColumn("_left", left).withColumn("_left", F.when(enough, F.col("_left")).otherwise(F.col("_slots")))
+    chosen = chosen.withColumn("_main", F.filter("_left", lambda s: s["main"]))
+    best = F.when((F.size("_main") > 0) & (2 * length(F.col("_main")) >= length(F.col("_left"))), F.col("_main")).otherwise(F.col("_left"))
     kept = [c for c in pages.columns if c != html]
-    return read.select(*kept, text.alias("text")).withColumn("n_chars", F.char_length("text").cast("long"))
+    return chosen.select(*kept, F.array_join(F.transform(best, lambda s: s["text"]), "\n\n").alias("text")).withColumn("n_chars", F.char_length("text").cast("long"))

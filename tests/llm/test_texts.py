@@ -196,3 +196,14 @@ def test_pages(spark):
 def test_equal_pages_keep_their_text(spark):
     pages = spark.createDataFrame([(i, f"http://e.example/{i}", "<body><p>Only text</p></body>") for i in range(5)], "page_id long, url string, html string")
     assert {r.text for r in template.extract(pages).collect()} == {"Only text"}
+
+
+INSIDE = "<body><article><h1>Head %d</h1><p>Read our terms before you go on</p><p>Text of story %d</p><p>All views are those of guests</p></article></body>"
+CARD = "<body><article><p>See also %d</p></article><div>The long text of page %d is in a plain element</div><div>and its second part %d too</div></body>"
+
+
+def test_template_decides_inside_articles(spark):
+    rows = [(i, f"http://f.example/{i}", INSIDE % (i, i)) for i in range(5)] + [(10 + i, f"http://g.example/{i}", CARD % (i, i, i)) for i in range(5)]
+    got = {r.page_id: r.text for r in template.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got[2] == "Head 2\n\nText of story 2"
+    assert got[13] == "See also 3\n\nThe long text of page 3 is in a plain element\n\nand its second part 3 too"
