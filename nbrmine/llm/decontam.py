@@ -3,9 +3,9 @@
 A seed is a mask over consecutive words: words at its open places are hashed, the others ignored, so a hit survives
 substitutions at ignored places. Windows of the benchmark under every mask are hashed into a sorted table; the
 windows of all training texts are looked up in it. Around each hit the benchmark item is laid over the text on the
-hit's diagonal, and the best stretch is taken in which equal words count +1 and others -``PENALTY``. A text is
-contaminated if a stretch has at least ``least`` equal words, ``share`` of them equal, or covers ``share`` of a
-whole item.
+hit's diagonal, and of the stretches in which at least ``share`` of the words are equal, one with the most equal words
+is taken. A text is contaminated if that has at least ``least`` equal words, or ``share`` of the words of the whole
+item; no other stretch of the diagonal can meet the rule then. Diagonals without a hit are not seen.
 
 The benchmark goes to the executors in blocks of at most ``BLOCK_WORDS`` words, one scan of the texts for each
 block, so memory is bounded however large it is. Words are runs of letters and digits, lower-cased.
@@ -18,6 +18,7 @@ shorter than the masks.
 from __future__ import annotations
 
 from dataclasses import dataclass
+from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
@@ -30,7 +31,6 @@ from .common import texts_of, with_arrow
 #: Open places of each mask. Three masks of weight 8 over 11 to 12 words; a solid one for short items.
 MASKS = ((0, 1, 2, 4, 5, 7, 9, 10), (0, 2, 3, 5, 6, 8, 10, 11), (0, 1, 3, 4, 6, 9, 10, 11), (0, 1, 2, 3, 4, 5, 6, 7))
 MIN_WORDS = 8
-PENALTY = 3
 BLOCK_WORDS = 1_000_000
 AT_ONCE = 1 << 20
 
@@ -40,6 +40,11 @@ class Rule:
     least: int = 13
     share: float = 0.8
 
+    @property
+    def ratio(self) -> tuple[int, int]:
+        """The share as whole numbers, so that it is compared exactly."""
+        return Fraction(str(self.share)).as_integer_ratio()
+
 
 def _class_table() -> np.ndarray:
     table = np.zeros(0x110000, bool)
@@ -104,33 +109,39 @@ class Index:
                 for k in range(a, b):
                     yield int(p), int(item[k]), int(place[k])
 
-    def verify(self, h: np.ndarray, first: int, last: int, diagonal: int, item: int) -> tuple[int, int, int, int]:
-        """Best stretch of an item laid over words first..last of ``h``: start, end (in the text), equal words, length."""
+    def verify(self, h: np.ndarray, first: int, last: int, diagonal: int, item: int, rule: Rule = Rule()) -> tuple[int, int, int, int]:
+        """The stretch with the most equal words of those with the rule's share, for an item laid over words
+        first..last of ``h``: start, end (in the text), equal words, length."""
         w = self.words[item]
         a, b = max(first, first + diagonal), min(last, first + diagonal + len(w))
         if a >= b:
             return 0, 0, 0, 0
         same = h[a:b] == w[a - first - diagonal : b - first - diagonal]
-        gain = np.cumsum(np.where(same, 1, -PENALTY))
-        before = np.minimum.accumulate(np.concatenate([[0], gain[:-1]]))
-        end = int(np.argmax(gain - before)) + 1
-        low = np.concatenate([[0], gain])[:end]
-        start = len(low) - 1 - int(np.argmin(low[::-1]))
-        return a - first + start, a - first + end, int(same[start:end].sum()), end - start
+        num, den = rule.ratio
+        gain = np.concatenate([[0], np.cumsum(np.where(same, den - num, -num))])
+        equal = np.concatenate([[0], np.cumsum(same)])
+        # the earliest start from which the words up to each end have the share: where the running minimum gets there
+        starts = np.searchsorted(-np.minimum.accumulate(gain), -gain, "left")
+        end = int(np.argmax(equal - equal[starts]))
+        start = int(starts[end])
+        if start == end:
+            return 0, 0, 0, 0
+        start += int(np.argmax(same[start:end]))
+        return a - first + start, a - first + end, int(equal[end] - equal[start]), end - start
 
 
 def overlaps(index: Index, text_words: np.ndarray, first: int, last: int, places, rule: Rule) -> list[tuple[int, int, int, int]]:
     """(item id, first word, word after the last, equal words) of each stretch that counts, best first for each item."""
     best: dict[int, tuple[int, int, int, int]] = {}
     seen: set[tuple[int, int]] = set()
+    num, den = rule.ratio
     for p, item, place in places:
         diagonal = p - place
         if (item, diagonal) in seen:
             continue
         seen.add((item, diagonal))
-        a, b, same, length = index.verify(text_words, first, last, diagonal, item)
-        whole = len(index.words[item])
-        if same < rule.share * length or not (same >= rule.least or same >= rule.share * whole):
+        a, b, same, _ = index.verify(text_words, first, last, diagonal, item, rule)
+        if not same or not (same >= rule.least or den * same >= num * len(index.words[item])):
             continue
         if item not in best or same > best[item][3]:
             best[item] = (index.ids[item], a, b, same)

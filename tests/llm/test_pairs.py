@@ -112,3 +112,31 @@ def test_decontamination_blocks_and_odd(spark, odd, monkeypatch):
     out = decontam.decontaminate(odd, bench)
     assert out.count() == len(ODD) + 2 and out.where("contaminated").count() == 0
     assert decontam.decontaminate(odd, bench.limit(0)).where("contaminated").count() == 0
+
+
+def meets(same, whole):
+    """By brute force: does a stretch of equal and other words meet the rule?"""
+    n = len(same)
+    spans = [(sum(same[i:j]), j - i) for i in range(n) for j in range(i + 1, n + 1)]
+    return max((k for k, length in spans if 5 * k >= 4 * length and (k >= 13 or 5 * k >= 4 * whole)), default=0)
+
+
+def test_any_stretch_of_a_diagonal_counts():
+    r, item = random.Random(9), [f"w{i}" for i in range(40)]
+    flags = [[1] * 8 + [0] * 3 + [1] * 5, [1] * 12 + [0] * 3, [1] * 5 + [0] + [1] * 5 + [0] + [1] * 4]
+    for n in (15, 20, 38, 40):
+        flags += [[int(r.random() < share) for _ in range(n)] for share in (0.6, 0.75, 0.8, 0.85, 0.95) for _ in range(40)]
+    for same in flags:
+        words = item[: len(same)]
+        index = decontam.Index([(0, " ".join(words))])
+        h, _ = decontam._words(["p p " + " ".join(w if s else "other" for w, s in zip(words, same)) + " z"])
+        found = decontam.overlaps(index, h, 0, len(h), [(2, 0, 0)], decontam.Rule())
+        assert [x[3] for x in found] == ([meets(same, len(same))] if meets(same, len(same)) else []), same
+
+
+def test_interrupted_passages_are_flagged(spark):
+    words = [f"k{j}" for j in range(16)]
+    bench = spark.createDataFrame([(0, " ".join(words))], "item_id long, text string")
+    broken = words[:8] + ["a", "b", "c"] + words[11:]
+    text = "before it " + " ".join(broken) + " after it"
+    assert decontam.decontaminate(make(spark, [text]), bench).where("contaminated").count() == 1
