@@ -5,6 +5,9 @@ phone numbers, IBANs, IP addresses, dates, e-mail addresses and long hexadecimal
 its format, so that length, separators, letter case and validity stay, equal values get equal pseudonyms in all
 documents, and the owner of the key can invert it.
 
+A form can reach beyond a value or begin before it. So a match that fails its check is tried at the length that its
+country's IBANs have, then the other forms at its place are, and then the scan goes on at the next character.
+
 The permutation of 0..m-1 is a Feistel network of ``ROUNDS`` rounds over the next larger even number of bits, with a
 keyed BLAKE2 round function; results outside 0..m-1 are permuted again until they fall inside (cycle walking).
 
@@ -89,6 +92,14 @@ def iban_checks(country: str, account: str) -> str:
     return f"{98 - int(number) % 97:02d}"
 
 
+#: Characters of an IBAN by country (fixed values).
+_LENGTHS = {
+    15: "NO", 16: "BE", 18: "DK FI FK FO GL NL SD", 19: "MK SI", 20: "AT BA EE KZ LT LU MN XK", 21: "CH HR LI LV", 22: "BG BH CR DE GB GE IE ME RS VA",
+    23: "AE GI IL IQ OM SO TL", 24: "AD CZ ES MD PK RO SA SE SK TN VG", 25: "LY PT ST", 26: "IS TR", 27: "BI DJ FR GR IT MC MR SM",
+    28: "AL AZ BY CY DO GT HN HU LB NI PL SV", 29: "BR EG PS QA UA", 30: "JO KW MU YE", 31: "MT SC", 32: "LC", 33: "RU",
+}
+IBAN_LENGTHS = {country: n for n, countries in _LENGTHS.items() for country in countries.split()}
+
 #: Alphabets within which characters are permuted (fixed values): a character keeps its kind.
 KINDS = ("0123456789", "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ")
 HEX = ("0123456789abcdef", "0123456789ABCDEF")
@@ -113,6 +124,7 @@ class Pseudonyms:
     def __init__(self, key: bytes):
         self.feistel = Feistel(key)
         self.pattern = re.compile("|".join(f"(?P<{n}>{p.replace(chr(92) + '1', '(?P=sep)').replace('([ -])', '(?P<sep>[ -])')})" for n, p in self.FORMS))
+        self.single = {n: re.compile(p) for n, p in self.FORMS}
         self.replace = lru_cache(maxsize=50_000)(self._replace)
 
     def _string(self, text: str, kind: str, alphabets=KINDS) -> str:
@@ -189,16 +201,39 @@ class Pseudonyms:
             return new[:last] + str(luhn_digit(re.sub(r"\D", "", new[:last]))) + new[last + 1 :]
         return self._digits(text, kind)
 
+    def _ends(self, kind: str, text: str) -> list[int]:
+        """Where a value that starts like ``text`` may end: an IBAN first where its country says, if a word ends there."""
+        if kind == "iban":
+            least = IBAN_LENGTHS.get(text[:2], 0)
+            places = [i + 1 for i, c in enumerate(text) if c != " "]
+            if 0 < least < len(places) and text[places[least - 1]] == " ":
+                return [places[least - 1], len(text)]
+        return [len(text)]
+
+    def _value(self, text: str, m: re.Match) -> tuple[str, int, str] | None:
+        """Kind, end and pseudonym of the first valid value at the place of a match."""
+        first = m.lastgroup if m.lastgroup != "sep" else "card"
+        for kind in self.NAMES[self.NAMES.index(first) :]:
+            found = m if kind == first else self.single[kind].match(text, m.start())
+            if not found:
+                continue
+            for end in self._ends(kind, found.group()):
+                new = self.replace(kind, found.group()[:end])
+                if new is not None:
+                    return kind, m.start() + end, new
+        return None
+
     def apply(self, text: str) -> tuple[str, list[tuple[str, int, int]]]:
         """The new text, and kind, start and end of each value (in the text as it was)."""
-        out, at, found = [], 0, []
-        for m in self.pattern.finditer(text):
-            kind = m.lastgroup if m.lastgroup != "sep" else "card"
-            new = self.replace(kind, m.group())
-            if new is not None:
+        out, at, place, found = [], 0, 0, []
+        while m := self.pattern.search(text, place):
+            value = self._value(text, m)
+            place = m.start() + 1
+            if value is not None:
+                kind, end, new = value
                 out += [text[at : m.start()], new]
-                at = m.end()
-                found.append((kind, m.start(), m.end()))
+                at = place = end
+                found.append((kind, m.start(), end))
         return ("".join([*out, text[at:]]), found) if found else (text, found)
 
 

@@ -207,3 +207,19 @@ def test_template_decides_inside_articles(spark):
     got = {r.page_id: r.text for r in template.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
     assert got[2] == "Head 2\n\nText of story 2"
     assert got[13] == "See also 3\n\nThe long text of page 3 is in a plain element\n\nand its second part 3 too"
+
+
+def test_values_inside_failed_matches():
+    p = pii.Pseudonyms(b"key")
+    iban, card = "ES91 2100 0418 4502 0005 1332", "4111 1111 1111 1111"
+    assert p.apply(iban)[1] == [("iban", 0, 29)]
+    for text, kind, value in ((f"{iban} BIC", "iban", iban), (f"{iban.replace(' ', '')} BIC", "iban", iban.replace(" ", "")), (f"{iban} AND MORE TEXT", "iban", iban), (f"AB12 {iban}", "iban", iban), (f"ID42 {card}", "card", card), (f"BE68 5390 0754 7034 FOR {card}", "iban", "BE68 5390 0754 7034")):
+        new, found = p.apply(text)
+        at = text.index(value)
+        assert (kind, at, at + len(value)) in found and value not in new, text
+        assert all(new[a:b] != text[a:b] for _, a, b in found) and len(new) == len(text)
+        if card in text:
+            assert card not in new
+    new, _ = p.apply(f"{iban} BIC")
+    assert new[:-4] == p.apply(iban)[0] and new.endswith(" BIC")
+    assert p.apply("AB12 CDEF GHIJ KLMN")[1] == [] and [k for k, _, _ in p.apply("ES91 2100 0418 4502 0005 1333 BIC")[1]] == ["card"]  # a long number
