@@ -15,7 +15,8 @@ is equal for equal vectors and needs one aggregate, with partial sums on the map
 of pages.
 
 Nulls: a null html counts as empty and gives an empty text; a null url or one without a host is a host of its own
-(the empty one). Pages with equal url and id count as one page in the vectors. Empty tables give empty results.
+(the empty one). Pages with equal url and id count as one page in the vectors, which has the tokens of
+all of them. Empty tables give empty results.
 """
 
 from __future__ import annotations
@@ -205,6 +206,8 @@ def occurrences(pages: DataFrame, *, page_id: str = "page_id", url: str = "url",
     rows = found.select("host", "_page", F.explode("_html").alias("x")).select(
         "host", "_page", F.xxhash64("x.t").alias("token"), (F.instr("x.t", "\n") > 0).alias("is_text"), F.col("x.n").alias("n"), F.col("x.k").alias("k")
     )
+    if read.groupBy("_page").count().where("count > 1").limit(1).count():  # equal rows would cancel each other
+        rows = rows.groupBy("host", "_page", "token", "is_text").agg(F.max("n").alias("n"), F.min("k").alias("k"))
     return rows.groupBy("host", "token", "is_text").agg(
         F.count(F.lit(1)).alias("support"), F.sum("n").alias("total"),
         F.bit_xor(F.xxhash64("_page", "n")).alias("v1"), F.bit_xor(F.xxhash64("n", "_page", F.lit(1))).alias("v2"), F.min("k").alias("lo"), F.max("k").alias("hi"),

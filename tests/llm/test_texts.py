@@ -223,3 +223,13 @@ def test_values_inside_failed_matches():
     new, _ = p.apply(f"{iban} BIC")
     assert new[:-4] == p.apply(iban)[0] and new.endswith(" BIC")
     assert p.apply("AB12 CDEF GHIJ KLMN")[1] == [] and [k for k, _, _ in p.apply("ES91 2100 0418 4502 0005 1333 BIC")[1]] == ["card"]  # a long number
+
+
+def test_repeated_rows_count_as_one_page(spark):
+    rows = [(i, f"http://h.example/{i}", BARE % (f"Story {i}", f"it {i}")) for i in range(6)]
+    pages = spark.createDataFrame(rows + rows + rows[:2], "page_id long, url string, html string")
+    got = template.extract(pages).collect()
+    assert len(got) == 14 and all(r.text == f"Story {r.page_id}\n\nMore of it {r.page_id}" for r in got)
+    key = lambda r: (r.host, r.token)
+    once = template.occurrences(spark.createDataFrame(rows, pages.schema))
+    assert sorted(template.occurrences(pages).collect(), key=key) == sorted(once.collect(), key=key)
