@@ -25,16 +25,22 @@ def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document with the least id of each group of near duplicates (five words, similarity 0.8)."""
-    found = materialise(jaccard.near_duplicates(docs, jaccard.Similarity(k=5, num=80, den=100)), "groups")
-    gone = found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone")).distinct()
+    """Keeps the document with the least id of each group of near duplicates (five words, similarity 0.8).
+
+    If an id is null or comes twice, rows are told apart by a key of their own; a null id is the greatest.
+    """
+    how, key, rows = jaccard.Similarity(k=5, num=80, den=100), "doc_id", docs
+    if docs.groupBy("doc_id").count().where("doc_id IS NULL OR count > 1").limit(1).count():
+        key, rows = "_row", materialise(docs.withColumn("_row", F.monotonically_increasing_id()), "rows")
+    found = materialise(jaccard.near_duplicates(rows, how, doc_id=key), "groups")
+    if key == "doc_id":
+        gone = found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone"))
+    else:
+        least = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "_row"))["_row"].alias("_least")
+        firsts = found.join(rows.select("_row", "doc_id"), "_row").groupBy("component_id").agg(least).select("_least")
+        gone = materialise(found.join(firsts, F.col("_row") == F.col("_least"), "left_anti").select(F.col("_row").alias("_gone")), "gone")
     small = gone.limit(SMALL_IDS + 1).count() <= SMALL_IDS
-    kept = docs.join(F.broadcast(gone) if small else gone, F.col("doc_id") == F.col("_gone"), "left_anti")
-    again = found.where(F.col("doc_id") == F.col("component_id")).groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("_again"))
-    if again.limit(1).count() == 0:
-        return kept
-    once = kept.join(again, F.col("doc_id") == F.col("_again"), "left_anti")
-    return once.unionByName(kept.join(again, F.col("doc_id") == F.col("_again"), "left_semi").dropDuplicates(["doc_id"]))
+    return rows.join(F.broadcast(gone) if small else gone, F.col(key) == F.col("_gone"), "left_anti").select(*docs.columns)
 
 
 def without_benchmarks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

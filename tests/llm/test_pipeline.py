@@ -29,3 +29,13 @@ def test_run_and_registry(spark):
     assert {"doc_id", "n_tokens", "ids", "ids_sha256"} <= set(out.columns) and 0 < out.count() <= 200
     names = {q.split("_")[0] for q in queries.QUERIES}
     assert names == {f"op{n}" for n in range(1, 11)} and set(queries.ORACLES) <= set(queries.QUERIES)
+
+
+def test_equal_and_null_ids(spark):
+    long = lambda tag: " ".join(f"{tag}{i}" for i in range(60))
+    texts = [long("a"), long("b"), long("b"), long("c"), long("d"), long("d"), long("d") + " more", long("e"), None, None]
+    docs = make(spark, texts, ids=[1, 1, 0, 2, None, None, 7, None, None, 3])
+    got = corpus_pipeline.one_of_each_group(spark, docs, SF)
+    assert got.columns == docs.columns
+    want = [(1, texts[0]), (0, texts[2]), (2, texts[3]), (7, texts[6]), (None, texts[7]), (None, None), (3, None)]
+    assert sorted(((r.doc_id, r.text) for r in got.collect()), key=str) == sorted(want, key=str)
