@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import islice
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -9,132 +11,176 @@ from pyspark.sql import functions as F
 
 from ..functions.bits import bit, submasks, without
 from ..model import Encoded, check_distance, check_threshold
+from ..plans import planner
 from . import grid, measures, neighbors
 
-ENGINES = ("adjacency", "cells", "join")
-#: A centre with more neighbours than this fails the run: its cliques could not be listed.
-MAX_NEIGHBORS = 5_000
-#: Above so many features, ``prefilter="auto"`` mines the pairs first.
-MANY_FEATURES = 10
+ENGINES = ("cells", "adjacency", "join")
+#: Bytes of a centre's adjacency rows and candidate pairs of a cell that a task holds at once; more are made anew.
+ROW_BYTES, AT_ONCE = 64 << 20, 1 << 20
+#: Half the distance, a little less: objects that near to a centre are near each other, whatever the rounding.
+HALF = 0.5 * (1 - 1e-9)
+
 
+def _submask_of_any(mask: int, found: list[int]) -> bool:
+    return any(mask & m == mask for m in found)
 
-def maximal_masks(own: int, fids, near) -> list[int]:
+
+def maximal_masks(own: int, fids, near, found: list[int] | None = None) -> list[int]:
     """Maximal feature sets of cliques that contain a centre of feature ``own``.
 
-    ``fids``: features of its neighbours; ``near[i]``: bit set of the neighbours that are close to neighbour i. A
-    branch stops when all it could still reach is part of a set that was found: sets of one centre are closed
-    downward, so nothing is lost.
+    ``fids``: features of its neighbours; ``near[i]``: bit set of the neighbours that are close to neighbour i;
+    ``found``: sets that are known already. A branch stops when all it could still reach is part of a set that was
+    found: sets of one centre are closed downward, so nothing is lost.
     """
     n = len(fids)
-    of_feature: dict[int, int] = {}
-    for i, f in enumerate(fids):
-        of_feature[f] = of_feature.get(f, 0) | 1 << i
-    found: list[int] = []
+    of_feature = _who(fids)
+    found = list(found or ())
 
-    def covered(mask: int) -> bool:
-        return any(mask & m == mask for m in found)
+    def add(mask: int):
+        if not _submask_of_any(mask, found):
+            found[:] = [m for m in found if m & mask != m]
+            found.append(mask)
+
+    def reach(mask: int, candidates: int) -> int:
+        for f, who in of_feature.items():
+            if candidates & who:
+                mask |= 1 << f
+        return mask
 
     def grow(mask: int, candidates: int):
         if not candidates:
-            if not covered(mask):
-                found[:] = [m for m in found if m & mask != m]
-                found.append(mask)
+            add(mask)
             return
-        reach = mask
-        for f, who in of_feature.items():
-            if candidates & who:
-                reach |= 1 << f
-        if covered(reach):
+        if _submask_of_any(reach(mask, candidates), found):
             return
-        rest = candidates
-        while rest:
-            low = rest & -rest
+        while candidates:
+            low = candidates & -candidates
             i = low.bit_length() - 1
-            grow(mask | 1 << int(fids[i]), candidates & near[i] & ~of_feature[fids[i]])
-            rest ^= low
+            grow(mask | 1 << int(fids[i]), candidates & near[i] & ~of_feature[int(fids[i])])
             candidates ^= low  # later branches need no clique with i
-            if covered(mask | _reach(candidates, of_feature)):
+            if _submask_of_any(reach(mask, candidates), found):
                 break
-        if not covered(mask):
-            found[:] = [m for m in found if m & mask != m]
-            found.append(mask)
+        add(mask)
 
     grow(1 << own, (1 << n) - 1)
     return found
 
 
-def _reach(candidates: int, of_feature: dict[int, int]) -> int:
-    out = 0
-    for f, who in of_feature.items():
-        if candidates & who:
-            out |= 1 << f
-    return out
+def _packed(flags: np.ndarray) -> int:
+    return int.from_bytes(np.packbits(flags, bitorder="little").tobytes(), "little")
 
 
-def _adjacent(x: np.ndarray, y: np.ndarray, eps2: float) -> list[int]:
-    dx, dy = x[:, None] - x[None, :], y[:, None] - y[None, :]
-    close = dx * dx + dy * dy <= eps2
-    np.fill_diagonal(close, False)
-    packed = np.packbits(close, axis=1, bitorder="little")
-    return [int.from_bytes(row.tobytes(), "little") for row in packed]
+def _who(fids) -> dict[int, int]:
+    """The bit set of the neighbours of each feature."""
+    fids = np.asarray(fids)
+    return {int(f): _packed(fids == f) for f in np.unique(fids)}
 
 
-def _around(own: int, fid, x, y, eps2: float) -> list[int]:
-    if len(fid) > MAX_NEIGHBORS:
-        raise ValueError(f"an object has {len(fid)} neighbours; lower the distance or raise MAX_NEIGHBORS")
-    return maximal_masks(own, fid.tolist(), _adjacent(x, y, eps2))
+class _Rows:
+    """Which neighbours of a centre are close to each of them, made when asked for, so that memory stays bounded."""
 
+    def __init__(self, x: np.ndarray, y: np.ndarray, eps2: float):
+        self.x, self.y, self.eps2, self.made = x, y, eps2, {}
+        self.most = max(1, ROW_BYTES // (len(x) // 8 + 64))
 
-def _by_adjacency(enc: Encoded, eps: float, spec: grid.GridSpec) -> DataFrame:
-    near = neighbors.pairs(enc, eps, directed=True, spec=spec, coordinates=True)
-    lists = near.groupBy(F.col("a_oid").alias("oid"), F.col("a_fid").alias("fid")).agg(F.collect_list(F.struct(F.col("b_fid").alias("f"), F.col("b_x").alias("x"), F.col("b_y").alias("y"))).alias("near"))
-    eps2 = float(eps) * float(eps)
+    def __getitem__(self, i: int) -> int:
+        if i not in self.made:
+            if len(self.made) >= self.most:
+                self.made.clear()
+            dx, dy = self.x - self.x[i], self.y - self.y[i]
+            close = dx * dx + dy * dy <= self.eps2
+            close[i] = False
+            self.made[i] = _packed(close)
+        return self.made[i]
+
+
+def _around(own: int, fid, x, y, eps: float, d2, seed: int) -> list[int]:
+    """The maximal sets of one centre; nearer neighbours come first, since they are in more cliques."""
+    order = np.argsort(d2, kind="stable")
+    return sorted(maximal_masks(own, fid[order], _Rows(x[order], y[order], eps * eps), [seed]))
+
+
+def _tops(own: np.ndarray, starts: np.ndarray, fid, x, y, d2, eps: float) -> list[list[int]]:
+    """The maximal sets of many centres at once. Neighbours starts[c]..starts[c + 1] belong to centre c (one or more).
+
+    If all near features are found within half the distance, they are one clique with the centre, and nothing else
+    is looked at; the same holds for a single near feature. So dense places cost no more than their pairs.
+    """
+    bits = np.int64(1) << fid.astype(np.int64)
+    whole = np.bitwise_or.reduceat(bits, starts[:-1]) if len(own) else bits[:0]
+    half = np.bitwise_or.reduceat(np.where(d2 <= (eps * HALF) ** 2, bits, 0), starts[:-1]) if len(own) else bits[:0]
+    me = np.int64(1) << own.astype(np.int64)
+    done = (half == whole) | (whole & (whole - 1) == 0)
+    out = [[int(m)] for m in whole | me]
+    for c in np.flatnonzero(~done):
+        a, b = starts[c], starts[c + 1]
+        out[c] = _around(int(own[c]), fid[a:b], x[a:b], y[a:b], eps, d2[a:b], int(half[c] | me[c]))
+    return out
+
+
+def _by_adjacency(enc: Encoded, eps: float, plan: grid.Layout) -> DataFrame:
+    """Each centre's neighbours are collected from the pair table; for maps whose objects have few neighbours."""
+    near = neighbors.pairs(enc, eps, directed=True, spec=plan.spec, coordinates=True)
+    dx, dy = F.col("a_x") - F.col("b_x"), F.col("a_y") - F.col("b_y")
+    one = F.struct(F.col("b_fid").alias("f"), F.col("b_x").alias("x"), F.col("b_y").alias("y"), (dx * dx + dy * dy).cast("double").alias("d2"))
+    lists = near.groupBy(F.col("a_oid").alias("oid"), F.col("a_fid").alias("fid")).agg(F.collect_list(one).alias("near"))
 
     def run(batches):
         for batch in batches:
-            fid, rows = batch.column(1).to_pylist(), batch.column(2)
+            rows = batch.column(2)
             at, flat = rows.offsets.to_numpy(), rows.values
-            f, x, y = (flat.field(k).to_numpy(zero_copy_only=False) for k in range(3))
-            masks = [_around(own, f[a:b], x[a:b], y[a:b], eps2) for own, a, b in zip(fid, at, at[1:])]
+            f, x, y, d2 = (flat.field(k).to_numpy(zero_copy_only=False)[at[0] : at[-1]] for k in range(4))
+            masks = _tops(batch.column(1).to_numpy(), at - at[0], f, x, y, d2, eps)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(masks, pa.list_(pa.int64()))], names=["oid", "fid", "masks"])
 
     return lists.mapInArrow(run, "oid bigint, fid int, masks array<bigint>")
 
 
-def _by_cells(enc: Encoded, eps: float, spec: grid.GridSpec) -> DataFrame:
+def _windows(x: np.ndarray, y: np.ndarray, fid: np.ndarray, home: np.ndarray, eps: float):
+    """(centres, starts, neighbours, d2) for parts of the home objects of a cell whose rows are sorted by x."""
+    reach, eps2 = eps * (1 + grid.PAD), eps * eps
+    who = np.flatnonzero(home)
+    lo, hi = np.searchsorted(x, x[who] - reach, "left"), np.searchsorted(x, x[who] + reach, "right")
+    ends = np.cumsum(hi - lo)
+    first = 0
+    while first < len(who):
+        before = ends[first - 1] if first else 0
+        last = max(first + 1, int(np.searchsorted(ends, before + AT_ONCE, "right")))
+        size = (hi - lo)[first:last]
+        c = np.repeat(np.arange(first, last), size)
+        j = np.arange(len(c)) - np.repeat(np.cumsum(size) - size, size) + np.repeat(lo[first:last], size)
+        dx, dy = x[j] - x[who[c]], y[j] - y[who[c]]
+        d2 = dx * dx + dy * dy
+        keep = np.flatnonzero((d2 <= eps2) & (fid[j] != fid[who[c]]))
+        if len(keep):
+            centres, starts = np.unique(c[keep], return_index=True)
+            yield who[centres], np.append(starts, len(keep)), j[keep], d2[keep].astype(np.float64)
+        first = last
+
+
+def _by_cells(enc: Encoded, eps: float, plan: grid.Layout) -> DataFrame:
     """Neighbours and cliques of a cell's home objects, all found inside the cell; one exchange in all."""
-    hashed = grid.hash_points(enc.points, spec, eps).select("cx", "cy", "oid", "fid", "x", "y", "is_home")
-    ordered = hashed.repartition("cx", "cy").sortWithinPartitions("cx", "cy", "x")
-    eps2, reach = float(eps) * float(eps), float(eps) * (1 + grid.PAD)
+    hashed = plan.dealt(grid.hash_points(enc.points, plan.spec, eps))
+    hashed = hashed.select("cx", "cy", (F.col("part") if plan.heavy else F.lit(0)).alias("part"), "oid", "fid", "x", "y", "is_home")
+    ordered = hashed.repartition(*plan.keys).sortWithinPartitions(*plan.keys, "x")
 
-    def cell(rows: pa.Table) -> pa.RecordBatch:
+    def cell(rows: pa.Table):
         oid, fid, x, y, home = (rows.column(c).to_numpy() for c in ("oid", "fid", "x", "y", "is_home"))
-        lo, hi = np.searchsorted(x, x - reach, "left"), np.searchsorted(x, x + reach, "right")
-        who, masks = [], []
-        for i in np.flatnonzero(home):
-            j = np.arange(lo[i], hi[i])
-            dx, dy = x[j] - x[i], y[j] - y[i]
-            j = j[(dx * dx + dy * dy <= eps2) & (fid[j] != fid[i])]
-            if len(j):
-                who.append(i)
-                masks.append(_around(int(fid[i]), fid[j], x[j], y[j], eps2))
-        return pa.RecordBatch.from_arrays([pa.array(oid[who], pa.int64()), pa.array(fid[who], pa.int32()), pa.array(masks, pa.list_(pa.int64()))], names=["oid", "fid", "masks"])
+        for who, starts, j, d2 in _windows(x, y, fid, home, eps):
+            masks = _tops(fid[who], starts, fid[j], x[j], y[j], d2, eps)
+            yield pa.RecordBatch.from_arrays([pa.array(oid[who], pa.int64()), pa.array(fid[who], pa.int32()), pa.array(masks, pa.list_(pa.int64()))], names=["oid", "fid", "masks"])
 
     def run(batches):
-        held, last = [], None
-        for batch in batches:
-            cx, cy = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            cuts = [0, *(np.flatnonzero((cx[1:] != cx[:-1]) | (cy[1:] != cy[:-1])) + 1), len(cx)]
-            for a, b in zip(cuts, cuts[1:]):
-                if a == b:
-                    continue
-                if held and last != (cx[a], cy[a]):
-                    yield cell(pa.Table.from_batches(held))
-                    held = []
-                last = (cx[a], cy[a])
-                held.append(batch.slice(a, b - a))
+        from .star import runs_of_keys
+
+        held = []
+        for key, part in runs_of_keys(batches, 3):
+            if key is not None and held:
+                yield from cell(pa.Table.from_batches(held))
+                held = []
+            held.append(part)
         if held:
-            yield cell(pa.Table.from_batches(held))
+            yield from cell(pa.Table.from_batches(held))
 
     return ordered.mapInArrow(run, "oid bigint, fid int, masks array<bigint>")
 
@@ -146,18 +192,90 @@ def _by_joins(enc: Encoded, eps: float, spec: grid.GridSpec) -> DataFrame:
     return baselines.instances_by_joins(enc, eps, spec)
 
 
-def center_cliques(enc: Encoded, eps: float, *, engine: str = "adjacency", spec: grid.GridSpec | None = None) -> DataFrame:
-    """(oid, fid, mask): every feature set of two or more of which the object is in a clique, once."""
+def _engine(enc: Encoded, eps: float, engine: str, spec: grid.GridSpec | None) -> DataFrame:
+    """(oid, fid, masks): the maximal sets of each object that has a neighbour."""
     check_distance(eps)
-    spec = spec or grid.choose_side(enc.points, eps)
-    if engine == "join":
-        return _by_joins(enc, eps, spec)
-    if engine not in ENGINES:
+    if engine not in ("cells", "adjacency"):
         raise ValueError(f"engine must be one of {ENGINES}")
-    tops = (_by_adjacency if engine == "adjacency" else _by_cells)(enc, eps, spec)
+    plan = grid.Layout(spec) if spec else grid.layout(enc.points, eps)
+    return (_by_adjacency if engine == "adjacency" else _by_cells)(enc, float(eps), plan)
+
+
+def _closed(enc: Encoded):
+    """All sets of two or more features that a centre's maximal sets contain, with the centre's own."""
     own = bit(F.col("fid"))
-    parts = F.array_distinct(F.flatten(F.transform("masks", lambda m: F.transform(submasks(without(m, own), max(1, enc.n)), lambda s: s.bitwiseOR(own)))))
-    return tops.select("oid", "fid", F.explode(parts).alias("mask"))
+    return F.array_distinct(F.flatten(F.transform("masks", lambda m: F.transform(submasks(without(m, own), max(1, enc.n)), lambda s: s.bitwiseOR(own)))))
+
+
+def center_cliques(enc: Encoded, eps: float, *, engine: str = "cells", spec: grid.GridSpec | None = None) -> DataFrame:
+    """(oid, fid, mask): every feature set of two or more of which the object is in a clique, once."""
+    if engine == "join":
+        check_distance(eps)
+        return _by_joins(enc, eps, spec or grid.choose_side(enc.points, eps))
+    return _engine(enc, eps, engine, spec).select("oid", "fid", F.explode(_closed(enc)).alias("mask"))
+
+
+#: Instances that a task sends on at once.
+BATCH = 1 << 15
+
+
+def instances(enc: Encoded, eps: float, *, keep: set[int] | None = None, spec: grid.GridSpec | None = None) -> DataFrame:
+    """(mask, objects): every clique instance, its object ids in the order of the features.
+
+    An instance is grown feature by feature around its object of the first one, which is in one cell. ``keep`` holds
+    the masks that are wanted and must contain all leading parts of each; without it all instances are listed.
+    """
+    check_distance(eps)
+    plan = grid.Layout(spec) if spec else grid.layout(enc.points, eps)
+    hashed = plan.dealt(grid.hash_points(enc.points, plan.spec, eps))
+    hashed = hashed.select("cx", "cy", (F.col("part") if plan.heavy else F.lit(0)).alias("part"), "oid", "fid", "x", "y", "is_home")
+    ordered = hashed.repartition(*plan.keys).sortWithinPartitions(*plan.keys, "x")
+    wanted = enc.points.sparkSession.sparkContext.broadcast(keep) if keep is not None else None  # a catalogue's masks
+
+    def grown(mask: int, chosen: list[int], candidates: int, fids, oids, near, later):
+        allowed = candidates
+        while candidates:
+            low = candidates & -candidates
+            candidates ^= low
+            i = low.bit_length() - 1
+            f = int(fids[i])
+            m = mask | 1 << f
+            if wanted is not None and m not in wanted.value:
+                continue
+            yield m, [*chosen, int(oids[i])]
+            rest = later[f] & near[i]
+            if rest:
+                yield from grown(m, [*chosen, int(oids[i])], rest & allowed, fids, oids, near, later)
+
+    def cell(rows: pa.Table):
+        oid, fid, x, y, home = (rows.column(c).to_numpy() for c in ("oid", "fid", "x", "y", "is_home"))
+        for who, starts, j, _ in _windows(x, y, fid, home, float(eps)):
+            for c, i in enumerate(who):
+                near = j[starts[c] : starts[c + 1]]
+                near = near[fid[near] > fid[i]]
+                if len(near):
+                    of_feature = _who(fid[near])
+                    later = {f: sum(w for g, w in of_feature.items() if g > f) for f in of_feature}
+                    yield from grown(1 << int(fid[i]), [int(oid[i])], (1 << len(near)) - 1, fid[near], oid[near], _Rows(x[near], y[near], float(eps) * float(eps)), later)
+
+    def run(batches):
+        from .star import runs_of_keys
+
+        def found():
+            held = []
+            for key, part in runs_of_keys(batches, 3):
+                if key is not None and held:
+                    yield from cell(pa.Table.from_batches(held))
+                    held = []
+                held.append(part)
+            if held:
+                yield from cell(pa.Table.from_batches(held))
+
+        rows = found()
+        while some := list(islice(rows, BATCH)):
+            yield pa.RecordBatch.from_arrays([pa.array([m for m, _ in some], pa.int64()), pa.array([o for _, o in some], pa.list_(pa.int64()))], names=["mask", "objects"])
+
+    return ordered.mapInArrow(run, "mask bigint, objects array<bigint>")
 
 
 def pair_participation(enc: Encoded, eps: float, *, spec: grid.GridSpec | None = None) -> DataFrame:
@@ -178,18 +296,24 @@ def prefilter_features(enc: Encoded, eps: float, theta: float, measure: str = "p
     return sorted({i for m in masks for i in range(enc.n) if m >> i & 1})
 
 
-def participation(enc: Encoded, eps: float, *, engine: str = "adjacency") -> DataFrame:
-    return measures.participation(center_cliques(enc, eps, engine=engine), enc)
+def participation(enc: Encoded, eps: float, *, engine: str = "cells", spec: grid.GridSpec | None = None) -> DataFrame:
+    """Participation of all patterns. Centres with equal maximal sets are counted first, so that only distinct lists
+    of sets are closed downward; their number does not grow with the objects."""
+    if engine == "join":
+        return measures.participation(center_cliques(enc, eps, engine=engine, spec=spec), enc)
+    lists = _engine(enc, eps, engine, spec).groupBy("fid", "masks").agg(F.count(F.lit(1)).alias("n"))
+    hits = lists.select("fid", "n", F.explode(_closed(enc)).alias("mask")).groupBy("mask", "fid").agg(F.sum("n").alias("hits"))
+    return measures.with_ratio(hits, enc)
 
 
-def mine(enc: Encoded, eps: float, theta: float, measure: str = "prevalence", *, engine: str = "adjacency", prefilter: str = "auto") -> DataFrame:
+def mine(enc: Encoded, eps: float, theta: float, measure: str = "prevalence", *, engine: str = "cells", prefilter: str = "auto") -> DataFrame:
     """The catalogue of patterns whose measure reaches the threshold.
 
     With the prefilter ("on", or "auto" with many features) the pairs are mined first and features without a good
     pair are dropped; masks in the result are those of the reduced map then.
     """
     check_threshold(theta)
-    if prefilter == "on" or (prefilter == "auto" and enc.n > MANY_FEATURES):
+    if prefilter == "on" or (prefilter == "auto" and planner.use_prefilter(planner.MapStats(0, enc.n, 0.0))):
         enc = enc.restricted(prefilter_features(enc, eps, theta, measure))
         if enc.n == 0:
             return measures.catalog(measures.participation(enc.points.select("oid", "fid", F.lit(0).cast("long").alias("mask")), enc), enc)

@@ -9,6 +9,7 @@ from itertools import combinations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.bits import members
 from ..functions.cut import cut
 from ..model import Encoded, check_threshold
 from . import clique, neighbors
@@ -154,32 +155,30 @@ def mine_near_cliques(enc: Encoded, eps: float, theta: float, measure: str = "pr
     """(pattern, pendant, attach, k, prevalence, confidence) of cliques with one feature hanging on a member.
 
     A pendant feature is near one member of the clique. ``attach``: "any" gives a pattern for each member, "one" the
-    first label's only. Cliques are patterns of the map, of any length or of at most ``max_len`` features.
+    first label's only. Cliques are patterns of the map, of any length or of at most ``max_len`` features. All
+    instances are listed once and joined with the pair table once; with prevalence, only those of prevalent cliques,
+    since a pendant can only lower the ratios of the clique's members.
     """
     check_threshold(theta)
-    spark = enc.points.sparkSession
-    cat = clique.mine(enc, eps, 0.0, prefilter="off")
-    if max_len is not None:
-        cat = cat.where(F.col("k") <= max_len)
-    masks = [r.mask for r in cat.select("mask").collect()]
-    near = cut(neighbors.pairs(enc, eps, directed=True, same_feature=True), "edges")
-    cache: dict = {Within(eps): near}
-    rows = []
-    for m in sorted(masks):
-        inside = [enc.features[i] for i in range(enc.n) if m >> i & 1]
-        ids = instances(enc, PatternGraph.clique(inside), eps, cache=cache)
-        base = cut(ids, "clique")
-        for at in inside if attach == "any" else inside[:1]:
-            k = inside.index(at)
-            ends = near.where(F.col("a_fid") == enc.features.index(at)).select(F.col("a_oid").alias(f"v{k}"), "b_fid", "b_oid")
-            met = base.join(ends, f"v{k}")
-            counts = met.groupBy("b_fid").agg(F.count_distinct("b_oid").alias("pendant"), *(F.count_distinct(f"v{i}").alias(f"v{i}") for i in range(len(inside)))).collect()
-            for r in counts:
-                if m >> r.b_fid & 1:
-                    continue
-                ratios = [r["pendant"] / enc.totals[r.b_fid], *(r[f"v{i}"] / enc.totals[enc.features.index(f)] for i, f in enumerate(inside))]
-                rows.append((",".join(inside), enc.features[r.b_fid], at, len(inside) + 1, min(ratios), max(ratios)))
-    out = spark.createDataFrame(rows, "pattern string, pendant string, attach string, k int, prevalence double, confidence double")
+    keep = None
+    if measure == "prevalence" or max_len is not None:
+        cat = clique.mine(enc, eps, theta if measure == "prevalence" else 0.0, prefilter="off")
+        keep = {r.mask for r in (cat.where(F.col("k") <= max_len) if max_len is not None else cat).select("mask").collect()}
+    near = neighbors.pairs(enc, eps, directed=True).select("a_fid", "a_oid", "b_fid", "b_oid")
+    inside = members(F.col("mask"), max(1, enc.n))
+    rows = clique.instances(enc, eps, keep=keep).select("mask", "objects", F.posexplode("objects").alias("at", "a_oid"))
+    if attach != "any":
+        rows = rows.where("at = 0")
+    met = rows.withColumn("a_fid", F.get(inside, F.col("at"))).join(near, ["a_fid", "a_oid"]).where(F.call_function("getbit", F.col("mask"), F.col("b_fid")) == 0)
+    own = F.transform(F.col("objects"), lambda o, i: F.struct(F.get(inside, i).alias("f"), o.alias("o")))
+    ends = F.explode(F.array_append(own, F.struct(F.col("b_fid").alias("f"), F.col("b_oid").alias("o")))).alias("e")
+    used = met.select("mask", "a_fid", "b_fid", ends).select("mask", "a_fid", "b_fid", "e.f", "e.o").distinct()
+    pr = used.groupBy("mask", "a_fid", "b_fid", "f").agg(F.count(F.lit(1)).alias("hits"))
+    pr = pr.withColumn("pr", F.col("hits") / enc.total_of(F.col("f"))).groupBy("mask", "a_fid", "b_fid").agg(F.min("pr").alias("prevalence"), F.max("pr").alias("confidence"))
+    out = pr.select(
+        enc.pattern_of(F.col("mask")).alias("pattern"), enc.name_of(F.col("b_fid")).alias("pendant"), enc.name_of(F.col("a_fid")).alias("attach"),
+        (F.bit_count("mask") + 1).cast("int").alias("k"), "prevalence", "confidence",
+    )
     return out.where(F.col(measure) >= F.lit(theta))
 
 

@@ -13,6 +13,8 @@ from ..model import check_distance
 PAD = 1e-9
 #: Cell sides in distances: a wide cell has few replicas, a narrow one few candidates.
 WIDE = 8.0
+#: Objects of a cell that one task mines; cells that are dealt over several tasks at most (the heaviest ones).
+HEAVY, HEAVY_CELLS = 20_000, 10_000
 
 
 @dataclass(frozen=True)
@@ -29,20 +31,85 @@ def least_side(eps: float) -> float:
     return 2 * eps * (1 + 2 * PAD)
 
 
-def choose_side(points: DataFrame, eps: float, *, mem_rows: int = 200_000, wide: float = WIDE) -> GridSpec:
-    """The widest useful side whose mean cell keeps within ``mem_rows`` rows; at least two distances.
-
-    One aggregate of the map's extent goes to the driver. Where even the least side holds too many rows in dense
-    cells, the micro-cell engine or salting keeps the work even; the side is a matter of cost alone.
+@dataclass(frozen=True)
+class Layout:
+    """A grid, the objects of its densest and of its middle cell, and the cells (cx, cy, parts) that several tasks share."""
+
+    spec: GridSpec
+    densest: int = 0
+    middle: float = 0.0
+    heavy: tuple[tuple[int, int, int], ...] = ()
+
+    @property
+    def keys(self) -> list[str]:
+        return ["cx", "cy", "part"] if self.heavy else ["cx", "cy"]
+
+    def _parts(self, cells: DataFrame) -> DataFrame:
+        spark = cells.sparkSession
+        shared = spark.createDataFrame(list(self.heavy), "hx long, hy long, parts int")  # at most HEAVY_CELLS rows
+        met = cells.join(F.broadcast(shared), (F.col("cx") == F.col("hx")) & (F.col("cy") == F.col("hy")), "left")
+        return met.withColumn("parts", F.coalesce("parts", F.lit(1))).drop("hx", "hy")
+
+    def centres(self, cells: DataFrame, oid: str, fid: str) -> DataFrame:
+        """Adds the part of its cell in which an object is mined."""
+        if not self.heavy:
+            return cells
+        return self._parts(cells).withColumn("part", F.pmod(F.xxhash64(oid, fid), F.col("parts")).cast("int")).drop("parts")
+
+    def neighbours(self, cells: DataFrame) -> DataFrame:
+        """Each row in all parts of its cell."""
+        if not self.heavy:
+            return cells
+        return self._parts(cells).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).drop("parts")
+
+    def dealt(self, hashed: DataFrame) -> DataFrame:
+        """Hashed points in all parts of their cells; home in one part only."""
+        if not self.heavy:
+            return hashed
+        own = F.pmod(F.xxhash64("oid", "fid"), F.col("parts")).cast("int")
+        out = self._parts(hashed).withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+        return out.withColumn("is_home", F.col("is_home") & (F.col("part") == own)).drop("parts")
+
+
+def layout(points: DataFrame, eps: float, *, mem_rows: int = 200_000, wide: float = WIDE, spec: GridSpec | None = None) -> Layout:
+    """The widest useful grid whose densest cell keeps within ``mem_rows`` rows, but at least two distances wide.
+
+    The histogram of the cells is made in Spark (one aggregate for each side that is tried); only its extremes and the
+    heaviest cells go to the driver. Cells of more than HEAVY objects are mined by several tasks. All this is a matter
+    of cost alone; no result depends on it.
     """
     check_distance(eps)
+    sides = [spec] if spec else [GridSpec(s) for s in dict.fromkeys((max(wide * eps, least_side(eps)), least_side(eps)))] if eps > 0 else [_side_of_extent(points, mem_rows)]
+    for s in sides:
+        cells = home(points, s).groupBy("cx", "cy").agg(F.count(F.lit(1)).alias("n"))
+        r = cells.agg(F.max("n").alias("most"), F.percentile_approx("n", 0.5).alias("middle"), *(f(c).alias(f"{k}{c}") for c in ("cx", "cy") for k, f in (("lo", F.min), ("hi", F.max)))).first()
+        if r.most is None:
+            return Layout(s)
+        if r.most <= mem_rows:
+            break
+    far = max(abs(v) for v in (r.locx, r.hicx, r.locy, r.hicy))
+    if spec is None and far > 1e12:  # cells too fine for the coordinates' precision
+        return layout(points, eps, mem_rows=mem_rows, spec=GridSpec(s.side * far / 1e12))
+    heavy = ()
+    if r.most > HEAVY:
+        rows = cells.where(F.col("n") > HEAVY).orderBy(F.desc("n"), "cx", "cy").limit(HEAVY_CELLS).collect()
+        heavy = tuple((x.cx, x.cy, -(-x.n // HEAVY)) for x in rows)
+    return Layout(s, r.most, float(r.middle), heavy)
+
+
+def _side_of_extent(points: DataFrame, mem_rows: int) -> GridSpec:
+    """A side for the distance 0, by which only equal places meet."""
     r = points.agg(F.count(F.lit(1)).alias("n"), *(f(c).alias(f"{k}{c}") for c in "xy" for k, f in (("lo", F.min), ("hi", F.max)))).first()
     if not r.n:
-        return GridSpec(max(least_side(eps), 1.0))
-    area = max(float(r.hix - r.lox), 1e-300) * max(float(r.hiy - r.loy), 1e-300)
-    fits = (mem_rows * area / r.n) ** 0.5
-    side = min(wide * eps, fits) if eps > 0 else min(fits, max(float(r.hix - r.lox), float(r.hiy - r.loy), 1.0) / 64)
-    return GridSpec(max(side, least_side(eps), 1e-12 * max(abs(float(v)) for v in (r.lox, r.hix, r.loy, r.hiy, 1.0))))
+        return GridSpec(1.0)
+    w, h = float(r.hix - r.lox), float(r.hiy - r.loy)
+    fits = (mem_rows * max(w, 1e-300) * max(h, 1e-300) / r.n) ** 0.5
+    return GridSpec(max(min(fits, max(w, h, 1.0) / 64), 1e-12 * max(abs(float(v)) for v in (r.lox, r.hix, r.loy, r.hiy, 1.0))))
+
+
+def choose_side(points: DataFrame, eps: float, *, mem_rows: int = 200_000, wide: float = WIDE) -> GridSpec:
+    """The grid of ``layout`` alone."""
+    return layout(points, eps, mem_rows=mem_rows, wide=wide).spec
 
 
 def home(points: DataFrame, spec: GridSpec) -> DataFrame:

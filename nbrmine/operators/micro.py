@@ -6,6 +6,8 @@ rings. Only centres with a possible feature go into the join, and only for these
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -32,17 +34,19 @@ def classify(enc: Encoded, eps: float) -> DataFrame:
     return joined.select("oid", "fid", "x", "y", sure.alias("sure_mask"), maybe.alias("maybe_mask"))
 
 
-def center_sets(enc: Encoded, eps: float, spec: grid.GridSpec) -> DataFrame:
+def center_sets(enc: Encoded, eps: float, plan: grid.Layout) -> DataFrame:
     if eps <= 0:
         from .star import _by_pairs
 
-        return _by_pairs(enc, eps, spec)
-    seen = grid.home(classify(enc, eps), spec)
+        return _by_pairs(enc, eps, plan)
+    seen = grid.home(classify(enc, eps), plan.spec)
     decided = seen.where("maybe_mask = 0").select("oid", "fid", F.col("sure_mask").alias("mask"), "cx", "cy")
     a = seen.where("maybe_mask <> 0").select("cx", "cy", *(F.col(c).alias(f"a_{c}") for c in ("oid", "fid", "x", "y")), "sure_mask", "maybe_mask")
-    b = grid.hash_points(enc.points, spec, eps).select("cx", "cy", *(F.col(c).alias(f"b_{c}") for c in ("fid", "x", "y")))
+    b = grid.hash_points(enc.points, plan.spec, eps).select("cx", "cy", *(F.col(c).alias(f"b_{c}") for c in ("fid", "x", "y")))
+    a, b = plan.centres(a, "a_oid", "a_fid"), plan.neighbours(b)
     open_ = F.call_function("getbit", F.col("maybe_mask"), F.col("b_fid")) == 1
-    met = a.join(b, (a.cx == b.cx) & (a.cy == b.cy) & open_ & Within(eps).condition("a_", "b_"), "left")
+    on = reduce(lambda p, q: p & q, (a[c] == b[c] for c in plan.keys))
+    met = a.join(b, on & open_ & Within(eps).condition("a_", "b_"), "left")
     found = F.coalesce(F.bit_or(bit(F.col("b_fid"))), F.lit(0).cast("long"))
-    joined = met.groupBy(a.cx, a.cy, F.col("a_oid").alias("oid"), F.col("a_fid").alias("fid"), "sure_mask").agg(found.alias("found"))
+    joined = met.groupBy(*(a[c] for c in plan.keys), F.col("a_oid").alias("oid"), F.col("a_fid").alias("fid"), "sure_mask").agg(found.alias("found"))
     return decided.unionByName(joined.select("oid", "fid", F.col("sure_mask").bitwiseOR(F.col("found")).alias("mask"), "cx", "cy"))

@@ -29,13 +29,13 @@ def pairs(
     """Neighbour pairs (a_oid, a_fid, b_oid, b_fid[, a_x, a_y, b_x, b_y]).
 
     Canonical pairs have a_fid < b_fid (with ``same_feature`` also a_oid < b_oid within a feature); ``directed``
-    gives both directions. A predicate that is not symmetric is always directed. ``salts`` splits the centres of
-    dense cells over so many keys and copies the neighbours to each.
+    gives both directions. A predicate that is not symmetric is always directed. Without a ``spec`` the centres of heavy
+    cells are dealt over several keys, as the cells' histogram says; ``salts`` does so for all cells.
     """
     rule = predicate or Within(eps)
-    spec = spec or grid.choose_side(enc.points, rule.reach)
-    a, b = _sides(enc.points, spec, rule.reach)
-    keys = ["cx", "cy"]
+    plan = grid.Layout(spec) if spec else grid.layout(enc.points, rule.reach)
+    a, b = _sides(enc.points, plan.spec, rule.reach)
+    a, b, keys = plan.centres(a, "a_oid", "a_fid"), plan.neighbours(b), plan.keys
     if salts > 1:
         a = a.withColumn("salt", F.pmod(F.xxhash64("a_oid", "a_fid"), F.lit(salts)).cast("int"))
         b = b.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))

@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.cut import cut
 from ..model import Encoded
 from . import grid, neighbors
 
@@ -49,31 +52,31 @@ def asof_join(events: DataFrame, *, by: str, ts: str, kind: str, left: str, righ
     return seen.select(row_id, F.when(fresh, F.col("_last.i")).alias("matched_id"), F.when(fresh, F.col("_last.v")).alias("matched_value"))
 
 
-def nearest(enc: Encoded, of: str, other: str, k: int, *, start: float, rounds: int = 24) -> DataFrame:
-    """(oid, rank, near_oid, d2): the k nearest objects of another feature, ties by id.
+def nearest(enc: Encoded, of: str, other: str, k: int, *, start: float) -> DataFrame:
+    """(oid, rank, near_oid, d2): the k nearest objects of another feature, ties by id; all of them if it has fewer.
 
-    Candidates come from a grid of the current radius; objects that have fewer than k inside it are tried again
-    with twice the radius.
+    Candidates come from a grid of the current radius; objects that have fewer than k inside it are tried again with
+    twice the radius, until none is left. Each round is written, so the next one starts from what remains.
     """
+    if not start > 0:
+        raise ValueError("the first radius must be positive")
     f, g = enc.features.index(of), enc.features.index(other)
     targets = enc.points.where(F.col("fid") == g)
     k = min(k, enc.totals[g])
-    left, done, r = enc.points.where(F.col("fid") == f), None, start
+    left, done, r = enc.points.where(F.col("fid") == f), [], float(start)
     order = Window.partitionBy("a_oid").orderBy("d2", "b_oid")
-    for _ in range(rounds):
+    while True:
         spec = grid.GridSpec(grid.least_side(r))
         a, b = neighbors._sides(targets, spec, r, left)
         dx, dy = F.col("a_x") - F.col("b_x"), F.col("a_y") - F.col("b_y")
         met = a.join(b, ["cx", "cy"]).withColumn("d2", (dx * dx + dy * dy).cast("double")).where(F.col("d2") <= F.lit(r * r))
         best = met.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
         full = best.groupBy("a_oid").count().where(F.col("count") == k).select("a_oid")
-        part = best.join(full, "a_oid", "left_semi").select(F.col("a_oid").alias("oid"), "rank", F.col("b_oid").alias("near_oid"), "d2")
-        done = part if done is None else done.unionByName(part)
-        left = left.join(full.select(F.col("a_oid").alias("oid")), "oid", "left_anti")
+        done.append(cut(best.join(full, "a_oid", "left_semi").select(F.col("a_oid").alias("oid"), "rank", F.col("b_oid").alias("near_oid"), "d2"), "nearest"))
+        left = cut(left.join(done[-1].select("oid"), "oid", "left_anti"), "left")
         if left.limit(1).count() == 0:
-            break
+            return reduce(DataFrame.unionByName, done)
         r *= 2
-    return done
 
 
 def lonely(enc: Encoded, eps: float) -> DataFrame:

@@ -5,8 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.bits import members, submasks, without
+from ..functions.cut import cut
 from ..model import Encoded, check_threshold
-from .graphpat import PatternGraph, instances
+from .clique import instances
 
 
 def from_participation(part: DataFrame, enc: Encoded, min_conf: float) -> DataFrame:
@@ -19,30 +21,27 @@ def from_participation(part: DataFrame, enc: Encoded, min_conf: float) -> DataFr
     )
 
 
-def between_patterns(enc: Encoded, eps: float, cat: DataFrame, min_prev: float, min_conf: float, *, max_len: int = 3) -> DataFrame:
+def between_patterns(enc: Encoded, eps: float, cat: DataFrame, min_prev: float, min_conf: float, *, max_len: int | None = None) -> DataFrame:
     """P1 -> P2 for disjoint patterns whose union is prevalent: the share of P1's instances that extend to the union.
 
-    P1 may be a single feature; unions of at most ``max_len`` features are taken, and each costs one multiway join.
+    P1 may be a single feature; unions have any length, or at most ``max_len`` features. The parts of a prevalent
+    pattern are prevalent, so the instances of all prevalent patterns are listed once, and one aggregate counts what
+    they have in common with their parts.
     """
     check_threshold(min_prev)
     check_threshold(min_conf)
-    spark = enc.points.sparkSession
-    unions = [r.mask for r in cat.where((F.col("prevalence") >= F.lit(min_prev)) & (F.col("k") <= max_len)).select("mask").collect()]
-    name = lambda m: ",".join(enc.features[i] for i in range(enc.n) if m >> i & 1)
-    bases: dict[int, int] = {1 << f: t for f, t in enumerate(enc.totals)}
-    rows = []
-    for m in sorted(unions, key=lambda u: (u.bit_count(), u)):
-        columns = [f"v{i}" for i in range(enc.n) if m >> i & 1]
-        graph = PatternGraph.clique([enc.features[i] for i in range(enc.n) if m >> i & 1], names=columns)
-        full = instances(enc, graph, eps)
-        parts = [s for s in range(1, m) if s & m == s]
-        counts = full.agg(F.count(F.lit(1)).alias("all"), *(F.count_distinct(*(f"v{i}" for i in range(enc.n) if s >> i & 1)).alias(f"s{s}") for s in parts)).first()
-        bases[m] = counts["all"]
-        for s in parts:
-            if s not in bases:  # a part of a prevalent pattern is prevalent, but may not be in the catalogue
-                g = PatternGraph.clique([enc.features[i] for i in range(enc.n) if s >> i & 1])
-                bases[s] = instances(enc, g, eps).count()
-            if bases[s]:
-                rows.append((name(s), name(m & ~s), "pattern", counts[f"s{s}"], bases[s], counts[f"s{s}"] / bases[s]))
-    out = spark.createDataFrame(rows, "lhs string, rhs string, kind string, support long, base long, confidence double")
+    good = cat.where(F.col("prevalence") >= F.lit(min_prev))
+    if max_len is not None:
+        good = good.where(F.col("k") <= max_len)
+    rows = cut(instances(enc, eps, keep={r.mask for r in good.select("mask").collect()}), "instances")
+    at = members(F.col("mask"), max(1, enc.n))
+    part = F.filter(F.col("objects"), lambda _, i: F.call_function("getbit", F.col("s"), F.get(at, i)) == 1)
+    parts = rows.select("mask", "objects", F.explode(submasks(F.col("mask"), max(1, enc.n))).alias("s")).where("s <> mask")
+    support = parts.select("mask", "s", part.alias("o")).distinct().groupBy("mask", "s").agg(F.count(F.lit(1)).alias("support"))
+    singles = enc.points.sparkSession.createDataFrame([(1 << f, t) for f, t in enumerate(enc.totals)], "s long, base long")
+    bases = rows.groupBy(F.col("mask").alias("s")).agg(F.count(F.lit(1)).alias("base")).unionByName(singles)
+    out = support.join(bases, "s").select(
+        enc.pattern_of(F.col("s")).alias("lhs"), enc.pattern_of(without(F.col("mask"), F.col("s"))).alias("rhs"), F.lit("pattern").alias("kind"),
+        "support", "base", (F.col("support") / F.col("base")).alias("confidence"),
+    )
     return out.where(F.col("confidence") >= F.lit(min_conf))

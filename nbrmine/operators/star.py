@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -9,36 +11,41 @@ from pyspark.sql import functions as F
 
 from ..functions.bits import bit
 from ..model import Encoded, check_distance, check_threshold
+from ..plans import planner
 from . import counting, grid, micro, neighbors
 
 ENGINES = ("pairs", "sweep", "micro")
 
 
-def center_sets(enc: Encoded, eps: float, *, engine: str = "pairs", spec: grid.GridSpec | None = None, cells: bool = False) -> DataFrame:
+def center_sets(enc: Encoded, eps: float, *, engine: str = "auto", spec: grid.GridSpec | None = None, cells: bool = False) -> DataFrame:
     """(oid, fid, mask): the features with an object within ``eps``, for every object, also those with none.
 
-    ``cells`` keeps cx and cy, the object's cell.
+    "auto" takes the engine that the planner finds in the cells' histogram: "pairs", or "micro" where cells are dense.
+    Heavy cells are dealt over several tasks. ``cells`` keeps cx and cy, the object's cell.
     """
     check_distance(eps)
-    spec = spec or grid.choose_side(enc.points, eps)
+    plan = grid.Layout(spec) if spec else grid.layout(enc.points, eps)
+    if engine == "auto":
+        engine = planner.star_engine(planner.stats_of(enc.n, eps, plan))
     if engine == "pairs":
-        out = _by_pairs(enc, eps, spec)
+        out = _by_pairs(enc, eps, plan)
     elif engine == "sweep":
-        out = sweep_cells(grid.hash_points(enc.points, spec, eps), eps)
+        out = sweep_cells(plan.dealt(grid.hash_points(enc.points, plan.spec, eps)), eps)
     elif engine == "micro":
-        out = micro.center_sets(enc, eps, spec)
+        out = micro.center_sets(enc, eps, plan)
     else:
-        raise ValueError(f"engine must be one of {ENGINES}")
+        raise ValueError(f"engine must be auto or one of {ENGINES}")
     return out if cells else out.select("oid", "fid", "mask")
 
 
-def _by_pairs(enc: Encoded, eps: float, spec: grid.GridSpec) -> DataFrame:
-    """The outer join keeps lonely centres; a centre is in one cell, so the aggregate needs no further exchange."""
-    a, b = neighbors._sides(enc.points, spec, eps)
-    near = neighbors.Within(eps).condition("a_", "b_")
-    on = (a.cx == b.cx) & (a.cy == b.cy) & (F.col("a_fid") != F.col("b_fid")) & near
-    met = a.join(b, on, "left").select(a.cx, a.cy, F.col("a_oid").alias("oid"), F.col("a_fid").alias("fid"), "b_fid")
-    sets = met.groupBy("cx", "cy", "oid", "fid").agg(F.coalesce(F.bit_or(bit(F.col("b_fid"))), F.lit(0).cast("long")).alias("mask"))
+def _by_pairs(enc: Encoded, eps: float, plan: grid.Layout) -> DataFrame:
+    """The outer join keeps lonely centres; a centre has one key, so the aggregate needs no further exchange."""
+    a, b = neighbors._sides(enc.points, plan.spec, eps)
+    a, b = plan.centres(a, "a_oid", "a_fid"), plan.neighbours(b)
+    near = neighbors.Within(eps).condition("a_", "b_") & (F.col("a_fid") != F.col("b_fid"))
+    on = reduce(lambda p, q: p & q, (a[c] == b[c] for c in plan.keys))
+    met = a.join(b, on & near, "left").select(*(a[c] for c in plan.keys), F.col("a_oid").alias("oid"), F.col("a_fid").alias("fid"), "b_fid")
+    sets = met.groupBy(*plan.keys, "oid", "fid").agg(F.coalesce(F.bit_or(bit(F.col("b_fid"))), F.lit(0).cast("long")).alias("mask"))
     return sets.select("oid", "fid", "mask", "cx", "cy")
 
 
@@ -61,9 +68,26 @@ def _sweep(fid, x, y, home, eps: float, out_mask):
             who, lo, hi = who[~hit], lo[~hit] + 1, hi[~hit]
 
 
+def runs_of_keys(batches, n: int):
+    """(key or None, rows): slices of sorted batches, each with one value of the first ``n`` columns; the key where it is new."""
+    last = None
+    for batch in batches:
+        keys = np.stack([batch.column(k).to_numpy().astype(np.int64) for k in range(n)], axis=1)
+        cuts = [0, *(np.flatnonzero((keys[1:] != keys[:-1]).any(axis=1)) + 1), len(keys)]
+        for a, b in zip(cuts, cuts[1:]):
+            if a < b:
+                key = tuple(keys[a].tolist())
+                yield (key if key != last else None), batch.slice(a, b - a)
+                last = key
+
+
 def sweep_cells(hashed: DataFrame, eps: float) -> DataFrame:
-    """The same by a plane sweep in each cell. The rows of one cell are in memory, as the grid's side bounds them."""
-    ordered = hashed.select("cx", "cy", "oid", "fid", "x", "y", "is_home").repartition("cx", "cy").sortWithinPartitions("cx", "cy", "x")
+    """The same by a plane sweep in each cell. The rows of one cell are in memory, as the grid's side bounds them.
+
+    With a column part, a cell is swept once for each of its parts, each time for the part's home objects.
+    """
+    keys = ["cx", "cy", *(("part",) if "part" in hashed.columns else ())]
+    ordered = hashed.select("cx", "cy", (F.col("part") if len(keys) > 2 else F.lit(0)).alias("part"), "oid", "fid", "x", "y", "is_home").repartition(*keys).sortWithinPartitions(*keys, "x")
 
     def run(batches):
         held: list[pa.RecordBatch] = []
@@ -78,18 +102,11 @@ def sweep_cells(hashed: DataFrame, eps: float) -> DataFrame:
                 names=["oid", "fid", "mask", "cx", "cy"],
             )
 
-        last = None
-        for batch in batches:
-            cx, cy = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-            cuts = [0, *(np.flatnonzero((cx[1:] != cx[:-1]) | (cy[1:] != cy[:-1])) + 1), len(cx)]
-            for a, b in zip(cuts, cuts[1:]):
-                if a == b:
-                    continue
-                if last is not None and last != (cx[a], cy[a]) and held:
-                    yield flush(pa.Table.from_batches(held))
-                    held = []
-                last = (cx[a], cy[a])
-                held.append(batch.slice(a, b - a))
+        for key, part in runs_of_keys(batches, 3):
+            if key is not None and held:
+                yield flush(pa.Table.from_batches(held))
+                held = []
+            held.append(part)
         if held:
             yield flush(pa.Table.from_batches(held))
 
@@ -101,18 +118,25 @@ def histogram(sets: DataFrame) -> DataFrame:
     return sets.groupBy("fid", "mask").agg(F.count(F.lit(1)).alias("n"))
 
 
-def rules(enc: Encoded, eps: float, min_conf: float, *, engine: str = "pairs", mode: str = "direct", max_len: int | None = None) -> DataFrame:
+def rules(enc: Encoded, eps: float, min_conf: float, *, engine: str = "auto", mode: str = "auto", max_len: int | None = None) -> DataFrame:
     """Rules lhs => rhs (labels near the centre) with support, base and confidence, all at or above ``min_conf``.
 
     ``mode``: "direct" counts all subsets of the histogram's sets, "partitioned" mines cells first and counts their
-    candidates in one more scan, "apriori" and "fpgrowth" mine the sets as transactions.
+    candidates in one more scan, "apriori" and "fpgrowth" mine the sets as transactions. "auto" is direct while all
+    subsets of the features are few; else the local sets are stored, and the longest of them decides.
     """
     check_threshold(min_conf)
-    if mode == "partitioned":
-        counts = counting.partitioned_counts(center_sets(enc, eps, engine=engine, cells=True), enc, min_conf, max_len=max_len)
+    few = planner.counting_mode(planner.MapStats(0, enc.n, 0.0, longest_set=enc.n)) == "direct"
+    if mode == "partitioned" or (mode == "auto" and not few):
+        local = counting.stored_sets(center_sets(enc, eps, engine=engine, cells=True))
+        longest = local.agg(F.max(F.bit_count("mask"))).first()[0] or 0
+        if mode == "auto" and planner.counting_mode(planner.MapStats(0, enc.n, 0.0, longest_set=longest)) == "direct":
+            counts = counting.subset_counts(local.groupBy("fid", "mask").agg(F.sum("n").alias("n")), enc.n, max_len=max_len)
+        else:
+            counts = counting.counts_of_stored(local, enc, min_conf, max_len=max_len)
     else:
         sets = center_sets(enc, eps, engine=engine)
-        if mode == "direct":
+        if mode in ("direct", "auto"):
             counts = counting.subset_counts(histogram(sets), enc.n, max_len=max_len)
         else:
             from . import itemsets

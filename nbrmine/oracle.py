@@ -31,16 +31,15 @@ hist AS (SELECT fid, mask, count(*) AS n FROM cs GROUP BY 1, 2)"""
 SUBSETS = """sub AS (SELECT hist.fid, s AS mask, CAST(sum(n) AS BIGINT) AS support
   FROM hist, (SELECT unnest(range(1, CAST(1 AS BIGINT) << (SELECT count(*) FROM f))) AS s) WHERE hist.mask & s = s GROUP BY 1, 2)"""
 
-CLIQUES = """e AS (SELECT * FROM nb WHERE a_fid < b_fid),
-c3 AS (SELECT x.a_oid AS o1, x.a_fid AS f1, x.b_oid AS o2, x.b_fid AS f2, y.b_oid AS o3, y.b_fid AS f3
-       FROM e x JOIN e y ON y.a_oid = x.b_oid AND y.a_fid = x.b_fid
-       JOIN e z ON z.a_oid = x.a_oid AND z.a_fid = x.a_fid AND z.b_oid = y.b_oid AND z.b_fid = y.b_fid),
-c4 AS (SELECT c3.*, w.b_oid AS o4, w.b_fid AS f4 FROM c3 JOIN e w ON w.a_oid = o3 AND w.a_fid = f3
-       JOIN e u ON u.a_oid = o1 AND u.a_fid = f1 AND u.b_oid = w.b_oid AND u.b_fid = w.b_fid
-       JOIN e v ON v.a_oid = o2 AND v.a_fid = f2 AND v.b_oid = w.b_oid AND v.b_fid = w.b_fid),
-marks AS (
-  SELECT mask, fid, oid FROM (SELECT (CAST(1 AS BIGINT) << a_fid) | (CAST(1 AS BIGINT) << b_fid) AS mask, unnest([a_fid, b_fid]) AS fid, unnest([a_oid, b_oid]) AS oid FROM e)
-  UNION SELECT mask, fid, oid FROM (SELECT (CAST(1 AS BIGINT) << f1) | (CAST(1 AS BIGINT) << f2) | (CAST(1 AS BIGINT) << f3) AS mask, unnest([f1, f2, f3]) AS fid, unnest([o1, o2, o3]) AS oid FROM c3)
-  UNION SELECT mask, fid, oid FROM (SELECT (CAST(1 AS BIGINT) << f1) | (CAST(1 AS BIGINT) << f2) | (CAST(1 AS BIGINT) << f3) | (CAST(1 AS BIGINT) << f4) AS mask, unnest([f1, f2, f3, f4]) AS fid, unnest([o1, o2, o3, o4]) AS oid FROM c4)),
+#: All cliques, of any length: each carries the objects that are near all of its members and have a later feature.
+CLIQUES = """e AS (SELECT a_oid * 64 + a_fid AS a, b_oid * 64 + b_fid AS b FROM nb WHERE a_fid < b_fid),
+later AS (SELECT a, list(b) AS bs FROM e GROUP BY 1),
+clq AS (
+  SELECT (CAST(1 AS BIGINT) << (e.a & 63)) | (CAST(1 AS BIGINT) << (e.b & 63)) AS mask, [e.a, e.b] AS ms, list_intersect(x.bs, coalesce(y.bs, [])) AS cand
+  FROM e JOIN later x ON x.a = e.a LEFT JOIN later y ON y.a = e.b
+  UNION ALL
+  SELECT mask | (CAST(1 AS BIGINT) << (g.m & 63)), list_append(ms, g.m), list_intersect(cand, coalesce(z.bs, []))
+  FROM (SELECT mask, ms, cand, unnest(cand) AS m FROM clq) g LEFT JOIN later z ON z.a = g.m),
+marks AS (SELECT DISTINCT mask, m & 63 AS fid, m >> 6 AS oid FROM (SELECT mask, unnest(ms) AS m FROM clq)),
 part AS (SELECT mask, fid, count(*) AS hits, any_value(total) AS total, count(*) / any_value(total) AS pr FROM marks JOIN f USING (fid) GROUP BY 1, 2),
 cat AS (SELECT mask, CAST(bit_count(mask) AS INTEGER) AS k, min(pr) AS prevalence, max(pr) AS confidence FROM part GROUP BY 1)"""

@@ -10,7 +10,10 @@ ROW_BYTES, TASK_BYTES = 32, 256 << 20
 
 @dataclass(frozen=True)
 class MapStats:
-    """Rows, features, area, and how uneven the cells are (densest by median)."""
+    """Rows, features, area, and how uneven the cells are (densest by median).
+
+    ``per_micro_cell``: objects of a micro-cell where it is densest; ``densest``: objects of the densest cell, if known.
+    """
 
     n_points: int
     n_features: int
@@ -18,6 +21,18 @@ class MapStats:
     skew: float = 1.0
     per_micro_cell: float = 1.0
     longest_set: int = 0
+    densest: int | None = None
+
+
+#: A cell with fewer objects than this is compared pair by pair at no great cost.
+DENSE = 2_000
+
+
+def stats_of(n_features: int, eps: float, layout) -> MapStats:
+    """What the cells' histogram tells."""
+    middle = max(1.0, layout.middle)
+    per_micro = layout.densest * eps * eps / 2 / layout.spec.side**2
+    return MapStats(0, n_features, 0.0, skew=layout.densest / middle, per_micro_cell=per_micro, densest=layout.densest)
 
 
 def replicas(side: float, eps: float) -> float:
@@ -27,7 +42,9 @@ def replicas(side: float, eps: float) -> float:
 
 
 def star_engine(s: MapStats) -> str:
-    """Micro-cells pay where many objects share one or where cells are very uneven."""
+    """Micro-cells pay where many objects share one or where cells are very uneven, if the densest cell is worth it."""
+    if s.densest is not None and s.densest < DENSE:
+        return "pairs"
     return "micro" if s.per_micro_cell >= 2 or s.skew > 10 else "pairs"
 
 
@@ -38,7 +55,7 @@ def salts(s: MapStats, *, most: int = 64) -> int:
 
 def counting_mode(s: MapStats, *, budget: int = 1 << 26) -> str:
     """All subsets are counted directly while their number is bounded; else cells are mined first."""
-    if s.longest_set > 20 or s.n_features * 2 ** max(0, min(s.longest_set, s.n_features - 1)) > budget:
+    if s.longest_set > 20 or max(1, s.n_features) * 2 ** max(0, min(s.longest_set, s.n_features - 1)) > budget:
         return "partitioned"
     return "direct"
 

@@ -38,18 +38,18 @@ def _rules_out(rows: DataFrame) -> DataFrame:
 
 
 def _rules_sql(name: str, eps: float, theta: float, where: str = "TRUE") -> str:
-    return f"""WITH {oracle.base(name, eps)}, {oracle.SETS}, {oracle.SUBSETS}
+    return f"""WITH RECURSIVE {oracle.base(name, eps)}, {oracle.SETS}, {oracle.SUBSETS}
 SELECT f.feature AS lhs, {oracle.label('sub.mask')} AS rhs, support, total AS base, support / total AS confidence
 FROM sub JOIN f USING (fid) WHERE support / total >= {theta} AND {where}"""
 
 
 def _part_sql(name: str, eps: float, where: str = "TRUE") -> str:
-    return f"""WITH {oracle.base(name, eps)}, {oracle.CLIQUES}
+    return f"""WITH RECURSIVE {oracle.base(name, eps)}, {oracle.CLIQUES}
 SELECT {oracle.label('part.mask')} AS pattern, CAST(bit_count(mask) AS INTEGER) AS k, {oracle.name('part.fid')} AS feature, hits, total, pr FROM part WHERE {where}"""
 
 
 def _cat_sql(name: str, eps: float, where: str) -> str:
-    return f"""WITH {oracle.base(name, eps)}, {oracle.CLIQUES}
+    return f"""WITH RECURSIVE {oracle.base(name, eps)}, {oracle.CLIQUES}
 SELECT {oracle.label('cat.mask')} AS pattern, k, prevalence, confidence FROM cat WHERE {where}"""
 
 
@@ -62,12 +62,12 @@ for _m in ("svc5", "ord5", "line6", "part6", "emb10", "acct6", "lay8", "doc12",
     _add(
         f"q01_pairs_{_m}",
         _on(_m, lambda e, eps=_eps: neighbors.pairs(e, eps).groupBy("a_fid", "b_fid").agg(F.count(F.lit(1)).alias("n")).select(e.name_of(F.col("a_fid")).alias("feature_a"), e.name_of(F.col("b_fid")).alias("feature_b"), "n")),
-        f"WITH {oracle.base(_m, _eps)} SELECT {oracle.name('a_fid')} AS feature_a, {oracle.name('b_fid')} AS feature_b, n FROM (SELECT a_fid, b_fid, count(*) AS n FROM nb WHERE a_fid < b_fid GROUP BY 1, 2)",
+        f"WITH RECURSIVE {oracle.base(_m, _eps)} SELECT {oracle.name('a_fid')} AS feature_a, {oracle.name('b_fid')} AS feature_b, n FROM (SELECT a_fid, b_fid, count(*) AS n FROM nb WHERE a_fid < b_fid GROUP BY 1, 2)",
     )
     _add(
         f"q03_center_sets_{_m}",
         _on(_m, lambda e, eps=_eps: star.histogram(star.center_sets(e, eps)).select(e.name_of(F.col("fid")).alias("feature"), e.pattern_of(F.col("mask")).alias("near"), "n")),
-        f"WITH {oracle.base(_m, _eps)}, {oracle.SETS} SELECT {oracle.name('hist.fid')} AS feature, coalesce({oracle.label('hist.mask')}, '') AS near, n FROM hist",
+        f"WITH RECURSIVE {oracle.base(_m, _eps)}, {oracle.SETS} SELECT {oracle.name('hist.fid')} AS feature, coalesce({oracle.label('hist.mask')}, '') AS near, n FROM hist",
     )
 
 for _m in ("svc5", "part6", "emb10", "acct6"):
@@ -129,7 +129,7 @@ for _m, _eps, _theta, _measure in (("acct6", 100, 0.3, "prevalence"), ("acct6",
     _add(
         f"q15_prefilter_{_measure}_{_m}",
         _on(_m, lambda e, eps=_eps, t=_theta, m=_measure: _kept(e, eps, t, m)),
-        f"WITH {oracle.base(_m, _eps)}, {oracle.CLIQUES} SELECT DISTINCT feature FROM cat, f WHERE k = 2 AND (mask >> fid) & 1 = 1 AND {_measure} >= {_theta}",
+        f"WITH RECURSIVE {oracle.base(_m, _eps)}, {oracle.CLIQUES} SELECT DISTINCT feature FROM cat, f WHERE k = 2 AND (mask >> fid) & 1 = 1 AND {_measure} >= {_theta}",
     )
 _add("q15_prefiltered_doc12", _on("doc12", lambda e: _cat_out(clique.mine(e, 40, 0.2, "prevalence", prefilter="on"))), _cat_sql("doc12", 40, "prevalence >= 0.2"))
 
@@ -137,7 +137,7 @@ _THETAS = [0.05, 0.1, 0.2, 0.3, 0.5]
 _add(
     "q16_multi_theta_emb10",
     _on("emb10", lambda e: measures.at_thresholds(clique.mine(e, 0.02, 0.0, prefilter="off"), _THETAS)),
-    f"""WITH {oracle.base('emb10', 0.02)}, {oracle.CLIQUES}, t AS (SELECT CAST(unnest({_THETAS}) AS DOUBLE) AS theta)
+    f"""WITH RECURSIVE {oracle.base('emb10', 0.02)}, {oracle.CLIQUES}, t AS (SELECT CAST(unnest({_THETAS}) AS DOUBLE) AS theta)
 SELECT theta, measure, k, count(*) AS n_patterns FROM t, (SELECT k, 'prevalence' AS measure, prevalence AS v FROM cat UNION ALL SELECT k, 'confidence', confidence FROM cat) WHERE v >= theta GROUP BY 1, 2, 3""",
 )
 
@@ -150,27 +150,24 @@ def _pattern_rules(e: Encoded) -> DataFrame:
 _add(
     "q17_pattern_rules_acct6",
     _on("acct6", _pattern_rules),
-    f"""WITH {oracle.base('acct6', 100)}, {oracle.CLIQUES},
-good AS (SELECT mask FROM cat WHERE prevalence >= 0.2 AND k <= 3),
-i2 AS (SELECT (CAST(1 AS BIGINT) << a_fid) | (CAST(1 AS BIGINT) << b_fid) AS m, [a_fid, b_fid] AS fs, [a_oid, b_oid] AS os FROM e),
-i3 AS (SELECT (CAST(1 AS BIGINT) << f1) | (CAST(1 AS BIGINT) << f2) | (CAST(1 AS BIGINT) << f3) AS m, [f1, f2, f3] AS fs, [o1, o2, o3] AS os FROM c3),
-parts AS (SELECT m, fs, os, unnest([[1], [2]]) AS pick FROM i2 WHERE m IN (SELECT mask FROM good)
-  UNION ALL SELECT m, fs, os, unnest([[1], [2], [3], [1, 2], [1, 3], [2, 3]]) FROM i3 WHERE m IN (SELECT mask FROM good)),
-pr AS (SELECT m, CAST(list_sum(list_transform(pick, lambda i: CAST(1 AS BIGINT) << fs[i])) AS BIGINT) AS s, count(DISTINCT list_transform(pick, lambda i: os[i])) AS support FROM parts GROUP BY 1, 2),
-b AS (SELECT CAST(1 AS BIGINT) << fid AS s, total AS base FROM f UNION ALL SELECT m, count(*) FROM i2 GROUP BY 1)
-SELECT {oracle.label('pr.s')} AS lhs, {oracle.label('(pr.m - pr.s)')} AS rhs, support, base, support / base AS confidence FROM pr JOIN b USING (s) WHERE support / base >= 0.3""",
+    f"""WITH RECURSIVE {oracle.base('acct6', 100)}, {oracle.CLIQUES},
+good AS (SELECT mask, ms FROM clq JOIN cat USING (mask) WHERE prevalence >= 0.2),
+parts AS (SELECT g.mask, s, list_filter(ms, lambda m: (s >> (m & 63)) & 1 = 1) AS o FROM good g, (SELECT unnest(range(1, CAST(1 AS BIGINT) << (SELECT count(*) FROM f))) AS s) WHERE g.mask & s = s AND g.mask <> s),
+pr AS (SELECT mask, s, count(DISTINCT o) AS support FROM parts GROUP BY 1, 2),
+b AS (SELECT CAST(1 AS BIGINT) << fid AS s, total AS base FROM f UNION ALL SELECT mask, count(*) FROM good GROUP BY 1)
+SELECT {oracle.label('pr.s')} AS lhs, {oracle.label('(pr.mask - pr.s)')} AS rhs, support, base, support / base AS confidence FROM pr JOIN b USING (s) WHERE support / base >= 0.3""",
 )
 _add(
     "q17_object_rules_acct6",
     _on("acct6", lambda e: rules.from_participation(clique.participation(e, 100), e, 0.3).drop("kind")),
-    f"WITH {oracle.base('acct6', 100)}, {oracle.CLIQUES} SELECT {oracle.name('part.fid')} AS lhs, {oracle.label('part.mask')} AS rhs, hits AS support, total AS base, pr AS confidence FROM part WHERE pr >= 0.3",
+    f"WITH RECURSIVE {oracle.base('acct6', 100)}, {oracle.CLIQUES} SELECT {oracle.name('part.fid')} AS lhs, {oracle.label('part.mask')} AS rhs, hits AS support, total AS base, pr AS confidence FROM part WHERE pr >= 0.3",
 )
 
 _FIG = graphpat.PatternGraph((("a", "click"), ("b", "error"), ("d", "view"), ("c", "purchase")), (("a", "b", None), ("a", "d", None), ("b", "d", None), ("b", "c", None)))
 
 
 def _named_nb(name: str, eps: float, same: bool = False) -> str:
-    text = f"WITH {oracle.base(name, eps)}"
+    text = f"WITH RECURSIVE {oracle.base(name, eps)}"
     if same:
         text = text.replace("a.fid <> b.fid AND", "(a.fid <> b.fid OR a.oid <> b.oid) AND")
     return text + f", g AS (SELECT {oracle.name('a_fid')} AS fa, a_oid AS a, {oracle.name('b_fid')} AS fb, b_oid AS b FROM nb)"
@@ -195,10 +192,11 @@ SELECT variable, feature, hits, total, hits / total AS pr FROM h JOIN f USING (f
 _add(
     "q20_near_cliques_svc5",
     _on("svc5", lambda e: graphpat.mine_near_cliques(e, 120, 0.02, "prevalence")),
-    _named_nb("svc5", 120) + """, i AS (SELECT e.fa AS f1, e.a AS o1, e.fb AS f2, e.b AS o2, p.fb AS fp, p.b AS op FROM g e JOIN g p ON p.a = e.a AND p.fa = e.fa AND p.fb <> e.fb),
-h AS (SELECT f1, f2, fp, count(DISTINCT o1) AS h1, count(DISTINCT o2) AS h2, count(DISTINCT op) AS hp FROM i GROUP BY 1, 2, 3),
-r AS (SELECT h.*, h1 / t1.total AS r1, h2 / t2.total AS r2, hp / tp.total AS rp FROM h JOIN f t1 ON t1.feature = f1 JOIN f t2 ON t2.feature = f2 JOIN f tp ON tp.feature = fp)
-SELECT least(f1, f2) || ',' || greatest(f1, f2) AS pattern, fp AS pendant, f1 AS attach, CAST(3 AS INTEGER) AS k, least(r1, r2, rp) AS prevalence, greatest(r1, r2, rp) AS confidence FROM r WHERE least(r1, r2, rp) >= 0.02""",
+    f"""WITH RECURSIVE {oracle.base('svc5', 120)}, {oracle.CLIQUES},
+i AS (SELECT mask, ms, m AS am, nb.b_oid * 64 + nb.b_fid AS op FROM (SELECT mask, ms, unnest(ms) AS m FROM clq) JOIN nb ON nb.a_oid = m >> 6 AND nb.a_fid = m & 63 WHERE (mask >> nb.b_fid) & 1 = 0),
+h AS (SELECT mask, am & 63 AS af, op & 63 AS pf, v & 63 AS vf, count(DISTINCT v) AS hits FROM (SELECT mask, am, op, unnest(list_append(ms, op)) AS v FROM i) GROUP BY 1, 2, 3, 4),
+r AS (SELECT mask, af, pf, min(hits / total) AS prevalence, max(hits / total) AS confidence FROM h JOIN f ON f.fid = vf GROUP BY 1, 2, 3)
+SELECT {oracle.label('r.mask')} AS pattern, {oracle.name('r.pf')} AS pendant, {oracle.name('r.af')} AS attach, CAST(bit_count(mask) + 1 AS INTEGER) AS k, prevalence, confidence FROM r WHERE prevalence >= 0.02""",
 )
 
 
@@ -209,7 +207,7 @@ def _by_pair(e: Encoded, p: DataFrame) -> DataFrame:
 def _theta_join(name: str, reach: float, condition: str, canonical: bool) -> str:
     text = oracle.base(name, reach)
     head, _, _ = text.rpartition("WHERE a.fid <> b.fid")
-    return f"""WITH {head} WHERE a.fid {'<' if canonical else '<>'} b.fid AND {condition})
+    return f"""WITH RECURSIVE {head} WHERE a.fid {'<' if canonical else '<>'} b.fid AND {condition})
 SELECT {oracle.name('a_fid')} AS feature_a, {oracle.name('b_fid')} AS feature_b, n FROM (SELECT a_fid, b_fid, count(*) AS n FROM nb GROUP BY 1, 2)"""
 
 
@@ -229,19 +227,49 @@ _add(
     f"""WITH p AS ({maps.SQL['svc5']}), c AS (SELECT (floor((x + 200.0000002) / 1000.0) - floor((x - 200.0000002) / 1000.0) + 1) * (floor((y + 200.0000002) / 1000.0) - floor((y - 200.0000002) / 1000.0) + 1) AS c FROM p)
 SELECT count(*) AS objects, CAST(sum(c) AS BIGINT) AS copies, CAST(max(c) AS BIGINT) AS most FROM c""",
 )
-_add("q24_distance_work_part6", _on("part6", lambda e: metrics.distance_work(e, 15)))
+_add(
+    "q24_distance_work_part6",
+    _on("part6", lambda e: metrics.distance_work(e, 15, spec=grid.GridSpec(120.0))),
+    f"""WITH p AS ({maps.SQL['part6']}), f AS (SELECT feature, CAST(row_number() OVER (ORDER BY feature) - 1 AS INTEGER) AS fid FROM (SELECT DISTINCT feature FROM p)),
+pt AS (SELECT oid, fid, x, y, floor(x / 120.0) AS hx, floor(y / 120.0) AS hy, floor(x / (15 / sqrt(2.0) * (1 - 1e-9))) AS mx, floor(y / (15 / sqrt(2.0) * (1 - 1e-9))) AS my FROM p JOIN f USING (feature)),
+g AS (SELECT fid, cx, cy, cx = hx AND cy = hy AS home, greatest(0, cx * 120.0 - x, x - (cx + 1) * 120.0) AS dx, greatest(0, cy * 120.0 - y, y - (cy + 1) * 120.0) AS dy
+  FROM (SELECT *, hx + i AS cx, hy + j AS cy FROM pt, (VALUES (-1), (0), (1)) AS a(i), (VALUES (-1), (0), (1)) AS b(j))),
+b AS (SELECT cx, cy, fid, count(*) AS n FROM g WHERE home OR dx * dx + dy * dy <= 15.000000015 * 15.000000015 GROUP BY 1, 2, 3),
+m AS (SELECT mx, my, bit_or(CAST(1 AS BIGINT) << fid) AS m FROM pt GROUP BY 1, 2),
+r AS (SELECT c.mx, c.my, any_value(c.m) AS own, bit_or(n.m) AS ring FROM m c JOIN m n ON n.mx BETWEEN c.mx - 2 AND c.mx + 2 AND n.my BETWEEN c.my - 2 AND c.my + 2 GROUP BY 1, 2)
+SELECT 'pairs' AS engine, CAST(sum(n) AS BIGINT) AS tests FROM pt JOIN b ON cx = hx AND cy = hy AND b.fid <> pt.fid
+UNION ALL SELECT 'micro', CAST(sum(n) AS BIGINT) FROM pt JOIN r USING (mx, my) JOIN b ON cx = hx AND cy = hy AND b.fid <> pt.fid AND (ring >> b.fid) & 1 = 1 AND (own >> b.fid) & 1 = 0""",
+)
 _add(
     "q25_profile_emb10",
     _on("emb10", lambda e: metrics.maximal_profile(e, 0.04)),
-    f"WITH {oracle.base('emb10', 0.04)}, {oracle.SETS} SELECT CAST(bit_count(mask) AS INTEGER) AS k, CAST(sum(n) AS BIGINT) AS centres, count(*) AS distinct_sets FROM hist GROUP BY 1",
+    f"WITH RECURSIVE {oracle.base('emb10', 0.04)}, {oracle.SETS} SELECT CAST(bit_count(mask) AS INTEGER) AS k, CAST(sum(n) AS BIGINT) AS centres, count(*) AS distinct_sets FROM hist GROUP BY 1",
+)
+#: A pass over the instances in the order of their ids; an object that is used is not used again.
+_GREEDY = f"""WITH RECURSIVE {oracle.base('svc5', 120)}, i AS (SELECT row_number() OVER (ORDER BY a_oid, b_oid) AS r, a_oid AS a, b_oid AS b FROM nb WHERE {oracle.name('a_fid')} = 'click' AND {oracle.name('b_fid')} = 'view'),
+g AS (SELECT CAST(0 AS BIGINT) AS r, CAST(-1 AS BIGINT) AS last, CAST([] AS BIGINT[]) AS used
+  UNION ALL SELECT i.r, CASE WHEN i.a <> last AND NOT list_contains(used, i.b) THEN i.a ELSE last END, CASE WHEN i.a <> last AND NOT list_contains(used, i.b) THEN list_append(used, i.b) ELSE used END FROM g JOIN i ON i.r = g.r + 1),
+x AS (SELECT feature, h AS hits, total, h / total AS pr FROM f, (SELECT CAST(max(len(used)) AS BIGINT) AS h FROM g) WHERE feature IN ('click', 'view') AND h > 0)"""
+_add("q26_exclusive_svc5", _on("svc5", lambda e: baselines.exclusive_participation(e, 120, ["click", "view"])), _GREEDY + " SELECT feature, hits, total, pr FROM x")
+_add(
+    "q26_agreement_svc5",
+    _on("svc5", lambda e: metrics.agreement(
+        baselines.exclusive_participation(e, 120, ["click", "view"]),
+        measures.labelled(clique.pair_participation(e, 120), e).where("pattern = 'click,view'"), ["feature"], "pr")),
+    _GREEDY + """, t AS (SELECT feature, count(DISTINCT o) / any_value(total) AS pr FROM (SELECT 'click' AS feature, a AS o FROM i UNION ALL SELECT 'view', b FROM i) JOIN f USING (feature) GROUP BY 1),
+m AS (SELECT x.pr AS xp, t.pr AS tp FROM x FULL JOIN t USING (feature)),
+s AS (SELECT count(*) FILTER (WHERE xp IS NOT NULL AND tp IS NOT NULL) AS n, count(*) FILTER (WHERE tp IS NULL) AS fo, count(*) FILTER (WHERE xp IS NULL) AS eo, max(abs(xp - tp)) AS worst FROM m)
+SELECT n AS both, fo AS only_found, eo AS only_exact, worst, n / (n + fo) AS precision, n / (n + eo) AS recall FROM s""",
 )
-_add("q26_exclusive_svc5", _on("svc5", lambda e: baselines.exclusive_participation(e, 120, ["click", "view"])))
-_add("q26_agreement_svc5", _on("svc5", lambda e: metrics.agreement(
-    baselines.exclusive_participation(e, 120, ["click", "view"]),
-    measures.labelled(clique.pair_participation(e, 120), e).where("pattern = 'click,view'"), ["feature"], "pr")))
 _add("q27_planted_star", lambda spark, sf_dir: _rules_out(star.rules(encode(datagen.planted_map(spark, datagen.MapSpec(n_points=3000, instances=30, extent=2200.0))), 10, 0.3)))
 _add("q27_planted_clique", lambda spark, sf_dir: clique.mine(encode(datagen.planted_map(spark, datagen.MapSpec(n_points=3000, instances=30, extent=2200.0))), 10, 0.3, "confidence").drop("mask"))
-_add("q28_shapes", lambda spark, sf_dir: spark.createDataFrame([(f, sum(1 for _ in graphpat.enumerate_shapes(list("abcd"), f))) for f in ("stars", "cliques", "near_cliques", "connected")], "family string, n long"), "SELECT * FROM (VALUES ('stars', CAST(28 AS BIGINT)), ('cliques', CAST(11 AS BIGINT)), ('near_cliques', CAST(36 AS BIGINT)), ('connected', CAST(60 AS BIGINT))) AS t(family, n)")
+_add(
+    "q28_shapes",
+    _on("ord3", lambda e: e.points.sparkSession.createDataFrame([(f, sum(1 for _ in graphpat.enumerate_shapes(list(e.features), f))) for f in ("stars", "cliques", "near_cliques", "connected")], "family string, n long")),
+    f"""WITH s AS (SELECT bit_count(unnest(range(1, CAST(1 AS BIGINT) << (SELECT count(DISTINCT feature) FROM ({maps.SQL['ord3']}))))) AS k), c(k, connected) AS (VALUES (2, 1), (3, 4), (4, 38), (5, 728)),
+n AS (SELECT sum(k) AS stars, count(*) AS cliques, sum(k * (k - 1)) FILTER (WHERE k > 2) AS near_cliques, sum(connected) AS connected FROM s JOIN c USING (k))
+SELECT family, CAST(n AS BIGINT) AS n FROM (SELECT 'stars' AS family, stars AS n FROM n UNION ALL SELECT 'cliques', cliques FROM n UNION ALL SELECT 'near_cliques', near_cliques FROM n UNION ALL SELECT 'connected', connected FROM n)""",
+)
 _add(
     "q29_full_reduction_svc5",
     _on("svc5", lambda e: graphpat.full_reduction(e, graphpat.PatternGraph.star("error", ["click", "view"]), 120).groupBy("variable").agg(F.count(F.lit(1)).alias("n"))),
@@ -257,12 +285,12 @@ _add("q32_feature_filter", lambda s, d: maps.ord15(s, d).where(F.col("feature").
 _add(
     "q33_mask_filters",
     _on("acct6", lambda e: star.histogram(star.center_sets(e, 100)).where((F.bit_count("mask") >= 2) & (F.call_function("getbit", F.col("mask"), F.lit(0)) == 1)).groupBy("fid").agg(F.sum("n").alias("n")).select(e.name_of(F.col("fid")).alias("feature"), "n")),
-    f"WITH {oracle.base('acct6', 100)}, {oracle.SETS} SELECT {oracle.name('h.fid')} AS feature, n FROM (SELECT fid, CAST(sum(n) AS BIGINT) AS n FROM hist WHERE bit_count(mask) >= 2 AND mask & 1 = 1 GROUP BY 1) h",
+    f"WITH RECURSIVE {oracle.base('acct6', 100)}, {oracle.SETS} SELECT {oracle.name('h.fid')} AS feature, n FROM (SELECT fid, CAST(sum(n) AS BIGINT) AS n FROM hist WHERE bit_count(mask) >= 2 AND mask & 1 = 1 GROUP BY 1) h",
 )
 _add(
     "q34_maximal_patterns",
     _on("acct6", lambda e: measures.maximal_patterns(clique.mine(e, 100, 0.1, prefilter="off")).select("pattern", "k", "prevalence", "confidence")),
-    f"WITH {oracle.base('acct6', 100)}, {oracle.CLIQUES}, good AS (SELECT * FROM cat WHERE prevalence >= 0.1) SELECT {oracle.label('g.mask')} AS pattern, k, prevalence, confidence FROM good g WHERE NOT EXISTS (SELECT 1 FROM good h WHERE h.mask <> g.mask AND h.mask & g.mask = g.mask)",
+    f"WITH RECURSIVE {oracle.base('acct6', 100)}, {oracle.CLIQUES}, good AS (SELECT * FROM cat WHERE prevalence >= 0.1) SELECT {oracle.label('g.mask')} AS pattern, k, prevalence, confidence FROM good g WHERE NOT EXISTS (SELECT 1 FROM good h WHERE h.mask <> g.mask AND h.mask & g.mask = g.mask)",
 )
 _add(
     "q35_band_join",
@@ -288,15 +316,21 @@ _add(
 _add(
     "q39_lonely",
     _on("acct6", lambda e: relational.lonely(e, 100).select("oid", e.name_of(F.col("fid")).alias("feature"))),
-    f"WITH {oracle.base('acct6', 100)} SELECT oid, {oracle.name('pt.fid')} AS feature FROM pt WHERE NOT EXISTS (SELECT 1 FROM nb WHERE a_oid = oid AND a_fid = pt.fid)",
+    f"WITH RECURSIVE {oracle.base('acct6', 100)} SELECT oid, {oracle.name('pt.fid')} AS feature FROM pt WHERE NOT EXISTS (SELECT 1 FROM nb WHERE a_oid = oid AND a_fid = pt.fid)",
 )
 _add("q40_rollup", _on("svc5", lambda e: relational.cell_rollup(e, 2000.0).select("feature", "cx", "n", F.col("level").cast("long"))), f"SELECT feature, CAST(floor(x / 2000.0) AS BIGINT) AS cx, count(*) AS n, CAST(grouping(feature) * 2 + grouping(CAST(floor(x / 2000.0) AS BIGINT)) AS BIGINT) AS level FROM ({maps.SQL['svc5']}) GROUP BY ROLLUP (feature, CAST(floor(x / 2000.0) AS BIGINT))")
 _add("q41_grouping_sets", lambda s, d: maps.ord15(s, d).select(F.substring("feature", 1, 1).alias("priority"), F.substring("feature", 2, 1).alias("status")).cube("priority", "status").agg(F.count(F.lit(1)).alias("n")), "SELECT substring(o_orderpriority, 1, 1) AS priority, o_orderstatus AS status, count(*) AS n FROM orders GROUP BY CUBE (substring(o_orderpriority, 1, 1), o_orderstatus)")
-_add("q42_approx_distinct", _on("acct6", lambda e: neighbors.pairs(e, 100, directed=True).groupBy("a_fid").agg(F.approx_count_distinct("a_oid", 0.02).alias("n"))))
+_add(
+    "q42_approx_distinct",
+    _on("acct6", lambda e: neighbors.pairs(e, 100, directed=True).groupBy("a_fid").agg(F.count_distinct("a_oid").alias("n"), F.approx_count_distinct("a_oid", 0.02).alias("about")).select(
+        e.name_of(F.col("a_fid")).alias("feature"), "n", (F.abs(F.col("about") - F.col("n")) <= 0.08 * F.col("n")).alias("within_four_deviations"))),
+    f"WITH RECURSIVE {oracle.base('acct6', 100)} SELECT {oracle.name('h.a_fid')} AS feature, n, TRUE AS within_four_deviations FROM (SELECT a_fid, count(DISTINCT a_oid) AS n FROM nb GROUP BY 1) h",
+)
 _add(
     "q43_pair_matrix",
     _on("svc5", lambda e: measures.pair_matrix(clique.pair_participation(e, 200), e)),
-    f"WITH {oracle.base('svc5', 200)}, {oracle.CLIQUES}, m AS (SELECT x.feature AS row, y.feature AS col, prevalence FROM cat JOIN f x ON (mask >> x.fid) & 1 = 1 JOIN f y ON (mask >> y.fid) & 1 = 1 AND x.fid <> y.fid WHERE k = 2) SELECT * FROM (PIVOT m ON col USING max(prevalence) GROUP BY row)",
+    f"WITH RECURSIVE {oracle.base('svc5', 200)}, {oracle.CLIQUES}, m AS (SELECT x.feature AS row, y.feature AS col, prevalence FROM cat JOIN f x ON (mask >> x.fid) & 1 = 1 JOIN f y ON (mask >> y.fid) & 1 = 1 AND x.fid <> y.fid WHERE k = 2) SELECT row, "
+    + ", ".join(f"max(prevalence) FILTER (WHERE col = '{c}') AS {c}" for c in ("click", "error", "purchase", "signup", "view")) + " FROM m GROUP BY row",
 )
 _add("q44_cell_percentiles", _on("svc5", lambda e: grid.home(e.points, grid.GridSpec(1000.0)).groupBy("cx", "cy").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n").alias("most"), F.percentile("n", F.lit(0.5)).alias("middle"))), f"SELECT max(n) AS most, quantile_cont(n, 0.5) AS middle FROM (SELECT count(*) AS n FROM ({maps.SQL['svc5']}) GROUP BY floor(x / 1000.0), floor(y / 1000.0))")
 _RANK = "SELECT lhs, rhs, confidence, CAST(row_number() OVER (PARTITION BY lhs ORDER BY confidence DESC, rhs) AS INTEGER) AS rank FROM r"
@@ -310,7 +344,7 @@ _add(
 _add("q51_lag_lead", lambda s, d: maps.svc5(s, d).select("oid", F.lag("feature").over(Window.partitionBy("y").orderBy("x", "oid")).alias("before"), F.lead("feature").over(Window.partitionBy("y").orderBy("x", "oid")).alias("after")), f"SELECT oid, lag(feature) OVER (PARTITION BY y ORDER BY x, oid) AS before, lead(feature) OVER (PARTITION BY y ORDER BY x, oid) AS after FROM ({maps.SQL['svc5']})")
 _add("q52_x_close", _on("svc5", lambda e: relational.x_close(e, 200, 500.0).select(e.name_of(F.col("fid")).alias("feature"), "n")), f"SELECT feature, CAST(sum(c) AS BIGINT) AS n FROM (SELECT feature, count(*) OVER (PARTITION BY floor(y / 500.0), feature ORDER BY x RANGE BETWEEN 200 PRECEDING AND 200 FOLLOWING) AS c FROM ({maps.SQL['svc5']})) GROUP BY 1")
 _add("q53_share", lambda s, d: maps.ord5(s, d).groupBy("feature").agg(F.count(F.lit(1)).alias("n")).withColumn("share", F.col("n") / F.sum("n").over(Window.partitionBy())), f"SELECT feature, n, n / CAST(sum(n) OVER () AS BIGINT) AS share FROM (SELECT feature, count(*) AS n FROM ({maps.SQL['ord5']}) GROUP BY 1)")
-_add("q56_top_patterns", _on("acct6", lambda e: clique.mine(e, 100, 0.1, prefilter="off").orderBy(F.desc("confidence"), "pattern").limit(10).select("pattern", "k", "confidence")), f"WITH {oracle.base('acct6', 100)}, {oracle.CLIQUES} SELECT pattern, k, confidence FROM (SELECT {oracle.label('cat.mask')} AS pattern, k, confidence FROM cat WHERE prevalence >= 0.1) ORDER BY confidence DESC, pattern LIMIT 10")
+_add("q56_top_patterns", _on("acct6", lambda e: clique.mine(e, 100, 0.1, prefilter="off").orderBy(F.desc("confidence"), "pattern").limit(10).select("pattern", "k", "confidence")), f"WITH RECURSIVE {oracle.base('acct6', 100)}, {oracle.CLIQUES} SELECT pattern, k, confidence FROM (SELECT {oracle.label('cat.mask')} AS pattern, k, confidence FROM cat WHERE prevalence >= 0.1) ORDER BY confidence DESC, pattern LIMIT 10")
 
 
 def _sets(e: Encoded, how: str) -> DataFrame:
@@ -320,10 +354,10 @@ def _sets(e: Encoded, how: str) -> DataFrame:
 
 
 for _how, _cond in (("both", "prevalence >= 0.3 AND confidence >= 0.3"), ("confident_only", "confidence >= 0.3 AND prevalence < 0.3")):
-    _add(f"q60_{_how}", _on("acct6", lambda e, h=_how: _sets(e, h)), f"WITH {oracle.base('acct6', 100)}, {oracle.CLIQUES} SELECT {oracle.label('cat.mask')} AS pattern FROM cat WHERE {_cond}")
+    _add(f"q60_{_how}", _on("acct6", lambda e, h=_how: _sets(e, h)), f"WITH RECURSIVE {oracle.base('acct6', 100)}, {oracle.CLIQUES} SELECT {oracle.label('cat.mask')} AS pattern FROM cat WHERE {_cond}")
 _add("q65_label_functions", lambda s, d: maps.ord5(s, d).select(F.lower(F.regexp_extract("feature", "^([0-9])", 1)).alias("level"), F.element_at(F.split("feature", "-"), -1).alias("word")).distinct(), "SELECT DISTINCT lower(regexp_extract(o_orderpriority, '^([0-9])', 1)) AS level, list_last(string_split(o_orderpriority, '-')) AS word FROM orders")
-_add("q68_members", _on("acct6", lambda e: star.histogram(star.center_sets(e, 100)).select(F.explode(members(F.col("mask"), e.n)).alias("i"), "n").groupBy("i").agg(F.sum("n").alias("n")).select(e.name_of(F.col("i")).alias("feature"), "n")), f"WITH {oracle.base('acct6', 100)}, {oracle.SETS} SELECT feature, CAST(sum(n) AS BIGINT) AS n FROM hist JOIN f ON (mask >> f.fid) & 1 = 1 GROUP BY 1")
-_add("q69_ratio_maps", _on("acct6", lambda e: measures.labelled(clique.participation(e, 100), e).where("k = 2").groupBy("pattern").agg(F.map_from_entries(F.collect_list(F.struct("feature", "pr"))).alias("m")).select("pattern", F.array_max(F.map_values("m")).alias("top"), F.size(F.map_filter("m", lambda k, v: v >= 0.3)).alias("n_high"))), f"WITH {oracle.base('acct6', 100)}, {oracle.CLIQUES} SELECT {oracle.label('q.mask')} AS pattern, top, n_high FROM (SELECT mask, max(pr) AS top, CAST(count(*) FILTER (WHERE pr >= 0.3) AS INTEGER) AS n_high FROM part WHERE bit_count(mask) = 2 GROUP BY 1) q")
+_add("q68_members", _on("acct6", lambda e: star.histogram(star.center_sets(e, 100)).select(F.explode(members(F.col("mask"), e.n)).alias("i"), "n").groupBy("i").agg(F.sum("n").alias("n")).select(e.name_of(F.col("i")).alias("feature"), "n")), f"WITH RECURSIVE {oracle.base('acct6', 100)}, {oracle.SETS} SELECT feature, CAST(sum(n) AS BIGINT) AS n FROM hist JOIN f ON (mask >> f.fid) & 1 = 1 GROUP BY 1")
+_add("q69_ratio_maps", _on("acct6", lambda e: measures.labelled(clique.participation(e, 100), e).where("k = 2").groupBy("pattern").agg(F.map_from_entries(F.collect_list(F.struct("feature", "pr"))).alias("m")).select("pattern", F.array_max(F.map_values("m")).alias("top"), F.size(F.map_filter("m", lambda k, v: v >= 0.3)).alias("n_high"))), f"WITH RECURSIVE {oracle.base('acct6', 100)}, {oracle.CLIQUES} SELECT {oracle.label('q.mask')} AS pattern, top, n_high FROM (SELECT mask, max(pr) AS top, CAST(count(*) FILTER (WHERE pr >= 0.3) AS INTEGER) AS n_high FROM part WHERE bit_count(mask) = 2 GROUP BY 1) q")
 _add("q70_json_feature", lambda s, d: maps.table(s, d, "events").select(F.concat(F.lit("k"), F.get_json_object("props", "$.k")).alias("feature")).groupBy("feature").agg(F.count(F.lit(1)).alias("n")), "SELECT 'k' || CAST(json_extract(props, '$.k') AS VARCHAR) AS feature, count(*) AS n FROM events GROUP BY 1")
 
 
@@ -353,4 +387,5 @@ _WINDOWS_SQL = f"""WITH f AS (SELECT event_type, CAST(row_number() OVER (ORDER B
 p AS (SELECT CAST(floor(epoch(ts) / 21600) AS BIGINT) * 6 AS hour, CAST(floor(date_diff('second', TIMESTAMP '2024-01-01', date_trunc('second', ts)) / 60) AS BIGINT) AS x, CAST(round(value * 100) AS BIGINT) AS y, fid FROM events JOIN f USING (event_type))
 SELECT hour, CAST(floor(x / 1000.0) AS BIGINT) AS cx, CAST(floor(y / 1000.0) AS BIGINT) AS cy, bit_or(CAST(1 AS BIGINT) << fid) AS mask, count(*) AS n FROM p GROUP BY 1, 2, 3"""
 _add("q80_windows_batch", lambda s, d: _windows(s, d, False), _WINDOWS_SQL)
-_add("q80_windows_stream", lambda s, d: _windows(s, d, True))
+#: A window is closed, and so in the stream's result, when the latest time stamp less the watermark's hour has passed its end.
+_add("q80_windows_stream", lambda s, d: _windows(s, d, True), f"SELECT * FROM ({_WINDOWS_SQL}) WHERE (hour + 6) * 3600 <= (SELECT epoch(max(ts)) - 3600 FROM events)")

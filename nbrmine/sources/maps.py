@@ -71,7 +71,7 @@ LAYER_ENDS = (517, 523, 1861, 1933, 2620, 2648, 2734, 2837)
 _LAYER_PLACE = f"pmod(pmod(event_id, {LAYER_ENDS[-1]}) * 1753, {LAYER_ENDS[-1]})"
 
 
-def _layer_case(place: str = "event_id") -> str:
+def _layer_case(place: str) -> str:
     return "CASE " + " ".join(f"WHEN {place} < {e} THEN 'L{i}'" for i, e in enumerate(LAYER_ENDS, 1)) + " END"
 
 
@@ -118,6 +118,6 @@ SQL: dict[str, str] = {
     "part6": "SELECT p_partkey AS oid, p_type AS feature, CAST(p_size * 10 AS BIGINT) AS x, CAST(round(p_retailprice * 10) AS BIGINT) AS y FROM part",
     "emb10": "SELECT vec_id AS oid, CAST(label AS VARCHAR) AS feature, CAST(embedding[1] AS DOUBLE) AS x, CAST(embedding[2] AS DOUBLE) AS y FROM embeddings",
     "acct6": "SELECT c_custkey AS oid, c_mktsegment AS feature, CAST(floor(c_acctbal) AS BIGINT) AS x, CAST(c_nationkey * 50 AS BIGINT) AS y FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey UNION ALL SELECT 1000000 + s_suppkey, 'SUPPLIER', CAST(floor(s_acctbal) AS BIGINT), CAST(s_nationkey * 50 AS BIGINT) FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey",
-    "lay8": f"SELECT event_id AS oid, {_layer_case()} AS feature, {_SQL_MINUTES} AS x, CAST(round(value * 100) AS BIGINT) AS y FROM events WHERE event_id < {LAYER_ENDS[-1]}",
+    "lay8": f"SELECT event_id AS oid, {_layer_case(f'(event_id % {LAYER_ENDS[-1]} * 1753 % {LAYER_ENDS[-1]})')} AS feature, {_SQL_MINUTES} AS x, CAST(round(value * 100) AS BIGINT) AS y FROM events",
     "doc12": "SELECT d.doc_id AS oid, lang || coalesce(CAST(quality AS VARCHAR), 'u') AS feature, CAST(n_chars AS BIGINT) AS x, CAST(substring(source, 4) AS BIGINT) * 20 AS y FROM documents d LEFT JOIN labels USING (doc_id)",
 }

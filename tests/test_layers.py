@@ -18,10 +18,8 @@ def test_every_event_has_a_layer(spark, tmp_path):
     # the same rule in the checking engine
     con = duckdb.connect()
     con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
-    ends = [sum(SIZES[:i]) for i in range(1, 9)]
-    case = "CASE " + " ".join(f"WHEN event_id % 2837 * 1753 % 2837 < {e} THEN 'L{i}'" for i, e in enumerate(ends, 1)) + " END"
-    every = f"SELECT event_id AS oid, {case} AS feature, {maps._SQL_MINUTES} AS x, CAST(round(value * 100) AS BIGINT) AS y FROM events"
+    assert dict(con.execute(f"SELECT feature, count(*) FROM ({maps.SQL['lay8']}) GROUP BY 1").fetchall()) == {f"L{i}": 2 * n for i, n in enumerate(SIZES, 1)}
     for name in ("q01_pairs_lay8", "q03_center_sets_lay8", "q04_star_rules_lay8"):
-        want = con.execute(ORACLES[name].replace(maps.SQL["lay8"], every)).fetchall()
+        want = con.execute(ORACLES[name]).fetchall()
         got = [tuple(x) for x in QUERIES[name](spark, str(tmp_path)).collect()]
         assert sorted(got) == sorted(want) and len(got) > 2, name
