@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import texts_of, with_arrow
+from .common import held, texts_of, with_arrow
 
 #: Each task has one core; the library's own threads would contend for it.
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -161,14 +161,9 @@ class ByteBpe:
         return (lead[starts] - 1, lead[ends - 1]) if len(ids) else (starts, ends)
 
 
-_loaded: dict[tuple[str, str], ByteBpe] = {}
-
-
 def load(path: str, pattern: str) -> ByteBpe:
-    """The tokenizer of a worker process, built once."""
-    if (path, pattern) not in _loaded:
-        _loaded[path, pattern] = ByteBpe(path, pattern)
-    return _loaded[path, pattern]
+    """The tokenizer of a worker process, built once for the tasks of a stage."""
+    return held(("bpe", path, pattern), lambda: ByteBpe(path, pattern))
 
 
 #: Columns that ``encode`` can add.

@@ -17,11 +17,16 @@ _own_dir: str | None = None
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or an own one where that is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or an own one where that is unset.
+
+    An own folder is on the driver's machine, so it is made only where the executors are there too.
+    """
     global _own_dir
     found = spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     if _own_dir is None:
         _own_dir = tempfile.mkdtemp(prefix="nbrmine-")
         atexit.register(shutil.rmtree, _own_dir, ignore_errors=True)
@@ -46,19 +51,54 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
-#: Rows that a worker holds as Python objects at once.
-ROWS_AT_ONCE = 512
+#: Rows, and bytes of Arrow data, that a worker turns into Python objects at once (a larger row is alone).
+ROWS_AT_ONCE, BYTES_AT_ONCE = 512, 8 << 20
 
 
-def parts(batches):
-    """The batches in slices of ROWS_AT_ONCE rows; what Arrow no longer needs goes back to the system."""
+def _slices(batch):
+    if batch.num_rows <= 1 or (batch.num_rows <= ROWS_AT_ONCE and batch.nbytes <= BYTES_AT_ONCE):
+        yield batch
+    else:
+        half = batch.num_rows // 2
+        yield from _slices(batch.slice(0, half))
+        yield from _slices(batch.slice(half))
+
+
+def give_back() -> None:
+    """Returns memory that Arrow and the allocator hold without need; workers are used again by other stages."""
+    import ctypes
+
     import pyarrow as pa
 
-    for batch in batches:
-        for first in range(0, batch.num_rows, ROWS_AT_ONCE):
-            yield batch.slice(first, ROWS_AT_ONCE)
-        del batch
-        pa.default_memory_pool().release_unused()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # not in every C library
+    if trim is not None:
+        trim(0)
+
+
+def parts(batches):
+    """The batches in slices of bounded rows and bytes; what is no longer needed goes back to the system."""
+    try:
+        for batch in batches:
+            if batch.num_rows:
+                yield from _slices(batch)
+            else:
+                yield batch
+            del batch
+    finally:
+        give_back()
+
+
+_held: dict = {}
+
+
+def held(key, make):
+    """What ``make`` builds, kept in the worker for the tasks that follow; only the latest key's, so that a worker
+    that goes on to another stage frees the tables of the one before."""
+    if key not in _held:
+        _held.clear()
+        _held[key] = make()
+    return _held[key]
 
 
 def with_arrow(df: DataFrame, fields: list, work) -> DataFrame:

@@ -25,7 +25,7 @@ from functools import lru_cache
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import texts_of, with_arrow
+from .common import held, texts_of, with_arrow
 
 ROUNDS = 8
 
@@ -238,13 +238,8 @@ class Pseudonyms:
 
 
 _HAS_VALUE = re.compile(r"[0-9@]")
-_made: dict[bytes, Pseudonyms] = {}
-
-
 def _pseudonyms(key: bytes) -> Pseudonyms:
-    if key not in _made:
-        _made[key] = Pseudonyms(key)
-    return _made[key]
+    return held(("pii", key), lambda: Pseudonyms(key))
 
 
 def pseudonymise(docs: DataFrame, key: bytes, *, text: str = "text") -> DataFrame:

@@ -6,6 +6,7 @@ import random
 import zlib
 
 import duckdb
+import numpy as np
 import pytest
 from nbrmine.llm import langid, lattice, pii, quality, sharding, template
 from nbrmine.llm.queries import ORACLES
@@ -21,26 +22,41 @@ def written(lang, n, seed):
     return " ".join(r.choice(LANGS[lang].split()) for _ in range(n))
 
 
-def test_phrases_are_longest_matches():
+def phrases_of(text, body):
+    """Longest matches from left to right, in the plain way."""
+    n, i = 0, 0
+    while i < len(text):
+        k = 1
+        while i + k <= len(text) and text[i : i + k] in body:
+            k += 1
+        i += max(1, k - 1)
+        n += 1
+    return n
+
+
+@pytest.mark.parametrize("at_once", (4_000_000, 900))
+def test_phrases_are_longest_matches(monkeypatch, at_once):
+    monkeypatch.setattr(langid, "AT_ONCE", at_once)
     r = random.Random(1)
-    samples = langid.Samples(tuple((k, " " + "".join(r.choice("abc ") for _ in range(300)) + " ") for k in ("x", "y")))
+    samples = langid.Samples(tuple((k, " " + "".join(r.choice(kind) for _ in range(300)) + " ") for k, kind in (("x", "abc "), ("y", "abc "), ("z", "aab"))))
     parser = langid.Parser(samples)
-    for _ in range(30):
-        text = langid.normalise("".join(r.choice("abcd ") for _ in range(r.randrange(1, 900))))
+    texts = ["".join(r.choice("abcd ") for _ in range(r.randrange(1, 1900))) for _ in range(30)]
+    texts += ["a" * 1500, "ab" * 900, "d" * 800, "a", samples.texts[0][1] * 6]  # parses that never meet, letters that all languages lack
+    texts = [langid.normalise(t) for t in texts]
+    for text in texts:
         got = parser.phrases([parser.symbols(text)])[:, 0]
-        for (_, body), n in zip(samples.texts, got):
-            want = 0
-            for b in range(0, len(text), langid.BLOCK):
-                block, i, fails = text[b : b + langid.BLOCK], 0, 0
-                at = ""
-                for c in block:
-                    if at + c in body:
-                        at += c
-                    else:
-                        fails += 1
-                        at = c if c in body else ""
-                want += fails + 1
-            assert n == want
+        assert list(got) == [phrases_of(text, body) for _, body in samples.texts]
+    together = parser.phrases([parser.symbols(t) for t in texts])
+    assert together.T.tolist() == [[phrases_of(t, body) for _, body in samples.texts] for t in texts]
+
+
+def test_a_small_sample_is_no_handicap_by_itself():
+    """The measure is phrases times the bits of a place in the sample, and the least one wins."""
+    long, short = " " + "the cat sat on the mat " * 40, " the dog ran "
+    parser = langid.Parser(langid.Samples((("a", long), ("b", short))))
+    counts = parser.phrases([parser.symbols("the dog ran")])[:, 0]
+    assert counts[1] < counts[0] and parser.cost[1] < parser.cost[0]
+    assert parser.predict(["the dog ran", None, "1 2"])[0] == ["b", "und", "und"]
 
 
 def test_language_id(spark, odd):
@@ -90,23 +106,49 @@ def test_long_texts_take_the_paired_path(spark, monkeypatch):
 VOCAB = lattice.Vocabulary(__import__("nbrmine._tokenizer_assets", fromlist=["path"]).path("piece_bpe_32k.model"))
 
 
-def test_lattice_sums_all_segmentations():
+@pytest.mark.parametrize("copies", (1, 20))
+def test_lattice_sums_all_segmentations(copies):
+    """Probabilities and expected counts against all segmentations, for few words and for many of one length."""
     sp = VOCAB.load()
-    model = lattice.Lattice(sp, {}, 3)
-    for word in ("the", "nothing", "caté", "中x", ""):
-        s = lattice.MARK + word
-
-        def total(rest):
-            if not rest:
-                return 1.0
-            out = sum(math.exp(model.pieces[rest[:n]]) * total(rest[n:]) for n in range(1, len(rest) + 1) if model.pieces.get(rest[:n]))
-            if model.pieces.get(rest[0]) is None:
-                out += math.exp(sum(model.bytes[b] for b in rest[0].encode())) * total(rest[1:])
-            return out
-
-        assert model.log_probability(word) == pytest.approx(math.log(total(s)))
-    mass = sum(math.exp(v) for v in model.pieces.values() if v is not None) + sum(math.exp(v) for v in model.bytes.values()) + math.exp(model.end)
-    assert mass == pytest.approx(1.0)
+    pieces = lattice.Pieces(sp)
+    model = lattice.Lattice(pieces)
+    assert math.fsum(np.exp(model.log[:-1])) == pytest.approx(1.0)
+    order = sorted((i for i in range(sp.get_piece_size()) if not (sp.is_control(i) or sp.is_unknown(i))), key=lambda i: (-sp.get_score(i), i))
+    of = {sp.id_to_piece(i): k for k, i in enumerate(order) if not sp.is_byte(i)}
+    byte = {int(sp.id_to_piece(i)[3:-1], 16): k for k, i in enumerate(order) if sp.is_byte(i)}
+
+    def ways(rest):
+        """(pieces, weight) of every segmentation."""
+        if not rest:
+            yield [], 1.0
+        for n in range(1, len(rest) + 1):
+            used = [of[rest[:n]]] if rest[:n] in of else [byte[b] for b in rest.encode()[: len(rest[0].encode())]] if n == 1 else None
+            for more, p in ways(rest[n:]) if used else ():
+                yield used + more, p * math.exp(sum(model.log[k] for k in used))
+
+    words = ["the", "nothing", "caté", "中x", "", "zzzz\u2603q"]
+    want = collections.Counter()
+    for w, got in zip(words, model.log_probabilities(words * copies)):
+        found = list(ways(lattice.MARK + w))
+        total = math.fsum(p for _, p in found)
+        assert got == pytest.approx(math.log(total))
+        for used, p in found:
+            for k in used:
+                want[k] += copies * p / total
+    expected = model.expected(words * copies)
+    assert {k: pytest.approx(v) for k, v in want.items()} == {int(k): expected[k] for k in np.flatnonzero(expected)}
+
+
+def test_word_probabilities_add_up():
+    """Words with an arc and words without one share the whole probability."""
+    pieces = lattice.Pieces(VOCAB.load())
+    model = lattice.Model(10, 4, 2, 0.4, np.zeros(len(pieces.prior)))
+    plain = lattice.Lattice(pieces, model.pieces)
+    words, counts = [b"the", b"of", b"and", b"xyzzy", b"other"], np.array([4, 3, 2, 1, 0])
+    p = 10 ** model.scores(plain, words, counts)
+    q = np.exp(plain.log_probabilities([w.decode() for w in words]))
+    known = sum(max(c - 0.4, 0) / 10 for c in counts)
+    assert p.sum() / (1 - 10**model.end) == pytest.approx(known + (1 - known) * q.sum())
 
 
 def test_scores(spark, odd, monkeypatch):
@@ -117,11 +159,20 @@ def test_scores(spark, odd, monkeypatch):
     got = {r.doc_id: r for r in lattice.score_texts(docs, ~held, held, VOCAB).collect()}
     counts = collections.Counter(w for t in texts[:4] for w in [*lattice.words_of(t), lattice.END])
     n, v = sum(counts.values()), len(counts)
-    model = lattice.Lattice(VOCAB.load(), lattice.piece_counts(lattice.count_words(docs, ~held, "text"), VOCAB), 4)
+    model = lattice.learn(lattice.count_words(docs, ~held, "text"), VOCAB)
+    once, twice = (sum(c == k for w, c in counts.items() if w != lattice.END) for k in (1, 2))
+    assert (model.n_words, model.n_distinct, model.n_ends, model.discount) == (n - 4, v - 1, 4, pytest.approx(min(0.95, max(0.05, once / (once + 2 * twice)))))
+    pieces = lattice.Lattice(lattice.Pieces(VOCAB.load()), model.pieces)
+    end = 4.5 / (n + 1)
+
+    def score(w):
+        whole = max(counts[w] - model.discount, 0) / model.n_words
+        return math.log10((1 - end) * (whole + model.discount * model.n_distinct / model.n_words * math.exp(pieces.log_probabilities([w.decode()])[0])))
+
     for i, t in enumerate(texts):
         w = [*lattice.words_of(t), lattice.END]
         assert got[i].base_score == pytest.approx(sum(math.log10((counts[x] + 1) / (n + v + 1)) for x in w))
-        assert got[i].score == pytest.approx((sum(model.log_probability(x.decode()) for x in w[:-1]) + model.end) / math.log(10))
+        assert got[i].score == pytest.approx(sum(map(score, w[:-1])) + math.log10(end))
         assert (got[i].n_tokens, got[i].n_known, got[i].train_tokens, got[i].held_out) == (len(w), sum(counts[x] > 0 for x in w), n, i > 3)
     assert lattice.score_texts(odd, F.lit(True), F.lit(False), VOCAB).count() == len(ODD) + 2
     assert lattice.score_texts(odd.limit(0), F.lit(True), F.lit(False), VOCAB).count() == 0
