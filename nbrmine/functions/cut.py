@@ -7,21 +7,28 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 _own: list[str] = []
 
 
+def shared_dir(spark: SparkSession) -> str:
+    """The folder in spark.checkpoint.dir. Where that is unset, one of our own, if driver and executors are one process."""
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if root:
+        return root.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+    if not _own:
+        _own.append(tempfile.mkdtemp(prefix="nbrmine-"))
+        atexit.register(shutil.rmtree, _own[0], ignore_errors=True)
+    return _own[0]
+
+
 def cut(df: DataFrame, tag: str = "level") -> DataFrame:
-    """Writes ``df`` to the folder in spark.checkpoint.dir (an own one if unset) and reads it back."""
+    """Writes ``df`` to the shared folder and reads it back."""
     spark = df.sparkSession
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        if not _own:
-            _own.append(tempfile.mkdtemp(prefix="nbrmine-"))
-            atexit.register(shutil.rmtree, _own[0], ignore_errors=True)
-        root = _own[0]
-    path = f"{root.rstrip('/')}/nbrmine-{tag}-{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/nbrmine-{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     at = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
     at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(at)

@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.bits import bit
+from ..functions.cut import shared_dir
 from ..model import Encoded
 from ..operators import grid
 from ..operators.predicates import Within
@@ -112,20 +113,22 @@ def cell_states(points: DataFrame, *, side: float = 1000.0, ttl_minutes: int = 6
 
 
 def drain(stream: DataFrame, spark: SparkSession, *, mode: str = "append") -> DataFrame:
-    """Runs a stream over all that is there and returns what it wrote, as a batch."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="nbrmine-")
-    import uuid
-
-    at = f"{root.rstrip('/')}/stream-{uuid.uuid4().hex}"
+    """Runs a stream over all that is there and returns what it wrote, as a batch. Its folder goes with the session."""
+    at = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(at)
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(path)
     if mode == "append":
         q = stream.writeStream.format("parquet").option("path", f"{at}/out").option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start()
         q.awaitTermination()
         return spark.read.schema(stream.schema).parquet(f"{at}/out")
+    saved: list[int] = []
 
     def save(df, epoch):
         df.write.mode("overwrite").parquet(f"{at}/out-{epoch}")
+        saved.append(epoch)
 
     q = stream.writeStream.outputMode(mode).foreachBatch(save).option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    last = (q.lastProgress or {}).get("batchId", 0)
-    return spark.read.schema(stream.schema).parquet(f"{at}/out-{last}")
+    if not saved:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(*(f"{at}/out-{e}" for e in (saved[-1:] if mode == "complete" else saved)))
