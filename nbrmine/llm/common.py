@@ -47,6 +47,28 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+#: Rows of a side that is broadcast at most; parts of a key in larger joins.
+SMALL_ROWS, SALTS = 1_000_000, 16
+
+
+def small(df: DataFrame) -> DataFrame:
+    """Broadcast if it has at most SMALL_ROWS rows, else joined by a shuffle."""
+    from pyspark.sql import functions as F
+
+    return F.broadcast(df) if df.limit(SMALL_ROWS + 1).count() <= SMALL_ROWS else df
+
+
+def spread(many: DataFrame, one: DataFrame, keys: list[str], by: str, how: str = "inner") -> DataFrame:
+    """Joins rows with a written table that has few rows for each key; the rows of a key are dealt over SALTS tasks."""
+    from pyspark.sql import functions as F
+
+    if one.limit(SMALL_ROWS + 1).count() <= SMALL_ROWS:
+        return many.join(F.broadcast(one), keys, how)
+    many = many.withColumn("_salt", F.pmod(F.xxhash64(by), F.lit(SALTS)).cast("int"))
+    one = one.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return many.join(one, [*keys, "_salt"], how).drop("_salt")
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 

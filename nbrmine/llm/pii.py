@@ -1,9 +1,13 @@
 """Format-preserving pseudonyms for personal data, by a keyed Feistel permutation.
 
 Values are found by their form and validated: card numbers (the check digit is kept valid), other long numbers,
-phone numbers, IBANs, IP addresses, dates, e-mail addresses and long hexadecimal secrets. Each is permuted within
-its format, so that length, separators, letter case and validity stay, equal values get equal pseudonyms in all
-documents, and the owner of the key can invert it.
+phone numbers, IBANs, IP addresses, dates, e-mail addresses and long hexadecimal secrets. Each is permuted among the
+valid values of its written format, so that length, separators, letter case and validity stay, equal values get equal
+pseudonyms in all documents, different ones different pseudonyms, and the owner of the key can invert it.
+
+The format of a date is its order of fields, its separator and the width of each field. Of d/m/yyyy and m/d/yyyy the
+text doesn't say which one is meant, so they are one format: all strings that are a day of the years 1800 to 2199 in
+one reading or the other. An IP address keeps the width of each of its numbers.
 
 A form can reach beyond a value or begin before it. So a match that fails its check is tried at the length that its
 country's IBANs have, then the other forms at its place are, and then the scan goes on at the next character.
@@ -11,16 +15,18 @@ country's IBANs have, then the other forms at its place are, and then the scan g
 The permutation of 0..m-1 is a Feistel network of ``ROUNDS`` rounds over the next larger even number of bits, with a
 keyed BLAKE2 round function; results outside 0..m-1 are permuted again until they fall inside (cycle walking).
 
-Nulls: a null text stays null and has no values. Texts are scanned whole. Columns with one of the new names are
-replaced.
+Nulls: a null text stays null and has no values; an empty text has none. Texts are scanned whole. Repeated rows get
+equal results, an empty table gives an empty one. Columns with one of the new names are replaced.
 """
 
 from __future__ import annotations
 
-import datetime
+import calendar
 import hashlib
 import re
+from bisect import bisect_right
 from functools import lru_cache
+from itertools import accumulate
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -100,6 +106,42 @@ _LENGTHS = {
 }
 IBAN_LENGTHS = {country: n for n, countries in _LENGTHS.items() for country in countries.split()}
 
+#: Years whose days are dates.
+FIRST_YEAR, LAST_YEAR = 1800, 2199
+_MONTH_DAYS = (31, 28, 31, 30, 31, 30, 31, 31, 30, 31, 30, 31)
+
+
+def _is_day(month: int, day: int, leap: bool) -> bool:
+    return 1 <= month <= 12 and 1 <= day <= _MONTH_DAYS[month - 1] + (leap and month == 2)
+
+
+class DateForm:
+    """All dates of one written form, numbered. ``order``: "ymd", "dmy", or "any" where day and month may come first."""
+
+    def __init__(self, order: str, widths: tuple[int, int]):
+        values = [[*range(1, 10)] if w == 1 else [*range(1, 32)] for w in widths]
+        reads = {"ymd": lambda a, b, p: _is_day(a, b, p), "dmy": lambda a, b, p: _is_day(b, a, p), "any": lambda a, b, p: _is_day(a, b, p) or _is_day(b, a, p)}[order]
+        self.pairs = [[(a, b) for a in values[0] for b in values[1] if reads(a, b, leap)] for leap in (False, True)]
+        self.at = [{x: i for i, x in enumerate(p)} for p in self.pairs]
+        self.leap = [calendar.isleap(y) for y in range(FIRST_YEAR, LAST_YEAR + 1)]
+        self.first = [0, *accumulate(len(self.pairs[p]) for p in self.leap)]
+
+    @property
+    def size(self) -> int:
+        return self.first[-1]
+
+    def number(self, year: int, a: int, b: int) -> int | None:
+        k = year - FIRST_YEAR
+        place = self.at[self.leap[k]].get((a, b)) if 0 <= k < len(self.leap) else None
+        return None if place is None else self.first[k] + place
+
+    def date(self, number: int) -> tuple[int, int, int]:
+        k = bisect_right(self.first, number) - 1
+        return (FIRST_YEAR + k, *self.pairs[self.leap[k]][number - self.first[k]])
+
+
+_date_form = lru_cache(maxsize=None)(DateForm)  # a dozen forms
+
 #: Alphabets within which characters are permuted (fixed values): a character keeps its kind.
 KINDS = ("0123456789", "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ")
 HEX = ("0123456789abcdef", "0123456789ABCDEF")
@@ -121,8 +163,9 @@ class Pseudonyms:
     )
     NAMES = tuple(n for n, _ in FORMS)
 
-    def __init__(self, key: bytes):
-        self.feistel = Feistel(key)
+    def __init__(self, key: bytes, invert: bool = False):
+        feistel = Feistel(key)
+        self.permuted = feistel.decrypt if invert else feistel.encrypt
         self.pattern = re.compile("|".join(f"(?P<{n}>{p.replace(chr(92) + '1', '(?P=sep)').replace('([ -])', '(?P<sep>[ -])')})" for n, p in self.FORMS))
         self.single = {n: re.compile(p) for n, p in self.FORMS}
         self.replace = lru_cache(maxsize=50_000)(self._replace)
@@ -133,7 +176,7 @@ class Pseudonyms:
         x, m = 0, 1
         for i, a in places:
             x, m = x * len(a) + a.index(text[i]), m * len(a)
-        y = self.feistel.encrypt(x, m, kind.encode())
+        y = self.permuted(x, m, kind.encode())
         out = list(text)
         for i, a in reversed(places):
             y, d = divmod(y, len(a))
@@ -150,21 +193,45 @@ class Pseudonyms:
         return "".join(out)
 
     def _date(self, text: str) -> str | None:
-        parts = [int(p) for p in re.split(r"\D", text)]
-        y, m, d = parts if len(re.split(r"\D", text)[0]) == 4 else parts[::-1]
-        swapped = "/" in text and m > 12  # month first
-        m, d = (d, m) if swapped else (m, d)
-        try:
-            day = datetime.date(y, m, d).toordinal()
-        except ValueError:
-            return None
-        first = datetime.date(1800, 1, 1).toordinal()
-        span = datetime.date(2200, 1, 1).toordinal() - first
-        if not 0 <= day - first < span:
+        parts = re.split(r"\D", text)
+        year_first = len(parts[0]) == 4
+        fields = parts[1:] if year_first else parts[:2]
+        order = "ymd" if year_first else "any" if "/" in text else "dmy"
+        form = _date_form(order, (len(fields[0]), len(fields[1])))
+        number = form.number(int(parts[0] if year_first else parts[2]), *map(int, fields))
+        if number is None:
             return None
-        new = datetime.date.fromordinal(first + self.feistel.encrypt(day - first, span, b"date"))
-        values = iter((new.year, new.month, new.day) if len(re.split(r"\D", text)[0]) == 4 else ((new.month, new.day) if swapped else (new.day, new.month)) + (new.year,))
-        return re.sub(r"\d+", lambda p: str(next(values)).zfill(min(2, len(p[0])) if len(p[0]) < 4 else 4), text)
+        tweak = f"date {order} {len(fields[0])} {len(fields[1])}".encode()
+        year, *new = form.date(self.permuted(number, form.size, tweak))
+        new = [str(v).zfill(len(f)) for v, f in zip(new, fields)]
+        values = iter([str(year), *new] if year_first else [*new, str(year)])
+        return re.sub(r"\d+", lambda _: next(values), text)
+
+    def _ip(self, text: str) -> str | None:
+        """Each number stays among those of its width; one with a leading zero keeps one."""
+        spans = []
+        for part in text.split("."):
+            zero = len(part) > 1 and part[0] == "0"
+            low = 0 if zero or len(part) == 1 else 10 ** (len(part) - 1)
+            high = 10 ** (len(part) - 1) if zero else min(256, 10 ** len(part))
+            if not low <= int(part) < high:
+                return None
+            spans.append((int(part) - low, low, high - low, len(part)))
+        x, m = 0, 1
+        for v, _, n, _ in spans:
+            x, m = x * n + v, m * n
+        y, out = self.permuted(x, m, b"ip" + bytes(w for *_, w in spans)), []
+        for _, low, n, width in reversed(spans):
+            y, d = divmod(y, n)
+            out.append(str(low + d).zfill(width))
+        return ".".join(reversed(out))
+
+    def _until(self, text: str, new, valid) -> str:
+        """Permutes again until the result is of the same form, so that the form is closed."""
+        text = new(text)
+        while not valid(text):
+            text = new(text)
+        return text
 
     def _replace(self, kind: str, text: str) -> str | None:
         """The pseudonym, or None if the value isn't valid for its form."""
@@ -180,22 +247,19 @@ class Pseudonyms:
             new = iter(plain[:2] + iban_checks(plain[:2], account) + account)
             return "".join(c if c == " " else next(new) for c in text)
         if kind == "secret":
-            return self._string(text, "secret", HEX[:1] if text == text.lower() else HEX[1:])
+            alphabet = HEX[:1] if text == text.lower() else HEX[1:]
+            return self._until(text, lambda t: self._string(t, "secret", alphabet), lambda t: not t.isdigit() and not t.isalpha())
         if kind == "ip":
-            parts = [int(p) for p in text.split(".")]
-            if max(parts) > 255:
-                return None
-            y = self.feistel.encrypt(int.from_bytes(bytes(parts), "big"), 1 << 32, b"ip")
-            return ".".join(map(str, y.to_bytes(4, "big")))
+            return self._ip(text)
         if kind == "date":
             return self._date(text)
         if kind == "phone":
             skip = len(re.match(r"\+(\d{1,3})[ .(-]", text)[1]) if re.match(r"\+\d{1,3}[ .(-]", text) else 0
             return self._digits(text, "phone", skip)
         if kind == "card":
-            digits = re.sub(r"\D", "", text)
-            if not luhn_valid(digits):
-                return self._digits(text, "number")
+            valid = lambda t: luhn_valid(re.sub(r"\D", "", t))
+            if not valid(text):
+                return self._until(text, lambda t: self._digits(t, "number"), lambda t: not valid(t))
             new = self._digits(text, "card", fixed_last=1)
             last = max(i for i, c in enumerate(new) if c.isdigit())
             return new[:last] + str(luhn_digit(re.sub(r"\D", "", new[:last]))) + new[last + 1 :]
@@ -238,16 +302,19 @@ class Pseudonyms:
 
 
 _HAS_VALUE = re.compile(r"[0-9@]")
-def _pseudonyms(key: bytes) -> Pseudonyms:
-    return held(("pii", key), lambda: Pseudonyms(key))
+def _pseudonyms(key: bytes, invert: bool = False) -> Pseudonyms:
+    return held(("pii", key, invert), lambda: Pseudonyms(key, invert))
+
 
+def pseudonymise(docs: DataFrame, key: bytes, *, text: str = "text", invert: bool = False) -> DataFrame:
+    """The text with its values replaced, and pii: kind, start and end of each value in the text as it was.
 
-def pseudonymise(docs: DataFrame, key: bytes, *, text: str = "text") -> DataFrame:
-    """The text with its values replaced, and pii: kind, start and end of each value in the text as it was."""
+    ``invert`` puts the values back into a text of pseudonyms that the same key made.
+    """
     kind = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int32()), ("end", pa.int32())]))
 
     def work(batch):
-        maker, texts, found = _pseudonyms(key), [], []
+        maker, texts, found = _pseudonyms(key, invert), [], []
         for body in texts_of(batch, text):
             new, values = maker.apply(body) if body and _HAS_VALUE.search(body) else (body, [])
             texts.append(new)

@@ -53,9 +53,16 @@ def test_components(spark, k, num, den):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == brute(texts, k, num, den) and len(got) == len(texts)
 
 
-def test_bridges_and_blocks(spark, monkeypatch):
-    """A chain whose ends differ is one component, also where a tile has many blocks."""
+@pytest.mark.parametrize("bytes_,hot,small", ((8 << 20, 100_000, 10**6), (400, 3, 10**6), (400, 3, 0)))
+def test_bridges_and_blocks(spark, monkeypatch, bytes_, hot, small):
+    """A chain whose ends differ is one component, also where a tile has many blocks, elements are hot or tables large."""
+    from nbrmine.llm import common
+
     monkeypatch.setattr(jaccard, "BLOCK", 4)
+    monkeypatch.setattr(jaccard, "BLOCK_BYTES", bytes_)
+    monkeypatch.setattr(jaccard, "HOT", hot)
+    monkeypatch.setattr(jaccard, "HOT_SHARE", 1.0 if hot < 10 else 0.01)
+    monkeypatch.setattr(common, "SMALL_ROWS", small)
     base = [f"b{i}" for i in range(60)]
     texts = []
     for s in range(25):
@@ -101,7 +108,40 @@ def test_decontamination(spark):
         "pre " + " ".join(ITEMS[2].split()[10:26]) + " post", " ".join(ITEMS[2].split()[:9]), ITEMS[0], ITEMS[3], " ".join(ITEMS[2].split()[::2]), None, "", "a", ITEMS[1] + " " + ITEMS[2],
     ]
     got = {r.doc_id: sorted(o.item_id for o in r.overlaps) for r in decontam.decontaminate(make(spark, texts), bench).collect()}
-    assert got == {0: [], 1: [1], 2: [1], 3: [1], 4: [2], 5: [2], 6: [], 7: [0], 8: [], 9: [], 10: [], 11: [], 12: [], 13: [1, 2]}
+    assert got == {0: [], 1: [1], 2: [1], 3: [1], 4: [2], 5: [2], 6: [], 7: [0], 8: [3], 9: [], 10: [], 11: [], 12: [], 13: [1, 2]}
+
+
+@pytest.mark.parametrize("small", (10**6, 0))
+def test_joined_and_sent_benchmarks_agree(spark, monkeypatch, small):
+    """Random passages with substitutions, ids that are text, hot passages, equal texts, extra columns."""
+    from nbrmine.llm import common
+
+    r = random.Random(5)
+    items = [" ".join(f"v{r.randrange(50)}" for _ in range(r.choice((3, 5, 6, 7, 8, 11, 20, 60)))) for _ in range(60)]
+    texts = []
+    for k in range(80):
+        w = r.choice(items).split()
+        for _ in range(r.choice((0, 0, 1, 3))):
+            w[r.randrange(len(w))] = "x"
+        texts.append(" ".join(["a", "b"] * r.randrange(9) + w[r.randrange(3) :] + ["中𠀀"] + r.choice(items).split()))
+    docs = make(spark, texts + [items[7]] * 30 + ["", None]).selectExpr("*", "'x' AS h1", "1 AS _spread", "2 AS item_id")
+    bench = spark.createDataFrame([(f"i{k % 55}", t) for k, t in enumerate(items)] + [(None, "x"), ("n", None)], "item_id string, text string")
+    rows = lambda df: sorted((x.doc_id, x.h1, x._spread, x.contaminated, tuple(x.overlaps)) for x in df.collect())
+    want = rows(decontam.decontaminate(docs, bench))
+    monkeypatch.setattr(decontam, "BLOCK_WORDS", 0)
+    monkeypatch.setattr(common, "SMALL_ROWS", small)
+    assert rows(decontam.decontaminate(docs, bench)) == want and sum(x[3] for x in want) > 30
+    # against all diagonals by brute force: what is flagged meets the rule, and whole items are never missed
+    for i, _, _, _, found in want[:80]:
+        h = decontam._words([texts[i]])[0]
+        by = {o.item_id: o.n_equal for o in found}
+        for k, t in enumerate(items[:55]):
+            w = decontam._words([t])[0]
+            x = decontam.best(h, w, range(-len(w), len(h)), decontam.Rule())
+            if f"i{k}" in by and k + 55 >= len(items):
+                assert x and by[f"i{k}"] <= x[2]
+            if len(w) >= 5 and f" {t} " in f" {texts[i]} ":
+                assert by[f"i{k}"] >= len(w)
 
 
 def test_decontamination_blocks_and_odd(spark, odd, monkeypatch):
@@ -128,10 +168,10 @@ def test_any_stretch_of_a_diagonal_counts():
         flags += [[int(r.random() < share) for _ in range(n)] for share in (0.6, 0.75, 0.8, 0.85, 0.95) for _ in range(40)]
     for same in flags:
         words = item[: len(same)]
-        index = decontam.Index([(0, " ".join(words))])
-        h, _ = decontam._words(["p p " + " ".join(w if s else "other" for w, s in zip(words, same)) + " z"])
-        found = decontam.overlaps(index, h, 0, len(h), [(2, 0, 0)], decontam.Rule())
-        assert [x[3] for x in found] == ([meets(same, len(same))] if meets(same, len(same)) else []), same
+        w = decontam._words([" ".join(words)])[0]
+        h = decontam._words(["p p " + " ".join(w if s else "other" for w, s in zip(words, same)) + " z"])[0]
+        found = decontam.verify(h, w, 2, decontam.Rule())
+        assert (found[2] if found else 0) == meets(same, len(same)), same
 
 
 def test_interrupted_passages_are_flagged(spark):

@@ -228,6 +228,34 @@ def test_pseudonyms(spark, odd):
     assert pii.pseudonymise(odd, b"key").count() == len(ODD) + 2 and pii.pseudonymise(odd.limit(0), b"key").count() == 0
 
 
+def test_date_forms_are_bijections():
+    """Numbers and dates of every written form, one to one; and equal strings only come from equal strings."""
+    for order in ("ymd", "dmy", "any"):
+        for widths in ((2, 2), (1, 1), (1, 2), (2, 1)):
+            form = pii.DateForm(order, widths)
+            dates = [form.date(i) for i in range(form.size)]
+            assert len(set(dates)) == form.size and all(form.number(*d) == i for i, d in enumerate(dates))
+    assert pii.DateForm("dmy", (2, 2)).size == pii.DateForm("ymd", (2, 2)).size == 146_097  # the days of 400 years
+    p, back = pii.Pseudonyms(b"key"), pii.Pseudonyms(b"key", invert=True)
+    for write in ("{d:02}/{m:02}/{y}", "{m:02}/{d:02}/{y}", "{d}/{m}/{y}", "{d}.{m}.{y}", "{y}-{m:02}-{d:02}", "{y}/{m:02}/{d:02}"):
+        given = {write.format(y=y, m=m, d=d) for y in (1800, 1999, 2000, 2024, 2199) for m in range(1, 13) for d in (1, 9, 10, 12, 13, 28)}
+        new = {v: p.apply(v)[0] for v in given}
+        assert len(set(new.values())) == len(given) and all(len(v) == len(n) and back.apply(n)[0] == v for v, n in new.items())
+
+
+def test_pseudonyms_can_be_inverted(spark):
+    r = random.Random(11)
+    p, back = pii.Pseudonyms(b"key"), pii.Pseudonyms(b"key", invert=True)
+    values = VALUES + ["1.22.133.4", "010.2.0.255", "".join(r.choice("0123456789abcdef") for _ in range(24)) + "a1"]
+    values += ["".join(r.choice("0123456789") for _ in range(n)) for n in (7, 9, 13, 16, 19, 25) for _ in range(40)]
+    for v in values:
+        new, found = p.apply(f"at {v} ,")
+        assert len(found) == 1 and len(new) == len(v) + 5 and back.apply(new)[0] == f"at {v} ,", v
+    docs = make(spark, ["call +1 (436) 555-8670 on 12/30/2199", None, ""])
+    again = pii.pseudonymise(pii.pseudonymise(docs, b"key"), b"key", invert=True)
+    assert {x.doc_id: x.text for x in again.collect()} == {x.doc_id: x.text for x in docs.collect()}
+
+
 PAGE = "<html><head><title>t</title><style>p{}</style></head><body><nav><ul><li>Home</li></ul></nav><div class='ad'>Buy</div><article><h1>%s</h1><p>One &amp; <b>two</b>\n three<br>four<p>Five &eacute;<!-- x --><script>var a='</p>';</script></article><section class=comments><p>Nice</p></section><footer>&copy; me</footer></body></html>"
 BARE = "<html><body><div>Welcome to the site</div><div class='sidebar'>side</div><p>%s</p><p>More of %s</p><div>All rights kept by us</div><div>Contact page</div></body></html>"
 
