@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import metrics, oracle
+from . import metrics, oracle, workloads
 from .functions.bits import members
 from .model import Encoded, encode
 from .operators import baselines, clique, graphpat, grid, measures, neighbors, relational, rules, star
@@ -389,3 +389,13 @@ SELECT hour, CAST(floor(x / 1000.0) AS BIGINT) AS cx, CAST(floor(y / 1000.0) AS
 _add("q80_windows_batch", lambda s, d: _windows(s, d, False), _WINDOWS_SQL)
 #: A window is closed, and so in the stream's result, when the latest time stamp less the watermark's hour has passed its end.
 _add("q80_windows_stream", lambda s, d: _windows(s, d, True), f"SELECT * FROM ({_WINDOWS_SQL}) WHERE (hour + 6) * 3600 <= (SELECT epoch(max(ts)) - 3600 FROM events)")
+
+# The experiment workloads: how many patterns each method finds in each setting on the tables.
+for _w in workloads.cases():
+    _key = _w.lower().replace("-", "")
+    if _w == "W-06":  # how many features are confident is a knob of planted maps only
+        _add(f"{_key}_planted", lambda s, d, w=_w: workloads.pattern_counts(s, d, w, planted=True, skip=("level-wise prevalent", "level-wise confident")))
+    elif _w == "W-16":
+        _add(f"{_key}_stream", QUERIES["q80_windows_stream"], ORACLES["q80_windows_stream"])
+    else:
+        _add(f"{_key}_counts", lambda s, d, w=_w: workloads.pattern_counts(s, d, w), workloads.counts_sql(_w))

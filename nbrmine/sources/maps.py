@@ -85,6 +85,16 @@ def doc12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify(d, "doc_id", "concat(lang, coalesce(cast(quality as string), 'u'))", "cast(n_chars as bigint)", "cast(cast(substring(source, 4) as bigint) * 20 as bigint)")
 
 
+def line_share(tenths: int) -> Callable[[SparkSession, str], DataFrame]:
+    """The line items of so many tenths of the orders. Their ids never leave a result, so any that differ will do."""
+
+    def points(spark: SparkSession, sf_dir: str) -> DataFrame:
+        rows = table(spark, sf_dir, "lineitem").where(F.col("l_orderkey") % 10 < tenths)
+        return classify(rows, "monotonically_increasing_id()", "concat(l_returnflag, l_linestatus)", _DAYS.format("l_shipdate"), "cast(floor(l_extendedprice / 40) as bigint)")
+
+    return points
+
+
 def ord5_noise(spark: SparkSession, sf_dir: str, noise: int = 2) -> DataFrame:
     """Orders of which a tenth is relabelled to noise features."""
     label = f"CASE WHEN o_orderkey % 10 = 0 THEN concat('Z', cast(floor(o_orderkey / 10) % {noise} as bigint)) ELSE o_orderpriority END"
@@ -121,3 +131,5 @@ SQL: dict[str, str] = {
     "lay8": f"SELECT event_id AS oid, {_layer_case(f'(event_id % {LAYER_ENDS[-1]} * 1753 % {LAYER_ENDS[-1]})')} AS feature, {_SQL_MINUTES} AS x, CAST(round(value * 100) AS BIGINT) AS y FROM events",
     "doc12": "SELECT d.doc_id AS oid, lang || coalesce(CAST(quality AS VARCHAR), 'u') AS feature, CAST(n_chars AS BIGINT) AS x, CAST(substring(source, 4) AS BIGINT) * 20 AS y FROM documents d LEFT JOIN labels USING (doc_id)",
 }
+SQL |= {f"line6_{j}": SQL["line6"] + f" WHERE l_orderkey % 10 < {j}" for j in (2, 5, 10)}
+SQL |= {f"ord5_noise_{q}": _orders_sql(f"CASE WHEN o_orderkey % 10 = 0 THEN 'Z' || CAST(o_orderkey // 10 % {q} AS VARCHAR) ELSE o_orderpriority END") for q in (1, 2, 4)}

@@ -33,15 +33,30 @@ class Case:
     eps: float
     theta: float
     points: Callable[[SparkSession, str], DataFrame]
+    sql: str | None = None  # the map's name in maps.SQL; planted maps have no SQL
 
 
 def _planted(label: str, varied: str, value: float, spec: datagen.MapSpec) -> Case:
     return Case(f"planted-{label}", varied, value, spec.eps, spec.theta, lambda spark, _: datagen.planted_map(spark, spec))
 
 
-def _table(name: str, varied: str, value: float, eps: float | None = None, theta: float | None = None, points=None) -> Case:
-    e, t = maps.DEFAULTS[name.split("_")[0]]
-    return Case(name, varied, value, eps if eps is not None else e, theta if theta is not None else t, points or maps.MAPS[name])
+def _table(name: str, varied: str, value: float, eps: float | None = None, theta: float | None = None) -> Case:
+    e, t = maps.DEFAULTS[name]
+    return Case(name, varied, value, eps if eps is not None else e, theta if theta is not None else t, maps.MAPS[name], name)
+
+
+#: Worked examples: objects (feature, x, y) near each other at a distance of 100, and the distance.
+EXAMPLES: dict[str, list[tuple[str, int, int]]] = {
+    "seven objects": [("a", 0, 0), ("a", 160, -60), ("b", 20, 80), ("b", 80, -30), ("c", -60, 60), ("c", 60, -120), ("c", 500, 500)],
+    "near, but no clique": [("a", 0, 0), ("b", -60, 0), ("c", -30, 70), ("d", -30, -70)],
+    "marked once": [("a", 0, 0), ("b", -60, 0), ("c", -70, 40), ("b", 60, 0), ("d", 70, 40)],
+    "one of two": [("a", 0, 0), ("b", -60, 0), ("b", 60, 0)],
+}
+
+
+def _example(name: str) -> Case:
+    rows = [(i, *r) for i, r in enumerate(EXAMPLES[name], 1)]
+    return Case(name, "eps", 100, 100, 0.3, lambda spark, _: spark.createDataFrame(rows, "oid long, feature string, x long, y long"), name)
 
 
 def _sized(spec: datagen.MapSpec, n: int) -> datagen.MapSpec:
@@ -49,15 +64,11 @@ def _sized(spec: datagen.MapSpec, n: int) -> datagen.MapSpec:
 
 
 def _line_share(j: int) -> Case:
-    def points(spark, sf_dir):
-        rows = maps.table(spark, sf_dir, "lineitem").where(F.col("l_orderkey") % 10 < j)
-        return maps.classify(rows, "monotonically_increasing_id()", "concat(l_returnflag, l_linestatus)", maps._DAYS.format("l_shipdate"), "cast(floor(l_extendedprice / 40) as bigint)")
-
-    return _table("line6", "tenths", j, points=points)
+    return Case("line6", "tenths", j, *maps.DEFAULTS["line6"], maps.line_share(j), f"line6_{j}")
 
 
 def _noise(q: int) -> Case:
-    return Case("ord5_noise", "noise", q, 20, 0.1, lambda spark, sf_dir: maps.ord5_noise(spark, sf_dir, q))
+    return Case("ord5_noise", "noise", q, 20, 0.1, lambda spark, sf_dir: maps.ord5_noise(spark, sf_dir, q), f"ord5_noise_{q}")
 
 
 STAR, CLIQUE = ("one-pass star", "level-wise star"), ("one-pass clique", "level-wise prevalent", "level-wise confident")
@@ -79,11 +90,11 @@ def cases() -> dict[str, tuple[tuple[str, ...], list[Case]]]:
         "W-06": (CLIQUE, [_planted("clique", "confident", m, replace(c, confident=m)) for m in (1, 3, 5, 7, 9)]),
         "W-07": ((*CLIQUE, "one-pass clique, prefilter"), [_planted("clique", "noise", n, replace(c, noise_features=n)) for n in (2, 4, 6, 8)] + [_noise(q) for q in (1, 2, 4)]),
         "W-08": (STAR, [_table("lay8", "eps", e, eps=e) for e in (150, 300, 450, 600)] + [_table("doc12", "eps", e, eps=e) for e in (25, 50, 100)]),
-        "W-09": (CLIQUE, [_table("lay8", "eps", e, eps=e) for e in (150, 300, 450, 600)]),
+        "W-09": (CLIQUE, [_table("lay8", "eps", e, eps=e) for e in (150, 300, 450, 600)] + [_table("doc12", "eps", e, eps=e) for e in (25, 50, 100)]),
         "W-10": (CLIQUE, [_table("lay8", "theta", t, theta=t) for t in _THETAS] + [_table("emb10", "theta", t, eps=0.02, theta=t) for t in _THETAS]),
         "W-11": (("longest star", "longest clique"), [_table("lay8", "eps", 600), _table("emb10", "eps", 0.04)]),
         "W-12": (("one-pass clique", "both measures, all thresholds"), [_table("emb10", "eps", 0.02, eps=0.02)]),
-        "W-13": (("one-pass star", "one-pass clique"), [_table("part6", "eps", 15)]),
+        "W-13": (("one-pass star", "one-pass clique"), [_table("part6", "eps", 15), *(_example(n) for n in EXAMPLES)]),
         "W-14": (("one-pass star", "three-scan star"), [_table("emb10", "eps", 0.04), _table("doc12", "eps", 100)]),
         "W-15": (("one-pass star", "micro star", "sweep star"), [_table("svc5", "eps", 200), _table("part6", "eps", 15), _planted("skewed", "eps", 10, skewed)]),
         "W-16": (("stream windows", "batch windows"), [_table("svc5", "eps", 200)]),
@@ -157,3 +168,55 @@ def run(spark: SparkSession, sf_dir: str, workload: str, *, methods_: list[str]
         finally:
             e.points.unpersist()
     return spark.createDataFrame(rows, SCHEMA)
+
+
+#: What a workload's query returns: a row for each setting and method.
+COLUMNS = "map string, varied string, value double, method string, n_points long, n_features int, eps double, theta double, patterns long"
+
+
+def pattern_counts(spark: SparkSession, sf_dir: str, workload: str, *, planted: bool = False, skip: tuple[str, ...] = ()) -> DataFrame:
+    """How many patterns each method finds in each setting on the tables (or on planted maps): what doesn't vary."""
+    wanted, settings = cases()[workload]
+    rows = []
+    for c in settings:
+        if planted != (c.sql is None):
+            continue
+        e = encode(c.points(spark, sf_dir))
+        e = Encoded(e.points.persist(), e.features, e.totals)
+        try:
+            for name in wanted:
+                if name not in skip:
+                    made = methods(spark, sf_dir, e, c)[name]()
+                    found = (made[0] if isinstance(made, tuple) else made)
+                    n = found.first()["k"] if name.startswith("longest") else found.count()
+                    rows.append((c.map, c.varied, float(c.value), name, sum(e.totals), e.n, float(c.eps), float(c.theta), n))
+        finally:
+            e.points.unpersist()
+    return spark.createDataFrame(rows, COLUMNS)
+
+
+def _case_sql(c: Case, names: tuple[str, ...]) -> str:
+    from . import oracle
+
+    if c.sql not in maps.SQL:
+        maps.SQL[c.sql] = "SELECT * FROM (VALUES " + ", ".join(f"({i}, '{f}', CAST({x} AS BIGINT), CAST({y} AS BIGINT))" for i, (f, x, y) in enumerate(EXAMPLES[c.sql], 1)) + ") AS t(oid, feature, x, y)"
+    stars = f"SELECT count(*) FROM sub JOIN f USING (fid) WHERE support / total >= {c.theta}"
+    longest = f"SELECT CAST(max(bit_count(sub.mask)) AS BIGINT) FROM sub JOIN f USING (fid) WHERE support / total >= {c.theta}"
+    cliques = lambda what, m: f"SELECT {what} FROM cat WHERE {m} >= {c.theta}"
+    many = f"SELECT count(*) FROM (SELECT DISTINCT t, m, k FROM (SELECT unnest({list(_THETAS)}) AS t), (SELECT 'p' AS m, k, prevalence AS v FROM cat UNION ALL SELECT 'c', k, confidence FROM cat) WHERE v >= t)"
+    of = {
+        "level-wise prevalent": cliques("count(*)", "prevalence"), "longest star": longest, "longest clique": cliques("CAST(max(k) AS BIGINT)", "confidence"),
+        "both measures, all thresholds": many,
+    }
+    count = lambda m: of.get(m) or (stars if "star" in m else cliques("count(*)", "confidence"))
+    needs = ([f"{oracle.SETS}, {oracle.SUBSETS}"] if any("star" in m for m in names) else []) + ([oracle.CLIQUES] if any("star" not in m for m in names) else [])
+    rows = ", ".join(f"('{m}', ({count(m)}))" for m in names)
+    return f"""SELECT * FROM (WITH RECURSIVE {oracle.base(c.sql, c.eps)}, {', '.join(needs)}
+SELECT '{c.map}' AS map, '{c.varied}' AS varied, CAST({c.value} AS DOUBLE) AS value, method, (SELECT count(*) FROM p) AS n_points, (SELECT CAST(count(*) AS INTEGER) FROM f) AS n_features,
+  CAST({float(c.eps)!r} AS DOUBLE) AS eps, CAST({c.theta} AS DOUBLE) AS theta, CAST(patterns AS BIGINT) AS patterns FROM (VALUES {rows}) AS v(method, patterns))"""
+
+
+def counts_sql(workload: str) -> str:
+    """The same for the settings on the tables, in SQL."""
+    wanted, settings = cases()[workload]
+    return "\nUNION ALL ".join(_case_sql(c, wanted) for c in settings if c.sql)
