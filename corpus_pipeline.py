@@ -1,7 +1,11 @@
 """The corpus pipeline: language, near duplicates, benchmark passages, personal data, tokens.
 
 Every stage works on all that its predecessor kept and is written as Parquet before the next one reads it. All but
-the last return the columns of their input.
+the last return the columns of their input, whatever they are called.
+
+Null or empty texts: the first stage drops them, as it drops texts without a letter; a later stage alone keeps them.
+Null languages teach nothing. Null and repeated ids: rows are told apart by a key of their own; of equal rows one
+stays. A null in any other column stays as it is. An empty table gives an empty table.
 """
 
 from __future__ import annotations
@@ -11,8 +15,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nbrmine.llm import bpe, decontam, jaccard, langid, pii
-from nbrmine.llm.common import documents, materialise
-from nbrmine.llm.queries import PII_KEY, RANKS
+from nbrmine.llm.common import compact, documents, materialise, store_for
+from nbrmine.llm.queries import RANKS, pii_key
 
 #: Ids that are sent to the executors at most; more are joined by a shuffle.
 SMALL_IDS = 1_000_000
@@ -21,7 +25,7 @@ SMALL_IDS = 1_000_000
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops texts whose language can't be told: null texts and those without a letter."""
     samples = langid.learn(docs, F.lit(True))
-    return langid.identify(docs, samples).where(F.col("lang_pred") != langid.UNDETERMINED).select(*docs.columns)
+    return compact(langid.identify(docs, samples).where(F.col("lang_pred") != langid.UNDETERMINED).select(*docs.columns), docs)
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,39 +33,39 @@ def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
     If an id is null or comes twice, rows are told apart by a key of their own; a null id is the greatest.
     """
-    how, key, rows = jaccard.Similarity(k=5, num=80, den=100), "doc_id", docs
+    how, key, rows, store = jaccard.Similarity(k=5, num=80, den=100), "doc_id", docs, store_for(docs)
     if docs.groupBy("doc_id").count().where("doc_id IS NULL OR count > 1").limit(1).count():
-        key, rows = "_row", materialise(docs.withColumn("_row", F.monotonically_increasing_id()), "rows")
-    found = materialise(jaccard.near_duplicates(rows, how, doc_id=key), "groups")
+        key, rows = "_row", store(docs.withColumn("_row", F.monotonically_increasing_id()), "rows")
+    found = store(jaccard.near_duplicates(rows, how, doc_id=key), "groups")
     if key == "doc_id":
         gone = found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone"))
     else:
         least = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "_row"))["_row"].alias("_least")
         firsts = found.join(rows.select("_row", "doc_id"), "_row").groupBy("component_id").agg(least).select("_least")
-        gone = materialise(found.join(firsts, F.col("_row") == F.col("_least"), "left_anti").select(F.col("_row").alias("_gone")), "gone")
+        gone = store(found.join(firsts, F.col("_row") == F.col("_least"), "left_anti").select(F.col("_row").alias("_gone")), "gone")
     small = gone.limit(SMALL_IDS + 1).count() <= SMALL_IDS
-    return rows.join(F.broadcast(gone) if small else gone, F.col(key) == F.col("_gone"), "left_anti").select(*docs.columns)
+    return compact(rows.join(F.broadcast(gone) if small else gone, F.col(key) == F.col("_gone"), "left_anti").select(*docs.columns), docs)
 
 
 def without_benchmarks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents with a passage of the benchmark."""
     found = decontam.decontaminate(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
-    return found.where(~F.col("contaminated")).select(*docs.columns)
+    return compact(found.where(~F.col("contaminated")).select(*docs.columns), docs)
 
 
 def pseudonyms(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Replaces personal data in the texts; n_chars follows."""
-    new = pii.pseudonymise(docs, PII_KEY)
+    new = pii.pseudonymise(docs, pii_key(spark))
     if "n_chars" in docs.columns:
         new = new.withColumn("n_chars", F.when(F.size("pii") > 0, F.char_length("text").cast("long")).otherwise(F.col("n_chars")))
-    return new.select(*docs.columns)
+    return compact(new.select(*docs.columns), docs)
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The ids of each text, and digests of the ids and of what they decode to."""
     path = _tokenizer_assets.path(RANKS[0])
     kept = [c for c in docs.columns if c != "text"]
-    return bpe.encode(docs, path, RANKS[1], columns=("n_tokens", "ids", "ids_sha256", "decoded_sha256")).select(*kept, "n_tokens", "ids", "ids_sha256", "decoded_sha256")
+    return compact(bpe.encode(docs, path, RANKS[1], columns=("n_tokens", "ids", "ids_sha256", "decoded_sha256")).select(*kept, "n_tokens", "ids", "ids_sha256", "decoded_sha256"), docs)
 
 
 STAGES = [

@@ -33,12 +33,34 @@ def shared_dir(spark: SparkSession) -> str:
     return _own_dir
 
 
-def materialise(df: DataFrame, tag: str) -> DataFrame:
+#: Rows of a file of a narrow table; bytes of input for each file of any table.
+FILE_ROWS, FILE_BYTES = 250_000, 8 << 20
+
+
+def useful_parts(docs: DataFrame) -> int:
+    """How many partitions are worth a file each in what is made of ``docs``: FILE_BYTES of input for each, or four for
+    each core. On a large input that is more than there are, so nothing changes; a small one makes no crowd of files."""
+    size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return max(4 * docs.sparkSession.sparkContext.defaultParallelism, min(1 << 30, -(-size // FILE_BYTES)))
+
+
+def compact(df: DataFrame, docs: DataFrame) -> DataFrame:
+    """``df``, made of ``docs``, in no more partitions than are useful; no exchange."""
+    return df.coalesce(useful_parts(docs))
+
+
+def materialise(df: DataFrame, tag: str, rows: int | None = None, files: int | None = None) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it again.
 
-    It cuts the lineage and survives lost executors. The files go when the session's JVM ends.
+    It cuts the lineage and survives lost executors. The files go when the session's JVM ends. ``rows`` bounds the rows
+    of a narrow table, where that is known: a small one is gathered into few files by one more exchange. ``files``:
+    partitions beyond that number are joined as they are written.
     """
     spark = df.sparkSession
+    if rows is not None and (few := max(1, -(-rows // FILE_ROWS))) < int(spark.conf.get("spark.sql.shuffle.partitions")):
+        df = df.repartition(few)
+    elif files:
+        df = df.coalesce(files)
     path = f"{shared_dir(spark)}/nbrmine-{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     jvm = spark.sparkContext._jvm
@@ -47,6 +69,12 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def store_for(docs: DataFrame):
+    """``materialise`` for tables that are made of ``docs``."""
+    files = useful_parts(docs)
+    return lambda df, tag, rows=None: materialise(df, tag, rows, files)
+
+
 #: Rows of a side that is broadcast at most; parts of a key in larger joins.
 SMALL_ROWS, SALTS = 1_000_000, 16
 

@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_type
 
 from . import hashing
-from .common import give_back, materialise, parts, small, spread, texts_of, with_arrow
+from .common import give_back, parts, small, spread, store_for, texts_of, with_arrow
 
 #: Open places of each mask. Three masks of weight 8 over 11 to 12 words; a solid one for short items.
 MASKS = ((0, 1, 2, 4, 5, 7, 9, 10), (0, 2, 3, 5, 6, 8, 10, 11), (0, 1, 3, 4, 6, 9, 10, 11), (0, 1, 2, 3, 4, 5, 6, 7))
@@ -213,7 +213,8 @@ def _bitmap(keys: DataFrame, bits: int) -> np.ndarray:
 
 def _joined(docs: DataFrame, items: DataFrame, rule: Rule, text: str, ddl: str, arrow: pa.DataType) -> DataFrame:
     """The overlaps by joins, for a benchmark of any size. Equal texts are one, known by two hashes."""
-    items = materialise(items.withColumn("item", F.monotonically_increasing_id()), "items")
+    store = store_for(docs)
+    items = store(items.withColumn("item", F.monotonically_increasing_id()), "items")
     all_masks = masks(rule)
 
     def of_items(batches):
@@ -227,7 +228,7 @@ def _joined(docs: DataFrame, items: DataFrame, rule: Rule, text: str, ddl: str,
             if out[0]:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names=["mask", "key", "item", "place"])
 
-    table = materialise(items.select("item", "item_text").mapInArrow(of_items, "mask int, key bigint, item bigint, place int"), "seeds")
+    table = store(items.select("item", "item_text").mapInArrow(of_items, "mask int, key bigint, item bigint, place int"), "seeds")
     bits = min(MOST_BITS, max(16, (8 * table.count()).bit_length()))
     sent = docs.sparkSession.sparkContext.broadcast(_bitmap(table, bits))  # 2**MOST_BITS bits at most
     keyed = docs.withColumns({"h1": F.xxhash64(text), "h2": F.xxhash64(F.lit(1), text)})
@@ -252,8 +253,8 @@ def _joined(docs: DataFrame, items: DataFrame, rule: Rule, text: str, ddl: str,
 
     hits = keyed.select("h1", "h2", text).mapInArrow(of_texts, "mask int, key bigint, h1 bigint, h2 bigint, at int")
     pairs = spread(hits, table, ["mask", "key"], "h1").select("h1", "h2", "item", (F.col("at") - F.col("place")).alias("diagonal")).distinct()
-    pairs = materialise(pairs.groupBy("h1", "h2", "item").agg(F.sort_array(F.collect_list("diagonal")).alias("diagonals")), "pairs")
-    met = small(materialise(pairs.select("h1", "h2").distinct(), "met"))
+    pairs = store(pairs.groupBy("h1", "h2", "item").agg(F.sort_array(F.collect_list("diagonal")).alias("diagonals")), "pairs")
+    met = small(store(pairs.select("h1", "h2").distinct(), "met"))
     texts = keyed.join(met, ["h1", "h2"], "left_semi").dropDuplicates(["h1", "h2"]).select("h1", "h2", F.col(text).alias("text"))
     laid = pairs.join(texts, ["h1", "h2"]).join(items, "item").select("h1", "h2", "item_id", "text", "item_text", "diagonals")
     kind = arrow.value_type.field("item_id").type
@@ -274,7 +275,7 @@ def _joined(docs: DataFrame, items: DataFrame, rule: Rule, text: str, ddl: str,
     id_type = items.schema["item_id"].dataType.simpleString()
     rows = laid.mapInArrow(compare, f"h1 bigint, h2 bigint, item_id {id_type}, first_word int, last_word int, n_equal int")
     overlaps = rows.groupBy("h1", "h2").agg(F.collect_list(F.struct("item_id", "first_word", "last_word", "n_equal")).alias("overlaps"))
-    out = spread(keyed.withColumn("_spread", F.monotonically_increasing_id()), materialise(overlaps, "overlaps"), ["h1", "h2"], "_spread", "left")
+    out = spread(keyed.withColumn("_spread", F.monotonically_increasing_id()), store(overlaps, "overlaps"), ["h1", "h2"], "_spread", "left")
     return out.withColumn("overlaps", F.coalesce("overlaps", F.array().cast(ddl))).drop("h1", "h2", "_spread")
 
 

@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import hashing
-from .common import give_back, held, materialise, parts, texts_of
+from .common import give_back, held, parts, store_for, texts_of
 
 #: Frequent words that are broadcast; words that a task counts before it hands them on.
 HEAD, FLUSH = 200_000, 250_000
@@ -329,9 +329,10 @@ _DOC = "rid bigint, id {id}, held_out boolean, n_tokens bigint, n_known bigint,
 
 def score_texts(docs: DataFrame, training: Column, held_out: Column, vocabulary: Vocabulary, *, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """One row for each text: held_out, n_tokens, n_known, train_tokens, base_score and score (base 10)."""
-    counted = materialise(count_words(docs, training, text), "words")
+    store = store_for(docs)
+    counted = store(count_words(docs, training, text), "words")
     model = learn(counted, vocabulary)
-    words = materialise(_score_words(counted, vocabulary, model), "scored")
+    words = store(_score_words(counted, vocabulary, model), "scored")
     ends = model.n_ends
     n, v = model.n_words + ends, model.n_distinct + (ends > 0)
     floor = math.log10(n + v + 1)
@@ -368,7 +369,7 @@ def score_texts(docs: DataFrame, training: Column, held_out: Column, vocabulary:
             )
 
     read = docs.select(F.col(doc_id).alias("_id"), F.col(text), F.coalesce(held_out, F.lit(False)).alias("_held"))
-    rows = materialise(read.mapInArrow(run, _DOC.format(id=id_type)), "texts")
+    rows = store(read.mapInArrow(run, _DOC.format(id=id_type)), "texts")
     rare = rows.select("rid", F.explode("rare").alias("r")).select("rid", F.col("r.word").alias("word"), F.col("r.k").alias("k"))
     rare = rare.join(words, "word")
     k, c = F.col("k"), F.col("c")

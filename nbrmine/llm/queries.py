@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import warnings
+
 from nbrmine import _tokenizer_assets
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -113,12 +115,20 @@ def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-#: The key of the pseudonyms; a deployment passes a secret of its own.
-PII_KEY = b"example key, replace it"
+#: The setting that holds the key of the pseudonyms, and the key of examples and tests.
+PII_SETTING, EXAMPLE_KEY = "spark.nbrmine.pii.key", "example key, replace it"
+
+
+def pii_key(spark: SparkSession) -> bytes:
+    """The key of the session's setting; without one the example's, with a warning, since everybody knows that one."""
+    found = spark.conf.get(PII_SETTING, None)
+    if not found:
+        warnings.warn(f"{PII_SETTING} is not set: pseudonyms are made with the example key and hide nothing", stacklevel=2)
+    return (found or EXAMPLE_KEY).encode()
 
 
 def op10_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
-    new = pii.pseudonymise(documents(spark, sf_dir).select("doc_id", "text"), PII_KEY)
+    new = pii.pseudonymise(documents(spark, sf_dir).select("doc_id", "text"), pii_key(spark))
     return new.select("doc_id", "text", F.size("pii").cast("long").alias("n_values"), F.array_sort(F.array_distinct(F.col("pii.kind"))).alias("kinds"))
 
 

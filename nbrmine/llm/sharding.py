@@ -17,6 +17,8 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import materialise
+
 #: Bits of the first round and of each later one; usable bits of a hash.
 FIRST_BITS, MORE_BITS, HASH_BITS = 12, 6, 60
 
@@ -119,15 +121,16 @@ def splitters(cells: list[Cell], n_shards: int, slack: float) -> list[int]:
 
 def histogram_shards(
     docs: DataFrame, n_shards: int = 16, *, text: str = "text", doc_id: str = "doc_id", parts: int = 128,
-    slack: float = 0.01, max_cell_bytes: int = 256 << 20,
+    slack: float = 0.01, max_cell_bytes: int = 256 << 20, hot_rows: int = 4_000_000,
 ) -> DataFrame:
     """All columns of ``docs`` with size, text_crc32, shard and slot; shards hold nearly equal bytes.
 
     The driver holds one count for each cell: about ``n_shards * parts`` of them, or one for each ``max_cell_bytes``
-    of text if these are more. Columns of ``docs`` with one of the new names are replaced.
+    of text if these are more. A cell of more than ``hot_rows`` rows, which can only be divided if its rows differ in
+    text or id, gets its slots in two steps, by many tasks. Columns of ``docs`` with one of the new names are replaced.
     """
     spark = docs.sparkSession
-    docs = docs.drop(*(c for c in ("size", "text_crc32", "shard", "slot", "_k1", "_k2", "_c1", "_c2", "_cell", "_first") if c in docs.columns))
+    docs = docs.drop(*(c for c in ("size", "text_crc32", "shard", "slot", "_k1", "_k2", "_c1", "_c2", "_cell", "_first", "_at", "_part", "_rank", "_before") if c in docs.columns))
     body = F.coalesce(F.col(text).cast("string"), F.lit(""))
     keyed = (
         docs.withColumn("size", F.octet_length(body).cast("long") + 1)
@@ -152,4 +155,17 @@ def histogram_shards(
     placed = placed.withColumn("_at", F.coalesce(*(F.col(f"_at{k}") for k in range(len(tables)))))
     placed = placed.select(*docs.columns, "size", "text_crc32", "_k1", "_k2", *(F.col(f"_at.{c}").alias(c) for c in found))
     inside = Window.partitionBy("_cell").orderBy("_k1", "_k2", doc_id)
-    return placed.withColumn("slot", F.col("_first") + F.row_number().over(inside) - 1).select(*docs.columns, "size", "text_crc32", "shard", "slot")
+    hot = [i for i, c in enumerate(cells) if c.n_rows > hot_rows]
+    if not hot:
+        slotted = placed.withColumn("slot", F.col("_first") + F.row_number().over(inside) - 1)
+        return slotted.select(*docs.columns, "size", "text_crc32", "shard", "slot")
+    # the rows of a hot cell share text and id: any order will do, so each written part of them is numbered by itself
+    rest = placed.where(~F.col("_cell").isin(hot)).withColumn("slot", F.col("_first") + F.row_number().over(inside) - 1)
+    many = materialise(placed.where(F.col("_cell").isin(hot)).withColumn("_part", F.spark_partition_id()), "hot")
+    sizes = many.groupBy("_cell", "_part").agg(F.count(F.lit(1)).alias("_n"))
+    before = F.sum("_n").over(Window.partitionBy("_cell").orderBy("_part").rowsBetween(Window.unboundedPreceding, -1))
+    starts = sizes.withColumn("_before", F.coalesce(before, F.lit(0))).drop("_n")
+    of_part = F.row_number().over(Window.partitionBy("_cell", "_part").orderBy("_k1", "_k2", doc_id))
+    many = many.withColumn("_rank", of_part).join(starts, ["_cell", "_part"]).withColumn("slot", F.col("_first") + F.col("_before") + F.col("_rank") - 1)
+    out = [*docs.columns, "size", "text_crc32", "shard", "slot"]
+    return rest.select(*out).unionByName(many.select(*out))

@@ -3,12 +3,15 @@
 A page is read as a sequence of tags and text blocks. Its tokens are the paths of its elements and the text blocks
 with their paths. Over the pages of one host each token has an occurrence vector (how often it is in each page);
 tokens with equal vectors form an equivalence class. A class is valid if it is large and frequent enough and its
-tokens keep one order in all pages; the class of the vector that is positive in most pages is the template's frame,
-and classes whose tokens lie between two tokens of a valid class nest in it. What no valid class holds are the
-slots. The text of a page is that of the slots that the template leaves, without menus, headers, footers, sidebars,
-notices, adverts, forms, scripts, styles and reader comments. If those inside article or main elements hold half of
-the letters left or more, they alone are taken. If the template leaves nothing, or of a page with such an element
-nothing but headings, the template's own text counts as slots.
+tokens keep one order in all pages. The valid classes that are in nearly all pages are the template's frame; a valid
+class of fewer pages nests in it if all of its places lie inside the frame. What the template doesn't hold are the
+slots. The texts of the frame are fixed everywhere; those of nested classes (copies of an article on some pages of a
+host make such classes too) are fixed outside the main elements of pages that have some.
+
+The text of a page is that of the slots left, without menus, headers, footers, sidebars, notices, adverts, forms,
+scripts, styles and reader comments. If those inside article or main elements hold half of the letters left or more,
+they alone are taken. If the template leaves nothing, or of a page with such an element nothing but headings, the
+template's own text counts as slots.
 
 Vectors are never built: a token carries the exclusive or of a 128-bit hash of (page, count) over its pages, which
 is equal for equal vectors and needs one aggregate, with partial sums on the map side. So a host may have any number
@@ -16,11 +19,12 @@ of pages.
 
 Nulls: a null html counts as empty and gives an empty text; a null url or one without a host is a host of its own
 (the empty one). Pages with equal url and id count as one page in the vectors, which has the tokens of
-all of them. Empty tables give empty results.
+all of them. Empty tables give empty results. Columns named text or n_chars are replaced, others are kept.
 """
 
 from __future__ import annotations
 
+import hashlib
 import html as references
 import re
 
@@ -28,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, texts_of, with_arrow
+from .common import store_for, texts_of, with_arrow
 
 #: Elements without an end tag, elements whose content is no markup, elements that start a block.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -78,12 +82,12 @@ def _look(tag: str, attributes: str) -> tuple[str, int]:
 
 
 class Block:
-    """A text block: its path, text, and whether it is inside a main element or an aside one."""
+    """A text block: its path, text, whether it is inside a main element or an aside one, and the elements before its end."""
 
-    __slots__ = ("aside", "main", "path", "text")
+    __slots__ = ("aside", "at", "main", "path", "text")
 
-    def __init__(self, path: str, text: str, main: bool, aside: bool):
-        self.path, self.text, self.main, self.aside = path, text, main, aside
+    def __init__(self, path: str, text: str, main: bool, aside: bool, at: int):
+        self.path, self.text, self.main, self.aside, self.at = path, text, main, aside, at
 
 
 def parse(page: str) -> tuple[list[str], list[Block]]:
@@ -99,7 +103,7 @@ def parse(page: str) -> tuple[list[str], list[Block]]:
             text = _SPACE.sub(" ", references.unescape("".join(pieces))).strip()
             if text:
                 path, marks = where
-                blocks.append(Block(path, text, bool(marks & MAIN), bool(marks & ASIDE)))
+                blocks.append(Block(path, text, bool(marks & MAIN), bool(marks & ASIDE), len(paths)))
             pieces.clear()
 
     at, end = 0, len(page)
@@ -162,8 +166,8 @@ def parse(page: str) -> tuple[list[str], list[Block]]:
         if tag == "header" and not around & MAIN:
             marks |= ASIDE
         path = f"{stack[-1][1]}/{name}" if stack else name
-        if len(path) > 400:
-            path = path[:400]
+        if len(path) > 400:  # the hash stands for what is around, so that different paths stay different
+            path = f"#{hashlib.blake2b(path.encode('utf-8', 'replace'), digest_size=12).hexdigest()}/{name}"
         if m[3].rstrip().endswith("/") and tag not in BLOCKS:
             continue
         stack.append((tag, path, marks | around))
@@ -173,10 +177,11 @@ def parse(page: str) -> tuple[list[str], list[Block]]:
 
 
 def _tokens(page: str) -> dict[str, tuple[int, int]]:
-    """Each token's count and first place."""
+    """Each token's count and first place in the page's order."""
     paths, blocks = parse(page)
+    places = [(k + 1, 0, t) for k, t in enumerate(paths)] + [(b.at, 1, f"{b.path}\n{b.text}") for b in blocks]
     found: dict[str, list[int]] = {}
-    for k, t in enumerate([*paths, *(f"{b.path}\n{b.text}" for b in blocks)]):
+    for k, (_, _, t) in enumerate(sorted(places, key=lambda x: x[:2])):
         if t in found:
             found[t][0] += 1
         else:
@@ -193,7 +198,8 @@ LEAST_TOKENS, LEAST_PAGES, FRAME_SHARE = 3, 3, 0.9
 
 
 def occurrences(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", html: str = "html") -> DataFrame:
-    """(host, token, kind, support, total, v1, v2): tokens and their vectors' fingerprints. kind: 0 path, 1 text."""
+    """(host, token, is_text, support, v1, v2, lo, hi): tokens, the pages that have them, their vectors' fingerprints,
+    and the least and greatest of their first places."""
     read = pages.select(host_of(F.col(url)).alias("host"), F.xxhash64(page_id, url).alias("_page"), F.col(html).alias("_html"))
 
     def work(batch):
@@ -209,35 +215,39 @@ def occurrences(pages: DataFrame, *, page_id: str = "page_id", url: str = "url",
     if read.groupBy("_page").count().where("count > 1").limit(1).count():  # equal rows would cancel each other
         rows = rows.groupBy("host", "_page", "token", "is_text").agg(F.max("n").alias("n"), F.min("k").alias("k"))
     return rows.groupBy("host", "token", "is_text").agg(
-        F.count(F.lit(1)).alias("support"), F.sum("n").alias("total"),
-        F.bit_xor(F.xxhash64("_page", "n")).alias("v1"), F.bit_xor(F.xxhash64("n", "_page", F.lit(1))).alias("v2"), F.min("k").alias("lo"), F.max("k").alias("hi"),
+        F.count(F.lit(1)).alias("support"), F.bit_xor(F.xxhash64("_page", "n")).alias("v1"), F.bit_xor(F.xxhash64("n", "_page", F.lit(1))).alias("v2"),
+        F.min("k").alias("lo"), F.max("k").alias("hi"),
     )
 
 
 def classes(found: DataFrame) -> DataFrame:
-    """(host, v1, v2, n_tokens, support, nested, valid, most): the equivalence classes, and whether each is valid.
+    """(host, v1, v2, n_tokens, support, valid, frame, nested): the equivalence classes and their part in the template.
 
-    Its tokens keep one order if their first places in the order of the least ones are also in the order of the
-    greatest ones; a class is nested if it is in fewer pages than the frame of its host. The tokens of a class are
-    all in one page, so a class is no larger than a page.
+    The tokens of a class keep one order if their first places in the order of the least ones are also in the order of
+    the greatest ones. They are all in one page, so a class is no larger than a page.
     """
-    frame = found.groupBy("host").agg(F.max("support").alias("most"))
+    most = found.groupBy("host").agg(F.max("support").alias("most"))
     grouped = found.where(F.col("support") >= LEAST_PAGES).groupBy("host", "v1", "v2").agg(
         F.count(F.lit(1)).alias("n_tokens"), F.max("support").alias("support"), F.sort_array(F.collect_list(F.struct("lo", "hi"))).alias("places"),
+        F.min("lo").alias("lo"), F.max("hi").alias("hi"),
     )
     turns = F.exists(F.sequence(F.lit(0), F.greatest(F.size("places") - 2, F.lit(0))), lambda i: F.get("places", i)["hi"] > F.get("places", i + 1)["hi"])
-    grouped = grouped.withColumn("ordered", ~F.coalesce(turns, F.lit(False))).drop("places")
-    joined = grouped.join(frame, "host")
-    large = (F.col("n_tokens") >= LEAST_TOKENS) | (F.col("support") >= FRAME_SHARE * F.col("most"))
-    return joined.select("host", "v1", "v2", "n_tokens", "support", (F.col("support") < F.col("most")).alias("nested"), (large & F.col("ordered")).alias("valid"), "most")
+    grouped = grouped.withColumn("ordered", ~F.coalesce(turns, F.lit(False))).drop("places").join(most, "host")
+    often = F.col("support") >= FRAME_SHARE * F.col("most")
+    grouped = grouped.withColumn("valid", ((F.col("n_tokens") >= LEAST_TOKENS) | often) & F.col("ordered")).withColumn("frame", F.col("valid") & often)
+    frame = grouped.where("frame").groupBy("host").agg(F.min("lo").alias("first"), F.max("hi").alias("last"))
+    inside = F.col("valid") & ~F.col("frame") & (F.col("lo") >= F.col("first")) & (F.col("hi") <= F.col("last"))
+    nested = F.coalesce(inside, F.lit(False))
+    return grouped.join(frame, "host", "left").select("host", "v1", "v2", "n_tokens", "support", "valid", "frame", nested.alias("nested"))
 
 
 def template(pages: DataFrame, **names) -> DataFrame:
-    """(host, fixed): the text tokens that the valid classes of a host's frame hold; they are not slots."""
-    found = materialise(occurrences(pages, **names).where(F.col("support") >= LEAST_PAGES), "tokens")
-    good = classes(found).where(F.col("valid") & (F.col("support") >= FRAME_SHARE * F.col("most"))).select("host", "v1", "v2")
-    texts = found.where("is_text").join(good, ["host", "v1", "v2"], "left_semi")
-    return texts.groupBy("host").agg(F.collect_set("token").alias("fixed"))
+    """(host, fixed, nested): the text tokens of the frame and of the classes nested in it; they are not slots."""
+    found = store_for(pages)(occurrences(pages, **names).where(F.col("support") >= LEAST_PAGES), "tokens")
+    good = classes(found).where("frame OR nested").select("host", "v1", "v2", "frame")
+    texts = found.where("is_text").join(good, ["host", "v1", "v2"])
+    of = lambda c: F.collect_set(F.when(c, F.col("token")))
+    return texts.groupBy("host").agg(of(F.col("frame")).alias("fixed"), of(~F.col("frame")).alias("nested"))
 
 
 #: Hosts whose templates are broadcast at most; beyond, pages and templates are joined by host.
@@ -246,11 +256,11 @@ SMALL_HOSTS = 20_000
 
 def extract(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", html: str = "html") -> DataFrame:
     """All columns but ``html``, with text and n_chars."""
-    pages = pages.drop(*(c for c in ("text", "n_chars", "_fixed", "_host", "_slots", "_left", "_main") if c in pages.columns))
+    pages = pages.drop(*(c for c in ("text", "n_chars", "_fixed", "_nested", "_host", "_slots", "_left", "_main") if c in pages.columns))
     fixed = template(pages, page_id=page_id, url=url, html=html)
-    fixed = materialise(fixed, "template")
-    size = fixed.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.size("fixed")), F.lit(0))).first()
-    hosts = fixed.select(F.col("host").alias("_host"), F.col("fixed").alias("_fixed"))
+    fixed = store_for(pages)(fixed, "template")
+    size = fixed.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.size("fixed") + F.size("nested")), F.lit(0))).first()
+    hosts = fixed.select(F.col("host").alias("_host"), F.col("fixed").alias("_fixed"), F.col("nested").alias("_nested"))
     side = F.broadcast(hosts) if size[0] <= SMALL_HOSTS and size[1] <= 10 * SMALL_HOSTS else hosts
     joined = pages.join(side, host_of(F.col(url)) == F.col("_host"), "left").drop("_host")
 
@@ -262,10 +272,12 @@ def extract(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", htm
         return [pa.array(slots, pa.list_(pa.struct([("path", pa.string()), ("text", pa.string()), ("main", pa.bool_()), ("heading", pa.bool_())])))]
 
     read = with_arrow(joined, [("_slots", "array<struct<path:string,text:string,main:boolean,heading:boolean>>")], work)
-    held = F.coalesce(F.col("_fixed"), F.array().cast("array<bigint>"))
-    left = F.filter("_slots", lambda s: ~F.array_contains(held, F.xxhash64(F.concat(s["path"], F.lit("\n"), s["text"]))))
+    none = F.array().cast("array<bigint>")
+    has_main = F.exists("_slots", lambda s: s["main"])
+    held = lambda name, s: F.array_contains(F.coalesce(F.col(name), none), F.xxhash64(F.concat(s["path"], F.lit("\n"), s["text"])))
+    left = F.filter("_slots", lambda s: ~(held("_fixed", s) | (has_main & ~s["main"] & held("_nested", s))))
     # if the template leaves nothing, or of a page with a main element headings only, it has taken the article itself
-    enough = F.exists("_left", lambda s: ~s["heading"]) | (~F.exists("_slots", lambda s: s["main"]) & (F.size("_left") > 0))
+    enough = F.exists("_left", lambda s: ~s["heading"]) | (~has_main & (F.size("_left") > 0))
     length = lambda slots: F.aggregate(slots, F.lit(0).cast("long"), lambda n, s: n + F.char_length(s["text"]))
     chosen = read.withColumn("_left", left).withColumn("_left", F.when(enough, F.col("_left")).otherwise(F.col("_slots")))
     chosen = chosen.withColumn("_main", F.filter("_left", lambda s: s["main"]))

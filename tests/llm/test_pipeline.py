@@ -39,3 +39,15 @@ def test_equal_and_null_ids(spark):
     assert got.columns == docs.columns
     want = [(1, texts[0]), (0, texts[2]), (2, texts[3]), (7, texts[6]), (None, texts[7]), (None, None), (3, None)]
     assert sorted(((r.doc_id, r.text) for r in got.collect()), key=str) == sorted(want, key=str)
+
+
+def test_odd_rows_pass_all_stages(spark, odd):
+    """Nulls, empty and long texts, repeated rows, clashing columns, and an empty table."""
+    columns, docs, none = odd.columns, odd, odd.limit(0)
+    for name, stage in corpus_pipeline.STAGES:
+        docs, none = stage(spark, docs, SF), stage(spark, none, SF)
+        assert none.count() == 0 and none.columns == docs.columns
+        if name != "byte_bpe":
+            assert docs.columns == columns
+    # texts without a letter go, equal ones (ids 7 and 8, and the repeated row 3) stay once
+    assert sorted((r.doc_id for r in docs.collect()), key=str) == sorted([3, 4, 6, 7, 10, None], key=str)

@@ -198,6 +198,36 @@ def test_shards(spark, odd):
     assert sharding.histogram_shards(odd.limit(0), 16).count() == 0
 
 
+def test_hot_cells_are_slotted_in_parts(spark):
+    """A third of all rows equal in text and id: gapless slots, equal shards, whether one task numbers them or many."""
+    texts = ["same " * 20] * 200 + [f"t{i} " * 9 for i in range(400)]
+    docs = make(spark, texts, ids=[7] * 200 + list(range(100, 500))).repartition(5)
+    got = {hot: sharding.histogram_shards(docs, 4, hot_rows=hot).collect() for hot in (50, 10**6)}
+    for rows in got.values():
+        slots = collections.defaultdict(list)
+        for x in rows:
+            slots[x.shard].append(x.slot)
+        assert len(rows) == 600 and all(sorted(s) == list(range(len(s))) for s in slots.values())
+    assert {(x.doc_id, x.shard) for x in got[50]} == {(x.doc_id, x.shard) for x in got[10**6]}
+
+
+def test_shards_against_a_plain_sort(spark):
+    """Rows in the order of the hashes, cut where the bytes of all rows before come nearest to equal shares."""
+    r = random.Random(3)
+    docs = make(spark, ["x" * r.randrange(400) for _ in range(700)])
+    order = docs.select("doc_id", F.xxhash64("text").alias("k1"), F.xxhash64("doc_id", F.lit("id")).alias("k2"), (F.octet_length("text") + 1).alias("n")).collect()
+    order.sort(key=lambda x: (x.k1 % 2**64, x.k2 % 2**64))
+    total, below, ends = sum(x.n for x in order), 0, []
+    for x in order:
+        ends.append((x.doc_id, below, below + x.n))
+        below += x.n
+    got = {x.doc_id: x.shard for x in sharding.histogram_shards(docs, 5, parts=512, slack=0.0).collect()}
+    shards = [got[i] for i, _, _ in ends]
+    assert shards == sorted(shards)  # the shards are consecutive in the order
+    for i, a, b in ends:  # and each row lies in the shard of its bytes, but for one cell at the border
+        assert any(abs(p - got[i] * total / 5 - total / 10) <= total / 10 + total / (5 * 512) + 401 for p in (a, b))
+
+
 def test_feistel():
     f = pii.Feistel(b"key")
     for m in (1, 2, 7, 1000):
@@ -312,3 +342,60 @@ def test_repeated_rows_count_as_one_page(spark):
     key = lambda r: (r.host, r.token)
     once = template.occurrences(spark.createDataFrame(rows, pages.schema))
     assert sorted(template.occurrences(pages).collect(), key=key) == sorted(once.collect(), key=key)
+
+
+def test_classes_against_brute_force(spark):
+    """Occurrence vectors, classes, their order, the frame and what nests in it, all in the plain way."""
+    r = random.Random(8)
+    parts = ["<p>Read more here</p>", "<ul><li>One</li><li>Two</li><li>Three</li></ul>", "<p>Call us</p><p>Mail us</p><p>Visit us</p>"]
+    rows = []
+    for h in range(3):
+        for i in range(12):
+            body = "".join(p for k, p in enumerate(parts) if (i + k) % (k + 2) < 2) + "".join(f"<p>word{r.randrange(40)}</p>" for _ in range(r.randrange(4)))
+            rows.append((100 * h + i, f"http://h{h}.example/{i}", f"<body><h1>Site {h}</h1>{body}<div class=end>All rights</div></body>"))
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    want = set()
+    for h in range(3):
+        tokens = [template._tokens(html) for i, _, html in rows if i // 100 == h]
+        vectors = {}
+        for t in {t for page in tokens for t in page}:
+            vectors.setdefault(tuple(page.get(t, (0, 0))[0] for page in tokens), []).append(t)
+        found, most = [], max(sum(n > 0 for n in v) for v in vectors)
+        for v, group in vectors.items():
+            support = sum(n > 0 for n in v)
+            if support >= template.LEAST_PAGES:
+                at = sorted((min(page[t][1] for page in tokens if t in page), max(page[t][1] for page in tokens if t in page)) for t in group)
+                often = support >= template.FRAME_SHARE * most
+                valid = (len(group) >= template.LEAST_TOKENS or often) and all(a[1] <= b[1] for a, b in zip(at, at[1:]))
+                found.append((len(group), support, valid, valid and often, min(a for a, _ in at), max(b for _, b in at)))
+        first, last = min(x[4] for x in found if x[3]), max(x[5] for x in found if x[3])
+        want |= {(f"h{h}.example", n, s, valid, frame, valid and not frame and lo >= first and hi <= last, k) for k, (n, s, valid, frame, lo, hi) in enumerate(sorted(found))}
+    got = collections.defaultdict(list)
+    for x in template.classes(template.occurrences(pages)).collect():
+        got[x.host].append((x.n_tokens, x.support, x.valid, x.frame, x.nested))
+    plain = collections.defaultdict(list)
+    for host, *x, _ in want:
+        plain[host].append(tuple(x))
+    assert {h: sorted(v) for h, v in got.items()} == {h: sorted(v) for h, v in plain.items()}
+    assert any(x[4] for v in got.values() for x in v) and any(x[3] for v in got.values() for x in v)
+
+
+def test_the_template_decides_inside_and_outside_of_articles(spark, monkeypatch):
+    """Repeated texts without any telling name go, wherever they are; without the template they would stay."""
+    page = "<body><div>{top}</div><article><h1>Title {i}</h1><p>{story}</p><p>Read our rules before you write</p></article><div>{note}</div><div><p>Bye</p></div></body>"
+    note = "".join(f"<p>Offer {k} of the week is here again and again, so come and see it</p>" for k in range(3))
+    bare = "<body><div>Top of all pages</div><p>{story}</p><div>Bottom of all pages</div></body>"
+    rows = [(i, f"http://a.example/{i}", page.format(i=i, top="A site about things", story=f"story {i} " * 3, note=note if i % 2 else f"<p>note {i}</p>")) for i in range(10)]
+    rows += [(20 + i, f"http://b.example/{i}", bare.format(story=f"bare story {i}")) for i in range(5)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {x.page_id: x.text for x in template.extract(pages).collect()}
+    assert got[1] == "Title 1\n\n" + ("story 1 " * 3).strip() and got[22] == "bare story 2"
+    monkeypatch.setattr(template, "LEAST_PAGES", 10**6)  # no class, no template
+    plain = {x.page_id: x.text for x in template.extract(pages).collect()}
+    assert "Read our rules" in plain[1] and plain[22] == "Top of all pages\n\nbare story 2\n\nBottom of all pages"
+
+
+def test_long_paths_stay_apart():
+    deep = "".join(f"<div class=c{i}>" for i in range(200))
+    a, b = template.parse(deep + "<p>x"), template.parse(deep.replace("c3>", "other>") + "<p>x")
+    assert a[1][0].path != b[1][0].path and len(set(a[0])) == 201 and max(map(len, a[0])) <= 420
