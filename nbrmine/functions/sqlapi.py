@@ -4,9 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.functions import udtf
+from pyspark.sql.functions import pandas_udf, udtf
 
 from ..model import Encoded
+from . import workers
 
 
 @udtf(returnType="part bigint")
@@ -41,9 +42,23 @@ class CellsOf:
                     yield cx, cy, home
 
 
+def maximal_cliques(*columns):
+    """The maximal feature sets of cliques around a centre: its feature, its neighbours' features and coordinates, and
+    a struct (x, y, eps) of its own place and the distance. No neighbours give no set."""
+    return pandas_udf(workers.maximal_cliques, "array<bigint>")(*columns)
+
+
+def local_itemsets(*columns):
+    """The masks that at least a share of a group's centres contain, of masks, their counts and the share; an aggregate."""
+    return pandas_udf(workers.local_itemsets, "array<bigint>")(*columns)
+
+
 def register(spark: SparkSession) -> None:
-    """Registers near(x1, y1, x2, y2, eps) as a SQL function, and the table functions submasks and cells_of."""
+    """Registers the functions near(x1, y1, x2, y2, eps) and maximal_cliques, the aggregate local_itemsets, and the table
+    functions submasks and cells_of."""
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION near(x1 DOUBLE, y1 DOUBLE, x2 DOUBLE, y2 DOUBLE, eps DOUBLE) RETURNS BOOLEAN RETURN (x1 - x2) * (x1 - x2) + (y1 - y2) * (y1 - y2) <= eps * eps")
+    spark.udf.register("maximal_cliques", pandas_udf(workers.maximal_cliques, "array<bigint>"))
+    spark.udf.register("local_itemsets", pandas_udf(workers.local_itemsets, "array<bigint>"))
     spark.udtf.register("submasks", Submasks)
     spark.udtf.register("cells_of", CellsOf)
 

@@ -16,11 +16,12 @@ from pyspark.sql import types as T
 MAX_FEATURES = 62
 
 
-def check_points(points: DataFrame, *, nulls: str = "drop", unique: bool = False) -> DataFrame:
+def check_points(points: DataFrame, *, nulls: str = "drop", unique: bool = False, keep: tuple[str, ...] = ()) -> DataFrame:
     """The four columns of a map, coordinates both LONG or both DOUBLE, without unusable rows.
 
     ``nulls``: "drop" leaves out rows with a null label or a null or NaN coordinate, "raise" fails on them (one
-    job). ``unique`` checks that (feature, oid) does not repeat (one shuffle).
+    job). ``unique`` checks that (feature, oid) does not repeat (one shuffle). ``keep`` names further columns, such as
+    the half-sizes w and h of boxes.
     """
     missing = {"oid", "feature", "x", "y"} - set(points.columns)
     if missing:
@@ -30,7 +31,7 @@ def check_points(points: DataFrame, *, nulls: str = "drop", unique: bool = False
         if not isinstance(t, T.NumericType):
             raise TypeError(f"{c} must be numeric, not {t.simpleString()}")
     kind = "long" if all(isinstance(t, T.IntegralType) for t in types.values()) else "double"
-    out = points.select(F.col("oid").cast("long"), F.col("feature").cast("string"), F.col("x").cast(kind), F.col("y").cast(kind))
+    out = points.select(F.col("oid").cast("long"), F.col("feature").cast("string"), F.col("x").cast(kind), F.col("y").cast(kind), *keep)
     bad = F.col("feature").isNull() | F.col("x").isNull() | F.col("y").isNull()
     if kind == "double":
         bad = bad | F.isnan("x") | F.isnan("y")
@@ -90,12 +91,12 @@ class Encoded:
         return Encoded(points, tuple(self.features[k] for k in keep), tuple(self.totals[k] for k in keep))
 
 
-def encode(points: DataFrame, *, nulls: str = "drop") -> Encoded:
+def encode(points: DataFrame, *, nulls: str = "drop", keep: tuple[str, ...] = ()) -> Encoded:
     """Encode a map. One aggregate with a row for each label goes to the driver."""
-    points = check_points(points, nulls=nulls)
+    points = check_points(points, nulls=nulls, keep=keep)
     counts = sorted((r["feature"], r["count"]) for r in points.groupBy("feature").count().limit(MAX_FEATURES + 1).collect())
     if len(counts) > MAX_FEATURES:
         raise ValueError(f"more than {MAX_FEATURES} features; drop rare ones first, or mine them in groups")
     names = tuple(f for f, _ in counts)
     fid = F.array_position(F.array(*(F.lit(f) for f in names)), F.col("feature")) - 1 if names else F.lit(0)
-    return Encoded(points.select("oid", fid.cast("int").alias("fid"), "x", "y"), names, tuple(c for _, c in counts))
+    return Encoded(points.select("oid", fid.cast("int").alias("fid"), "x", "y", *keep), names, tuple(c for _, c in counts))

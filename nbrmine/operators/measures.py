@@ -68,3 +68,13 @@ def maximal_patterns(cat: DataFrame) -> DataFrame:
     """Patterns of a catalogue that no other of it contains. A catalogue is small: at most one row for each mask."""
     other = F.broadcast(cat.select(F.col("mask").alias("m2")))
     return cat.join(other, (F.col("m2") != F.col("mask")) & (F.col("m2").bitwiseAND(F.col("mask")) == F.col("mask")), "left_anti")
+
+
+def bitmap_participation(ends: DataFrame, enc: Encoded) -> DataFrame:
+    """Participation from (mask, fid, oid) of pattern instances, with one bit for each object that takes part.
+
+    Objects that occur in many instances set their bit again, so no list of distinct objects is made; ids should be
+    dense, since a bitmap covers a range of ids.
+    """
+    bits = ends.groupBy("mask", "fid", F.bitmap_bucket_number("oid").alias("bucket")).agg(F.bitmap_count(F.bitmap_construct_agg(F.bitmap_bit_position("oid"))).alias("n"))
+    return with_ratio(bits.groupBy("mask", "fid").agg(F.sum("n").alias("hits")), enc)

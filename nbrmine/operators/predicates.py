@@ -1,14 +1,15 @@
 """Neighbourhood predicates: a reach that drives the grid, and an exact condition on two objects.
 
-The condition sees the columns x and y of both sides, and w and h where a map has boxes.
+The condition sees the columns x and y of both sides, and w and h where a map was encoded with them (``keep``).
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 from typing import Protocol
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..model import check_distance
@@ -78,6 +79,53 @@ class BoxesMeet:
         return (_at(a, "x") - self.w <= x1) & (_at(a, "x") + self.w >= x0) & (_at(a, "y") - self.h <= y1) & (_at(a, "y") + self.h >= y0)
 
 
+@dataclass(frozen=True)
+class Boxes:
+    """A topological relation of two boxes, each with its own half-width w and half-height h (columns of the map).
+
+    ``relation``: "meet" (they share a point), "overlap" (they share more than an edge, and neither holds the other),
+    "contains" (the second lies in the first), "inside" (the first lies in the second), "equal". ``most`` is the
+    largest half-size of the map (``largest_box`` finds it); it drives the grid.
+    """
+
+    relation: str
+    most: float
+
+    RELATIONS = ("meet", "overlap", "contains", "inside", "equal")
+
+    def __post_init__(self):
+        check_distance(self.most)
+        if self.relation not in self.RELATIONS:
+            raise ValueError(f"relation must be one of {self.RELATIONS}")
+
+    @property
+    def symmetric(self) -> bool:
+        return self.relation in ("meet", "overlap", "equal")
+
+    @property
+    def reach(self) -> float:
+        return 2.0 * float(self.most)
+
+    def condition(self, a: str, b: str) -> Column:
+        def holds(p: str, q: str) -> Column:
+            return reduce(lambda x, y: x & y, (F.abs(_at(p, c) - _at(q, c)) <= _at(p, s) - _at(q, s) for c, s in (("x", "w"), ("y", "h"))))
+
+        gap = lambda c, s, op: op(F.abs(_at(a, c) - _at(b, c)), _at(a, s) + _at(b, s))
+        if self.relation == "meet":
+            return gap("x", "w", Column.__le__) & gap("y", "h", Column.__le__)
+        if self.relation == "overlap":
+            return gap("x", "w", Column.__lt__) & gap("y", "h", Column.__lt__) & ~holds(a, b) & ~holds(b, a)
+        if self.relation == "equal":
+            return holds(a, b) & holds(b, a)
+        return holds(a, b) if self.relation == "contains" else holds(b, a)
+
+
+def largest_box(points: DataFrame) -> float:
+    """The largest half-size of a map's boxes; one aggregate."""
+    r = points.agg(F.max(F.greatest("w", "h"))).first()
+    return float(r[0] or 0)
+
+
 @dataclass(frozen=True)
 class All:
     """Both predicates hold."""

@@ -96,3 +96,14 @@ def x_close(enc: Encoded, eps: float, rows: float) -> DataFrame:
     strip = F.floor(F.col("y") / F.lit(float(rows)))
     w = Window.partitionBy("strip", "fid").orderBy("x").rangeBetween(-eps, eps)
     return enc.points.withColumn("strip", strip).withColumn("c", F.count(F.lit(1)).over(w)).groupBy("fid").agg(F.sum("c").alias("n"))
+
+
+def sample_by_feature(points: DataFrame, shares: dict[str, float], default: float = 0.0) -> DataFrame:
+    """A share of each feature's objects, for exploring distances; the same objects in every run and partitioning.
+
+    An object is in the sample if a multiplicative hash of its id falls below the feature's share.
+    """
+    share = F.lit(float(default))
+    for feature, s in shares.items():
+        share = F.when(F.col("feature") == feature, F.lit(float(s))).otherwise(share)
+    return points.where(F.pmod(F.col("oid") * F.lit(2654435761), F.lit(1 << 32)) < share * F.lit(float(1 << 32)))

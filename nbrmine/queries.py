@@ -4,14 +4,14 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import metrics, oracle, workloads
-from .functions.bits import members
+from .functions.bits import bit, members
 from .model import Encoded, encode
 from .operators import baselines, clique, graphpat, grid, measures, neighbors, relational, rules, star
-from .operators.predicates import BoxesMeet, Direction, Within
+from .operators.predicates import Boxes, BoxesMeet, Direction, Within, largest_box
 from .sources import datagen, maps
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -334,8 +334,6 @@ _add(
 )
 _add("q44_cell_percentiles", _on("svc5", lambda e: grid.home(e.points, grid.GridSpec(1000.0)).groupBy("cx", "cy").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n").alias("most"), F.percentile("n", F.lit(0.5)).alias("middle"))), f"SELECT max(n) AS most, quantile_cont(n, 0.5) AS middle FROM (SELECT count(*) AS n FROM ({maps.SQL['svc5']}) GROUP BY floor(x / 1000.0), floor(y / 1000.0))")
 _RANK = "SELECT lhs, rhs, confidence, CAST(row_number() OVER (PARTITION BY lhs ORDER BY confidence DESC, rhs) AS INTEGER) AS rank FROM r"
-from pyspark.sql import Window  # noqa: E402
-
 _add(
     "q50_top_rules_per_lhs",
     _on("acct6", lambda e: star.rules(e, 100, 0.1).select("lhs", "rhs", "confidence").withColumn("rank", F.row_number().over(Window.partitionBy("lhs").orderBy(F.desc("confidence"), "rhs"))).where("rank <= 3")),
@@ -390,6 +388,99 @@ _add("q80_windows_batch", lambda s, d: _windows(s, d, False), _WINDOWS_SQL)
 #: A window is closed, and so in the stream's result, when the latest time stamp less the watermark's hour has passed its end.
 _add("q80_windows_stream", lambda s, d: _windows(s, d, True), f"SELECT * FROM ({_WINDOWS_SQL}) WHERE (hour + 6) * 3600 <= (SELECT epoch(max(ts)) - 3600 FROM events)")
 
+
+def _own_boxes(relation: str) -> Query:
+    """Parts as boxes: the size of a part gives its box."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        sized = maps.part6(spark, sf_dir).join(_T(spark, sf_dir, "part").select(F.col("p_partkey").alias("oid"), (F.col("p_size") % 7 + 1).cast("long").alias("w"), (F.col("p_size") % 5 + 1).cast("long").alias("h")), "oid")
+        e = encode(sized, keep=("w", "h"))
+        return _by_pair(e, neighbors.pairs(e, predicate=Boxes(relation, largest_box(e.points))))
+
+    return run
+
+
+def _own_boxes_sql(condition: str, canonical: bool) -> str:
+    return f"""WITH p AS ({maps.SQL['part6']}), s AS (SELECT p.*, CAST(p_size % 7 + 1 AS BIGINT) AS w, CAST(p_size % 5 + 1 AS BIGINT) AS h, floor(x / 14.0) AS cx FROM p JOIN part ON p_partkey = oid)
+SELECT a.feature AS feature_a, b.feature AS feature_b, count(*) AS n FROM s a JOIN (SELECT s.*, cx + d AS ccx FROM s, (VALUES (-1), (0), (1)) AS i(d)) b ON a.cx = b.ccx AND a.feature {'<' if canonical else '<>'} b.feature AND {condition} GROUP BY 1, 2"""
+
+
+_IN = "abs(a.x - b.x) <= {p}.w - {q}.w AND abs(a.y - b.y) <= {p}.h - {q}.h"
+for _rel, _cond, _canonical in (
+    ("meet", "abs(a.x - b.x) <= a.w + b.w AND abs(a.y - b.y) <= a.h + b.h", True),
+    ("overlap", f"abs(a.x - b.x) < a.w + b.w AND abs(a.y - b.y) < a.h + b.h AND NOT ({_IN.format(p='a', q='b')}) AND NOT ({_IN.format(p='b', q='a')})", True),
+    ("contains", _IN.format(p="a", q="b"), False),
+    ("inside", _IN.format(p="b", q="a"), False),
+):
+    _add(f"q22_own_boxes_{_rel}_part6", _own_boxes(_rel), _own_boxes_sql(_cond, _canonical))
+
+_add(
+    "q45_bitmap_participation_svc5",
+    _on("svc5", lambda e: measures.labelled(measures.bitmap_participation(
+        neighbors.pairs(e, 200).select(F.explode(F.array(F.struct(F.col("a_fid").alias("fid"), F.col("a_oid").alias("oid")), F.struct(F.col("b_fid").alias("fid"), F.col("b_oid").alias("oid")))).alias("s"), bit(F.col("a_fid")).bitwiseOR(bit(F.col("b_fid"))).alias("mask")).select("mask", "s.fid", "s.oid"), e), e)),
+    _part_sql("svc5", 200, "bit_count(mask) = 2"),
+)
+
+
+def _lateral(e: Encoded) -> DataFrame:
+    from .functions import sqlapi
+
+    spark = e.points.sparkSession
+    sqlapi.register(spark)
+    star.histogram(star.center_sets(e, 100)).where("mask <> 0").createOrReplaceTempView("q46_hist")
+    counts = spark.sql("SELECT fid, part AS mask, sum(n) AS support FROM q46_hist, LATERAL submasks(mask) GROUP BY fid, part")
+    return _rules_out(star.as_rules(counts, e, 0.1))
+
+
+def _clique_udf(e: Encoded) -> DataFrame:
+    from .functions import sqlapi
+
+    near = neighbors.pairs(e, 120, directed=True, coordinates=True)
+    of = lambda c: F.collect_list(c).alias(c)
+    lists = near.groupBy("a_oid", F.col("a_fid").alias("fid"), "a_x", "a_y").agg(of("b_fid"), of("b_x"), of("b_y"))
+    at = F.struct(F.col("a_x").alias("x"), F.col("a_y").alias("y"), F.lit(120.0).alias("eps"))
+    tops = lists.select("fid", sqlapi.maximal_cliques("fid", "b_fid", "b_x", "b_y", at).alias("masks"))
+    marks = tops.select("fid", F.explode(clique._closed(e)).alias("mask"))
+    return measures.labelled(measures.participation(marks, e), e)
+
+
+def _itemset_udf(e: Encoded) -> DataFrame:
+    from .functions import sqlapi
+
+    hist = star.histogram(star.center_sets(e, 100))
+    found = hist.groupBy("fid").agg(sqlapi.local_itemsets("mask", "n", F.lit(0.1)).alias("masks"))
+    return found.select(e.name_of(F.col("fid")).alias("lhs"), F.explode("masks").alias("m")).select("lhs", e.pattern_of(F.col("m")).alias("rhs"))
+
+
+_add("q46_lateral_subsets_acct6", _on("acct6", _lateral), _rules_sql("acct6", 100, 0.1))
+_add("q47_clique_udf_svc5", _on("svc5", _clique_udf), _part_sql("svc5", 120))
+_add("q48_itemset_udf_acct6", _on("acct6", _itemset_udf), f"SELECT lhs, rhs FROM ({_rules_sql('acct6', 100, 0.1)})")
+_add("q49_cell_percentiles_approximate", _on("svc5", lambda e: grid.home(e.points, grid.GridSpec(1000.0)).groupBy("cx", "cy").agg(F.count(F.lit(1)).alias("n")).agg(F.percentile_approx("n", [0.25, 0.5, 0.75], 100_000).alias("q")).select(F.explode("q").alias("n"))), f"SELECT unnest(quantile_disc(n, [0.25, 0.5, 0.75])) AS n FROM (SELECT count(*) AS n FROM ({maps.SQL['svc5']}) GROUP BY floor(x / 1000.0), floor(y / 1000.0))")
+
+
+def _ranks(e: Encoded) -> DataFrame:
+    by = Window.partitionBy("lhs").orderBy(F.desc("support"))
+    quarter = F.ntile(4).over(Window.partitionBy("lhs").orderBy(F.desc("support"), "rhs"))
+    return star.rules(e, 100, 0.1).select("lhs", "rhs", F.rank().over(by).alias("place"), F.dense_rank().over(by).alias("step"), quarter.alias("quarter"))
+
+
+_add(
+    "q54_ranks_per_lhs",
+    _on("acct6", _ranks),
+    f"SELECT lhs, rhs, CAST(rank() OVER w AS INTEGER) AS place, CAST(dense_rank() OVER w AS INTEGER) AS step, CAST(ntile(4) OVER (PARTITION BY lhs ORDER BY support DESC, rhs) AS INTEGER) AS quarter FROM ({_rules_sql('acct6', 100, 0.1)}) WINDOW w AS (PARTITION BY lhs ORDER BY support DESC)",
+)
+_SHARES = {"click": 0.5, "view": 0.25, "error": 1.0}
+_add(
+    "q58_sample_by_feature",
+    lambda s, d: relational.sample_by_feature(maps.svc5(s, d), _SHARES).select("oid", "feature"),
+    f"SELECT oid, feature FROM ({maps.SQL['svc5']}) WHERE (oid * 2654435761) % 4294967296 < CASE feature WHEN 'click' THEN 0.5 WHEN 'view' THEN 0.25 WHEN 'error' THEN 1.0 ELSE 0.0 END * 4294967296",
+)
+_add(
+    "q72_rules_as_json",
+    _on("acct6", lambda e: star.rules(e, 100, 0.3).select(F.to_json(F.struct("lhs", "rhs", "support", "base")).alias("rule"))),
+    f"SELECT '{{\"lhs\":\"' || lhs || '\",\"rhs\":\"' || rhs || '\",\"support\":' || support || ',\"base\":' || base || '}}' AS rule FROM ({_rules_sql('acct6', 100, 0.3)})",
+)
+
 # The experiment workloads: how many patterns each method finds in each setting on the tables.
 for _w in workloads.cases():
     _key = _w.lower().replace("-", "")

@@ -88,8 +88,9 @@ def running_counts(sets: DataFrame) -> DataFrame:
     return sets.groupBy("fid", "mask").agg(F.count(F.lit(1)).alias("n"))
 
 
-def cell_states(points: DataFrame, *, side: float = 1000.0, ttl_minutes: int = 60) -> DataFrame:
-    """(cx, cy, mask, n) per cell in update mode: an own stateful operator whose idle cells expire."""
+def cell_states(points: DataFrame, *, side: float = 1000.0, watermark: str = "1 hour", ttl_minutes: int = 60) -> DataFrame:
+    """(cx, cy, mask, n) per cell in update mode: an own stateful operator. A cell's state goes when the watermark is
+    ``ttl_minutes`` past its last object, so idle cells are forgotten."""
     import pandas as pd
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
@@ -99,17 +100,18 @@ def cell_states(points: DataFrame, *, side: float = 1000.0, ttl_minutes: int = 6
         if state.hasTimedOut:
             state.remove()
             return
-        mask, n = state.get if state.exists else (0, 0)
+        mask, n, last = state.get if state.exists else (0, 0, 0)
         for b in batches:
             for f in b["fid"]:
                 mask |= 1 << int(f)
             n += len(b)
-        state.update((mask, n))
-        state.setTimeoutDuration(ttl_minutes * 60_000)
+            last = max(last, int(b["ts"].max().timestamp() * 1000))
+        state.update((mask, n, last))
+        state.setTimeoutTimestamp(max(last, state.getCurrentWatermarkMs()) + ttl_minutes * 60_000)
         yield pd.DataFrame({"cx": [key[0]], "cy": [key[1]], "mask": [mask], "n": [n]})
 
-    placed = grid.home(points, spec)
-    return placed.groupBy("cx", "cy").applyInPandasWithState(step, "cx long, cy long, mask long, n long", "mask long, n long", "update", GroupStateTimeout.ProcessingTimeTimeout)
+    placed = grid.home(points, spec).withWatermark("ts", watermark)
+    return placed.groupBy("cx", "cy").applyInPandasWithState(step, "cx long, cy long, mask long, n long", "mask long, n long, last long", "update", GroupStateTimeout.EventTimeTimeout)
 
 
 def drain(stream: DataFrame, spark: SparkSession, *, mode: str = "append") -> DataFrame:
