@@ -6,6 +6,7 @@ import json
 import os
 import sys
 import time
+from dataclasses import replace
 
 from pyspark.sql import SparkSession
 
@@ -49,10 +50,22 @@ def main() -> None:
         "planted_star_sweep": lambda: star.rules(planted("star", s), s.eps, s.theta, engine="sweep"),
         "planted_star_level_wise": lambda: star.as_rules(baselines.levelwise_star(planted("star", s), s.eps, s.theta), planted("star", s), s.theta),
         "planted_clique_one_pass": lambda: clique.mine(planted("clique", c), c.eps, c.theta, "confidence", prefilter="off"),
+        "planted_clique_adjacency": lambda: clique.mine(planted("clique", c), c.eps, c.theta, "confidence", engine="adjacency", prefilter="off"),
         "planted_clique_prefilter": lambda: clique.mine(planted("clique", c), c.eps, c.theta, "confidence", prefilter="on"),
+        "planted_clique_both_measures": lambda: measures.at_thresholds(clique.mine(planted("clique", c), c.eps, 0.0, prefilter="off"), [0.05, 0.1, 0.2, 0.3]),
         "planted_clique_lw_prevalent": lambda: measures.catalog(baselines.levelwise_prevalent(planted("clique", c), c.eps, c.theta), planted("clique", c)),
         "planted_clique_lw_confident": lambda: measures.catalog(baselines.levelwise_confident(planted("clique", c), c.eps, c.theta), planted("clique", c)),
     }
+    # how the one-pass miners grow with the objects, and that they hardly react to how many features are confident
+    varied = {f"{kind}_{n // 1000}k": replace(spec, n_points=n) for kind, spec in (("star", s), ("clique", c)) for n in (10_000, 50_000)}
+    varied |= {f"clique_m{m}": replace(c, confident=m) for m in (1, 9)}
+    for name, spec in {"star": s, "clique": c, **varied}.items():
+        planted(name, spec)  # the maps are made before the clock starts
+    for name, spec in varied.items():
+        if name.startswith("star"):
+            runs[f"planted_{name}"] = lambda n=name, p=spec: star.rules(planted(n, p), p.eps, p.theta)
+        else:
+            runs[f"planted_{name}"] = lambda n=name, p=spec: clique.mine(planted(n, p), p.eps, p.theta, "confidence", prefilter="off")
     for name in ("line6", "ord5", "part6", "svc5"):
         eps, theta = maps.DEFAULTS[name]
         runs[f"star_{name}"] = lambda n=name, e=eps, t=theta: star.rules(of(n), e * scale, t)
@@ -61,7 +74,8 @@ def main() -> None:
         runs[f"clique_{name}"] = lambda n=name, e=eps, t=theta: clique.mine(of(n), e * scale, t, "prevalence")
     assert set(workloads.cases()) == {f"W-{i:02d}" for i in range(1, 18)}
     seconds = {}
-    force(runs["planted_star_one_pass"]())  # starts the engine's code paths
+    for name in ("planted_star_one_pass", "planted_clique_one_pass"):
+        force(runs[name]())  # starts the engine's code paths and the Python workers
     for name, make in runs.items():
         t = time.perf_counter()
         force(make())

@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .model import Encoded
-from .operators import grid, micro, neighbors, star
+from .operators import grid, micro, star
 from .plans.inspect import physical
 from .sources.io import force
 
@@ -64,6 +64,3 @@ def agreement(found: DataFrame, exact: DataFrame, keys: list[str], value: str) -
     sums = met.agg(both.alias("both"), n(F.col("_b").isNull()).alias("only_found"), n(F.col("_a").isNull()).alias("only_exact"), F.max(F.abs(F.col("_a") - F.col("_b"))).alias("worst"))
     return sums.withColumns({"precision": F.col("both") / (F.col("both") + F.col("only_found")), "recall": F.col("both") / (F.col("both") + F.col("only_exact"))})
 
-
-def pair_count(enc: Encoded, eps: float) -> int:
-    return neighbors.pairs(enc, eps).count()
