@@ -36,7 +36,7 @@ HEAD, FLUSH = 200_000, 250_000
 #: The end event among the words (no word has a blank); the mark that starts a word's first piece.
 END, MARK = b" ", "▁"
 #: Weight of the prior in the fit, in pieces; characters of the words that are looked at side by side.
-PRIOR, CELLS = 1_000.0, 1 << 17
+PRIOR, CELLS = 1_000.0, 1 << 15
 LOG10 = math.log(10)
 
 
