@@ -11,8 +11,9 @@ from ..model import check_distance
 
 #: Widens distances so that rounding never loses a replica; a cell side is at least 2 distances and this.
 PAD = 1e-9
-#: Cell sides in distances: a wide cell has few replicas, a narrow one few candidates.
-WIDE = 8.0
+#: Cell sides in distances: a wide cell has few replicas, a narrow one few candidates. What one candidate costs, in
+#: copies of an object that are shuffled and sorted.
+WIDE, SIDES, CANDIDATE = 8.0, (8.0, 4.0, 2.0), 0.2
 #: Objects of a cell that one task mines; cells that are dealt over several tasks at most (the heaviest ones).
 HEAVY, HEAVY_CELLS = 20_000, 10_000
 
@@ -71,8 +72,17 @@ class Layout:
         return out.withColumn("is_home", F.col("is_home") & (F.col("part") == own)).drop("parts")
 
 
+def _best_side(density: float, eps: float, widest: float) -> float:
+    """The side, of at most ``widest`` distances, at which an object's copies and the candidates of a centre cost least together, at some density."""
+
+    def cost(w: float) -> float:
+        return 1 + 4 / w + 3.141592653589793 / w**2 + CANDIDATE * density * (eps * (w + 2)) ** 2
+
+    return max(least_side(eps), min((w for w in SIDES if w <= widest * (1 + PAD)), key=cost, default=2.0) * eps)
+
+
 def layout(points: DataFrame, eps: float, *, mem_rows: int = 200_000, wide: float = WIDE, spec: GridSpec | None = None) -> Layout:
-    """The widest useful grid whose densest cell keeps within ``mem_rows`` rows, but at least two distances wide.
+    """The cheapest grid whose densest cell keeps within ``mem_rows`` rows, but at least two distances wide.
 
     The histogram of the cells is made in Spark (one aggregate for each side that is tried); only its extremes and the
     heaviest cells go to the driver. Cells of more than HEAVY objects are mined by several tasks. All this is a matter
@@ -90,6 +100,11 @@ def layout(points: DataFrame, eps: float, *, mem_rows: int = 200_000, wide: floa
     far = max(abs(v) for v in (r.locx, r.hicx, r.locy, r.hicy))
     if spec is None and far > 1e12:  # cells too fine for the coordinates' precision
         return layout(points, eps, mem_rows=mem_rows, spec=GridSpec(s.side * far / 1e12))
+    if spec is None and eps > 0 and r.most <= HEAVY:  # the middle cell tells how dense the map is
+        best = _best_side(float(r.middle) / s.side**2, eps, s.side / eps)
+        if best < s.side:
+            share = (best / s.side) ** 2
+            return Layout(GridSpec(best), max(1, round(r.most * share)), float(r.middle) * share)
     heavy = ()
     if r.most > HEAVY:
         rows = cells.where(F.col("n") > HEAVY).orderBy(F.desc("n"), "cx", "cy").limit(HEAVY_CELLS).collect()

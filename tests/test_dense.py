@@ -71,6 +71,9 @@ def test_planner_reads_the_cells(spark):
     assert dense.densest > 30_000 and dense.heavy and planner.star_engine(planner.stats_of(6, 10, dense)) == "micro"
     even = grid.layout(crowd(spark, 5_000, 4_000).points, 10)
     assert not even.heavy and planner.star_engine(planner.stats_of(6, 10, even)) == "pairs"
+    # candidates cost more than copies where objects are many
+    assert grid.layout(crowd(spark, 20_000, 300).points, 10).spec.side == pytest.approx(grid.least_side(10))
+    assert grid.layout(crowd(spark, 500, 4_000).points, 10).spec.side == pytest.approx(80)
     # the densest cell decides how wide cells are
     assert grid.layout(crowd(spark, 5_000, 70).points, 10, mem_rows=2_000).spec.side == pytest.approx(grid.least_side(10))
 
