@@ -5,6 +5,7 @@ The condition sees the columns x and y of both sides, and w and h where a map wa
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 from functools import reduce
 from typing import Protocol
@@ -55,7 +56,7 @@ class Direction:
 
     @property
     def reach(self) -> float:
-        return float(max(abs(v) for v in (*self.dx, *self.dy)))
+        return math.hypot(*(max(abs(v) for v in span) for span in (self.dx, self.dy)))  # up to the corner of the box
 
     def condition(self, a: str, b: str) -> Column:
         return (_at(b, "x") - _at(a, "x")).between(*self.dx) & (_at(b, "y") - _at(a, "y")).between(*self.dy)
@@ -71,7 +72,7 @@ class BoxesMeet:
 
     @property
     def reach(self) -> float:
-        return float(2 * max(self.w, self.h))
+        return 2 * math.hypot(self.w, self.h)
 
     def condition(self, a: str, b: str) -> Column:
         x0, x1 = _at(b, "x") - self.w, _at(b, "x") + self.w
@@ -104,7 +105,7 @@ class Boxes:
 
     @property
     def reach(self) -> float:
-        return 2.0 * float(self.most)
+        return 2 * math.hypot(self.most, self.most)
 
     def condition(self, a: str, b: str) -> Column:
         def holds(p: str, q: str) -> Column:

@@ -136,6 +136,9 @@ def test_predicates(spark):
     want = lambda f: {(a[0], b[0]) for a in rows for b in rows if a[1] != b[1] and f(a, b)}
     east = Direction((1, 9), (-3, 3))
     assert near(east) == want(lambda a, b: 1 <= b[2] - a[2] <= 9 and -3 <= b[3] - a[3] <= 3)
+    corner = Direction((1, 9), (0, 9))  # its far corner lies beyond the larger offset; narrow cells must not lose it
+    e2 = encoded(spark, [(0, "a", 0, 0), (1, "b", 9, 9), (2, "a", 100, 0), (3, "b", 109, 9), (4, "b", 118, 9)])
+    assert {(r.a_oid, r.b_oid) for r in neighbors.pairs(e2, predicate=corner, spec=grid.GridSpec(grid.least_side(corner.reach))).collect()} == {(0, 1), (2, 3)}
     assert near(BoxesMeet(3, 2)) == want(lambda a, b: abs(a[2] - b[2]) <= 6 and abs(a[3] - b[3]) <= 4)
     assert near(All(Within(7), east)) == want(lambda a, b: (a[2] - b[2]) ** 2 + (a[3] - b[3]) ** 2 <= 49 and 1 <= b[2] - a[2] <= 9 and -3 <= b[3] - a[3] <= 3)
 
