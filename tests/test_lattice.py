@@ -6,7 +6,8 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from nbrmine.operators import clique, lattice, measures, neighbors
+from nbrmine.operators import clique, grid, lattice, measures, neighbors
+from nbrmine.operators.places import places
 
 from .fixtures import encoded
 
@@ -50,3 +51,16 @@ def test_dense_map(spark):
     assert sorted(map(tuple, neighbors.pair_counts(e, 30).collect())) == sorted(map(tuple, counted.collect()))
     rows = lambda engine: sorted(map(tuple, measures.labelled(clique.participation(e, 30, engine=engine), e).collect()))
     assert rows("cells") == rows("adjacency")
+
+
+def test_settled_boxes_are_not_dealt(spark, monkeypatch):
+    """The first pass, which leaves open boxes alone to the tasks that share a cell, gives what a search of all places gives."""
+    monkeypatch.setattr(lattice, "LEAST_ROWS", 500)
+    r = random.Random(7)
+    rows = [(i, "abc"[i % 3], r.randrange(500), r.randrange(300)) for i in range(9_000)]
+    rows += [(9_000 + i, "de"[i % 2], r.randrange(180), r.randrange(90)) for i in range(40)]
+    e, eps = encoded(spark, rows), 90
+    assert grid.layout(places(e).points.select("x", "y").distinct(), eps).densest >= lattice.LEAST_ROWS
+    found = [sorted((x.fid, tuple(sorted(x.masks)), x.n) for x in clique.place_sets(e, eps, **how).collect()) for how in ({}, {"spec": grid.GridSpec(2.01 * eps)})]
+    part = lambda rows: sorted(map(tuple, clique.closed_hits(spark.createDataFrame(rows, "fid int, masks array<long>, n long"), e).collect()))
+    assert part(found[0]) == part(found[1]) and len({m for _, ms, _ in found[0] for m in ms}) > 2
